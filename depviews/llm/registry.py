@@ -2,14 +2,17 @@
 
 from __future__ import annotations
 
-from depviews.llm import decontaminate, maxscore, mixing
+from depviews.llm import crf, decontaminate, html, maxscore, mixing, warc
 
 
 def queries() -> dict:
     return {
+        "op2_warc": warc.op2,
         "op5_mixing": mixing.op5,
+        "op6_line_crf": crf.op6,
         "op8_maxscore": maxscore.op8,
         "op9_decontamination": decontaminate.op9,
+        "op10_html": html.op10,
     }
 
 
