@@ -2,14 +2,16 @@
 
 from __future__ import annotations
 
-from depviews.llm import crf, decontaminate, html, maxscore, mixing, warc
+from depviews.llm import crf, decontaminate, html, licenses, linechunks, maxscore, mixing, warc
 
 
 def queries() -> dict:
     return {
         "op2_warc": warc.op2,
+        "op4_licenses": licenses.op4,
         "op5_mixing": mixing.op5,
         "op6_line_crf": crf.op6,
+        "op7_line_chunks": linechunks.op7,
         "op8_maxscore": maxscore.op8,
         "op9_decontamination": decontaminate.op9,
         "op10_html": html.op10,
