@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-from depviews.llm import crf, decontaminate, html, licenses, linechunks, maxscore, mixing, warc
+from depviews.llm import crf, decontaminate, html, jaccard, licenses, linechunks, maxscore, mixing, warc
 
 
 def queries() -> dict:
     return {
         "op2_warc": warc.op2,
+        "op3_jaccard_join": jaccard.op3,
         "op4_licenses": licenses.op4,
         "op5_mixing": mixing.op5,
         "op6_line_crf": crf.op6,
