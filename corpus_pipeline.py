@@ -1,16 +1,55 @@
-"""The corpus pipeline: stages over documents, each built on an operator of depviews.llm."""
+"""The corpus pipeline: stages over documents, each built on an operator of depviews.llm.
+
+Every stage gets the documents that its predecessor kept and returns the
+columns of documents; the last adds size, source_size, target and taken, the
+words that the mix takes of a document (0 words: the document leaves the mix).
+Null and empty texts pass through all but the classifier, which judges them
+like any other text. Repeated rows are judged alike. No rows give no rows.
+SQL cannot express the classifier, so there is no SQL for the whole.
+"""
 
 from __future__ import annotations
 
-from depviews.llm import decontaminate
-from depviews.llm.common import table
+from pyspark.sql import DataFrame, SparkSession
+
+from depviews.llm import crf, decontaminate, jaccard, linechunks, mixing
+from depviews.llm.common import staged, table
+
+
+def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    return crf.good_documents(docs, table(spark, sf_dir, "labels"))
+
+
+def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    return linechunks.deduplicated_documents(docs)
+
+
+def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    return jaccard.one_of_each(docs)
+
+
+def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    return decontaminate.clean_documents(docs, table(spark, sf_dir, "benchmark"))
+
+
+def mixture(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    return mixing.mix(docs, docs.columns).where("taken > 0")
+
 
-STAGES: list = [("benchmark decontamination", lambda spark, docs, sf_dir: decontaminate.clean_documents(docs, table(spark, sf_dir, "benchmark")))]
+STAGES = [
+    ("quality classifier", quality),
+    ("line dedup", line_dedup),
+    ("n-gram jaccard join", near_duplicates),
+    ("benchmark decontamination", decontamination),
+    ("mixing sources to target weights", mixture),
+]
 ORACLE_SQL = None
 
 
-def run(spark, sf_dir: str):
+def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
-    for _, stage in STAGES:
+    for i, (name, stage) in enumerate(STAGES):
         docs = stage(spark, docs, sf_dir)
+        if i + 1 < len(STAGES):
+            docs = staged(docs, "stage")
     return docs

@@ -514,9 +514,9 @@ def op3(spark, sf_dir: str) -> DataFrame:
 
 
 def one_of_each(docs: DataFrame) -> DataFrame:
-    """The documents that are the first of their component, and all with a null id, with their own columns.
+    """The documents that are the first of their component, with their own columns.
 
-    Of rows that share the kept id one stays by the smallest hash of its text.
+    Rows with a null id stay, and so do all rows that repeat a kept id.
     """
     names = docs.columns
     found = linked_components(docs.select("doc_id", "text")).where(F.col("doc_id") != F.col("component_id")).select(F.col("doc_id").alias("gone_id")).distinct()

@@ -2,11 +2,12 @@
 
 from __future__ import annotations
 
-from depviews.llm import crf, decontaminate, html, jaccard, licenses, linechunks, maxscore, mixing, warc
+from depviews.llm import crf, decontaminate, html, jaccard, licenses, linechunks, maxscore, mixing, pii, warc
 
 
 def queries() -> dict:
     return {
+        "op1_personal_data": pii.op1,
         "op2_warc": warc.op2,
         "op3_jaccard_join": jaccard.op3,
         "op4_licenses": licenses.op4,
@@ -19,5 +20,45 @@ def queries() -> dict:
     }
 
 
+ARCHIVE_SQL = """
+with p as (select page_id, coalesce(html, '') as html from pages),
+q as (select page_id, octet_length(encode(html)) as payload_bytes, sha256(html) as payload_digest from p),
+f as (select payload_digest, min(page_id) as first_id from q where payload_bytes >= 100 group by 1)
+select q.page_id, q.payload_bytes, q.payload_digest,
+       case when f.first_id is null or f.first_id = q.page_id then 'response' else 'revisit' end as record_type,
+       case when f.first_id <> q.page_id then f.first_id end as refers_to
+from q left join f using (payload_digest)
+"""
+
+TOP_SQL = """
+with v as (
+  select vec_id, list_transform(embedding, x -> floor(64 * x::double)) as e from embeddings
+  where embedding is not null and len(list_filter(embedding, x -> x is null or not isfinite(x))) = 0),
+s as (
+  select q.vec_id as query_id, c.vec_id, list_dot_product(q.e, c.e)::bigint as score
+  from v q join v c on q.vec_id <> c.vec_id where q.vec_id % 20 = 0),
+r as (select *, row_number() over (partition by query_id order by score desc, vec_id) as rank from s)
+select query_id, rank::integer as rank, vec_id, score from r where rank <= 20
+"""
+
+HITS_SQL = """
+with d as (
+  select doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\\x00-\\x2F\\x3A-\\x60\\x7B-\\x7F]+') as w from documents),
+b as (
+  select cast(item_id as varchar) as item, regexp_extract_all(translate(text, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\\x00-\\x2F\\x3A-\\x60\\x7B-\\x7F]+') as w
+  from benchmark where text is not null and item_id is not null),
+bn as (select item, w, least(10, len(w)) as n from b where len(w) > 0),
+bp as (select distinct item, n, array_to_string(w[i : i + n - 1], ' ') as pat from (select item, w, n, unnest(range(1, len(w) - n + 2)) as i from bn)),
+ns as (select distinct n from bp),
+dw as (select doc_id, n, i, array_to_string(w[i : i + n - 1], ' ') as pat from (select doc_id, w, n, unnest(range(1, len(w) - n + 2)) as i from d, ns where len(w) >= n)),
+h as (select dw.doc_id, dw.n, dw.i, bp.item from dw join bp on dw.n = bp.n and dw.pat = bp.pat),
+c as (select doc_id, count(distinct p) as n_hit from (select doc_id, unnest(range(i, i + n)) as p from h) group by 1),
+t as (select doc_id, count(distinct item) as n_items, string_agg(distinct item, ',' order by item) as items from h group by 1)
+select d.doc_id, len(d.w) as n_words, coalesce(c.n_hit, 0) as n_hit, coalesce(t.n_items, 0) as n_items,
+       sha256(coalesce(t.items, '')) as items_sha256, coalesce(c.n_hit, 0) > 0 as contaminated
+from d left join c using (doc_id) left join t using (doc_id)
+"""
+
+
 def oracle_sql() -> dict:
-    return {}
+    return {"op2_warc": ARCHIVE_SQL, "op8_maxscore": TOP_SQL, "op9_decontamination": HITS_SQL}
