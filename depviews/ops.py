@@ -194,10 +194,10 @@ def _(s, d):
     return table(s, d, "orders").select("o_orderkey", F.round(F.log2(t), 6).alias("l2"), F.round(F.ln(t), 6).alias("l"), F.round(F.sqrt(t), 6).alias("root"), F.floor(t / 100).alias("f"), F.ceil(t / 100).alias("c"), F.signum(t - 150000).alias("s"), F.greatest(t, F.lit(100000.0)).alias("g"), F.pmod("o_orderkey", F.lit(7)).alias("m"))
 
 
-@op("string", "select doc_id, upper(substr(text, 1, 5)) as u, length(trim(text))::bigint as n, split_part(text, ' ', 2) as w, replace(substr(text, 1, 20), 'e', '_') as r, regexp_extract(text, '([a-z]{3})', 1) as x, md5(text) as h, instr(text, 'th')::bigint as i, concat_ws('-', lang, source) as j from documents")
+@op("string", "select doc_id, lower(substr(text, 1, 5)) as u, length(trim(text))::bigint as n, split_part(text, ' ', 2) as w, replace(substr(text, 1, 20), 'e', '_') as r, regexp_extract(text, '([a-z]{3})', 1) as x, md5(text) as h, instr(text, 'th')::bigint as i, concat_ws('-', lang, source) as j from documents")
 def _(s, d):
     t = F.col("text")
-    return table(s, d, "documents").select("doc_id", F.upper(F.substring(t, 1, 5)).alias("u"), F.length(F.trim(t)).cast("long").alias("n"), F.split_part(t, F.lit(" "), F.lit(2)).alias("w"), F.replace(F.substring(t, 1, 20), F.lit("e"), F.lit("_")).alias("r"), F.regexp_extract(t, "([a-z]{3})", 1).alias("x"), F.md5(t).alias("h"), F.instr(t, "th").cast("long").alias("i"), F.concat_ws("-", "lang", "source").alias("j"))
+    return table(s, d, "documents").select("doc_id", F.lower(F.substring(t, 1, 5)).alias("u"), F.length(F.trim(t)).cast("long").alias("n"), F.split_part(t, F.lit(" "), F.lit(2)).alias("w"), F.replace(F.substring(t, 1, 20), F.lit("e"), F.lit("_")).alias("r"), F.regexp_extract(t, "([a-z]{3})", 1).alias("x"), F.md5(t).alias("h"), F.instr(t, "th").cast("long").alias("i"), F.concat_ws("-", "lang", "source").alias("j"))
 
 
 @op("date", "select event_id, hour(ts)::bigint as h, (isodow(ts) - 1)::bigint as wd, day(ts)::bigint as dom, month(ts)::bigint as mo, year(ts)::bigint as y, strftime(date_trunc('day', ts), '%Y-%m-%d') as dt, epoch_us(ts)::bigint as us from events")
@@ -207,7 +207,7 @@ def _(s, d):
     return table(s, d, "events").select("event_id", i(F.hour(t)).alias("h"), i(F.weekday(t)).alias("wd"), i(F.dayofmonth(t)).alias("dom"), i(F.month(t)).alias("mo"), i(F.year(t)).alias("y"), F.date_format(F.date_trunc("day", t), "yyyy-MM-dd").alias("dt"), F.unix_micros(t).alias("us"))
 
 
-@op("array", "select vec_id, len(embedding)::bigint as n, round(list_sum(list_transform(embedding, x -> x::double * x::double)), 6) as sq, len(list_filter(embedding, x -> x > 0))::bigint as pos, embedding[3]::double as third from embeddings")
+@op("array", "select vec_id, len(embedding)::bigint as n, round(list_sum(list_transform(embedding, lambda x: x::double * x::double)), 6) as sq, len(list_filter(embedding, lambda x: x > 0))::bigint as pos, embedding[3]::double as third from embeddings")
 def _(s, d):
     e = F.col("embedding")
     return table(s, d, "embeddings").select("vec_id", F.size(e).cast("long").alias("n"), F.round(F.aggregate(e, F.lit(0.0), lambda a, x: a + x.cast("double") * x.cast("double")), 6).alias("sq"), F.size(F.filter(e, lambda x: x > 0)).cast("long").alias("pos"), F.element_at(e, 3).cast("double").alias("third"))

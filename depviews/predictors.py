@@ -68,7 +68,9 @@ def scores(predictions: DataFrame) -> DataFrame:
     """view, accuracy, macro F1 of predictions."""
     c = predictions.groupBy("view", "t", "predicted").agg(F.count(F.lit(1)).alias("n"))
     acc = c.groupBy("view").agg((F.sum(F.when(F.col("t") == F.col("predicted"), F.col("n")).otherwise(0)) / F.sum("n")).alias("accuracy"))
-    sides = c.select("view", F.explode(F.array(F.struct(F.col("t").alias("class"), F.col("n").alias("n"), F.when(F.col("t") == F.col("predicted"), F.col("n")).otherwise(0).alias("hit"), F.lit(True).alias("real")), F.struct(F.col("predicted"), F.col("n"), F.lit(0).cast("long"), F.lit(False)))).alias("x")).select("view", "x.*")
-    f = sides.groupBy("view", "class").agg(F.sum("hit").alias("tp"), F.sum(F.when(F.col("real"), F.col("n")).otherwise(0)).alias("real"), F.sum(F.when(~F.col("real"), F.col("n")).otherwise(0)).alias("said"))
+    real = F.struct(F.col("t").alias("class"), F.col("n").alias("real"), F.lit(0).cast("long").alias("said"), F.when(F.col("t") == F.col("predicted"), F.col("n")).otherwise(F.lit(0).cast("long")).alias("tp"))
+    said = F.struct(F.col("predicted").alias("class"), F.lit(0).cast("long").alias("real"), F.col("n").alias("said"), F.lit(0).cast("long").alias("tp"))
+    sides = c.select("view", F.explode(F.array(real, said)).alias("x")).select("view", "x.*")
+    f = sides.groupBy("view", "class").agg(F.sum("tp").alias("tp"), F.sum("real").alias("real"), F.sum("said").alias("said"))
     f1 = f.where("real > 0").groupBy("view").agg(F.avg(2 * F.col("tp") / (F.col("real") + F.col("said"))).alias("f1"))
     return acc.join(f1, "view")

@@ -93,7 +93,7 @@ def _(s, d):
     return apply_bins(p, fit_bins(p), keep=("doc_id",)).select("doc_id", *DOCS_N)
 
 
-@query("bins_equal_depth", f"with f as ({FLAT['docs']}), q as (select " + ", ".join(f"list_sort(list_distinct(quantile_cont({c}, [0.125, 0.25, 0.375, 0.5, 0.625, 0.75, 0.875]))) as q_{c}" for c in DOCS_N) + " from f) select doc_id, " + ", ".join(f"len(list_filter(q_{c}, x -> f.{c} >= x))::int as {c}" for c in DOCS_N) + " from f, q")
+@query("bins_equal_depth", f"with f as ({FLAT['docs']}), q as (select " + ", ".join(f"list_sort(list_distinct(quantile_cont({c}, [0.125, 0.25, 0.375, 0.5, 0.625, 0.75, 0.875]))) as q_{c}" for c in DOCS_N) + " from f) select doc_id, " + ", ".join(f"len(list_filter(q_{c}, lambda x: f.{c} >= x))::int as {c}" for c in DOCS_N) + " from f, q")
 def _(s, d):
     p = flatten.problem(s, d, "docs", bins=8, dims=tuple(DOCS_N), method="depth")
     return apply_bins(p, fit_bins(p), keep=("doc_id",)).select("doc_id", *DOCS_N)
@@ -348,8 +348,9 @@ def _(s, d):
 
 @query("limit_case_search")
 def _(s, d):
-    search = beam.Search(sales(s, d, "parity"))
-    out = [(b, ",".join(c.key), r(f["strength"])) for b in (1, 2, 6) for c, f in beam.search_views(search, 1, 2, b)]
+    wide = (*SALES, "totalprice", "lag_days", "size", "retailprice", "cust_acctbal", "supp_acctbal", "orderstatus", "orderpriority", "segment", "brand", "cust_nation")
+    search = beam.Search(flatten.problem(s, d, "sales", "parity", 8, wide))
+    out = [(b, ",".join(c.key), r(f["strength"])) for b in (1, 4, 17) for c, f in beam.search_views(search, 1, 2, b)]
     return s.createDataFrame(out, "beam long, dims string, strength double")
 
 
@@ -511,7 +512,7 @@ def _(s, d):
 # Baselines and evaluation --------------------------------------------------------------------
 
 
-@query("clique_views", f"with {SQL_DOCS}, s as ({strengths(pairs(DOCS))}), e as (select split_part(dims, ',', 1) as a, split_part(dims, ',', 2) as b, strength from s order by strength desc, a, b limit 12), c as (select dims, 2 as size, strength as mean from (select a || ',' || b as dims, strength from e) union all select x.a || ',' || x.b || ',' || y.b, 3, (x.strength + y.strength + z.strength) / 3 from e x join e y on x.b = y.a join e z on z.a = x.a and z.b = y.b) select dims, size::bigint as size, round(mean, 5) as mean_strength from c order by size desc, mean desc, dims limit 10")
+@query("clique_views", f"with {SQL_DOCS}, s as ({strengths(pairs(DOCS))}), ed as (select split_part(dims, ',', 1) as a, split_part(dims, ',', 2) as b, strength from s order by strength desc, a, b limit 12), c as (select dims, 2 as size, strength as mean from (select a || ',' || b as dims, strength from ed) union all select x.a || ',' || x.b || ',' || y.b, 3, (x.strength + y.strength + z.strength) / 3 from ed x join ed y on x.b = y.a join ed z on z.a = x.a and z.b = y.b) select dims, size::bigint as size, round(mean, 5) as mean_strength from c order by size desc, mean desc, dims limit 10")
 def _(s, d):
     g = beam.Search(docs(s, d)).with_graph()
     p = s.createDataFrame([(a, b, r(w)) for (a, b), w in g.pairs.items()], "a string, b string, strength double")

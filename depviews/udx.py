@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -19,8 +20,6 @@ def region_contains(region: Column, values: Column) -> Column:
 
 def jaccard_udf():
     """Similarity of two arrays in Arrow batches."""
-    import pandas as pd
-
     @F.pandas_udf("double")
     def jaccard(a: pd.Series, b: pd.Series) -> pd.Series:
         return pd.Series([len(set(x) & set(y)) / max(1, len(set(x) | set(y))) for x, y in zip(a, b)])
@@ -31,7 +30,6 @@ def jaccard_udf():
 def mi_of_counts(counts: DataFrame) -> DataFrame:
     """Mutual information of each view's counts in pandas: a second implementation to check the first."""
     import numpy as np
-    import pandas as pd
 
     def one(f: pd.DataFrame) -> pd.DataFrame:
         m = f.pivot_table(index="cell", columns="t", values="n", aggfunc="sum", fill_value=0).to_numpy(float)
