@@ -32,8 +32,8 @@ from q left join f using (payload_digest)
 
 TOP_SQL = """
 with v as (
-  select vec_id, list_transform(embedding, x -> floor(64 * x::double)) as e from embeddings
-  where embedding is not null and len(list_filter(embedding, x -> x is null or not isfinite(x))) = 0),
+  select vec_id, list_transform(embedding, lambda x: floor(64 * x::double)) as e from embeddings
+  where embedding is not null and len(list_filter(embedding, lambda x: x is null or not isfinite(x))) = 0),
 s as (
   select q.vec_id as query_id, c.vec_id, list_dot_product(q.e, c.e)::bigint as score
   from v q join v c on q.vec_id <> c.vec_id where q.vec_id % 20 = 0),
