@@ -75,7 +75,7 @@ def apportion(votes: DataFrame, group: list[str], key: str, vote: str, seats: st
     return out.select(*votes.columns, "won")
 
 
-def mix(docs: DataFrame, keep: list[str], weights: tuple[int, ...] = (1, 2, 3), repeats: int = 3, block_words: int = 4, shard_rows: int = 50_000, seed: int = 7) -> DataFrame:
+def mix(docs: DataFrame, keep: list[str], weights: tuple[int, ...] = (1, 2, 3), repeats: int = 3, block_words: int = 4, shard_rows: int = 5_000, seed: int = 7) -> DataFrame:
     """The kept columns with size, source_size, target and taken (words the mix takes, repeats counted)."""
     kept = [F.col(c).alias(f"k{i}") for i, c in enumerate(keep)]
     rows = docs.select(*kept, F.col("doc_id").alias("id"), F.col("source").cast("string").alias("source"), word_count(F.col("text")).alias("size"))
