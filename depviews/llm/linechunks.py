@@ -2,7 +2,8 @@
 
 A hash that rolls over the last `span` line hashes chooses chunk boundaries, so
 a passage that moves to another place in another document is cut at the same
-lines. A chunk has at least `least` lines. Of chunks that occur more than once
+lines. A chunk has at least `least` lines, but a line of 50 words or more is a
+chunk by itself, as a repeated passage may be a single line. Of chunks that occur more than once
 in the corpus, byte for byte, the first by doc_id and position stays and the
 others are removed with their line feeds.
 
@@ -25,7 +26,7 @@ from pyspark.sql import functions as F
 
 from depviews.llm.common import hashed, slices, staged, table, utf8
 
-SPAN, DIVISOR, LEAST = 2, 3, 2
+SPAN, DIVISOR, LEAST, LONG = 2, 3, 2, 50
 #: Slots of the filter that limits the second round: 2 MB, whatever the corpus.
 BITS = 1 << 24
 
@@ -45,25 +46,38 @@ def _cut(lines, h, span, divisor, least):
     for k in range(1, span):
         roll[k:] = roll[k:] * mix + h[:-k]
     roll ^= roll >> np.uint64(32)
-    ends = (np.flatnonzero(roll % np.uint64(divisor) == 0) + 1).tolist()
-    out, start, n = [], 0, len(lines)
-    for end in [*ends, n]:
-        if end - start < least and end < n or end == start:
-            continue
+    marks = (roll % np.uint64(divisor) == 0).tolist()
+    values, out, start, n = h.tolist(), [], 0, len(lines)
+
+    def end(at: int) -> None:
+        nonlocal start
         value = 0
-        for x in h[start:end].tolist():
+        for x in values[start:at]:
             value = (value * 0x100000001B3 + x + 1) & 0xFFFFFFFFFFFFFFFF
-        out.append((start, end, value - (1 << 64) if value >> 63 else value))
-        start = end
+        out.append((start, at, value - (1 << 64) if value >> 63 else value))
+        start = at
+
+    for i, (line, mark) in enumerate(zip(lines, marks)):
+        if is_long(line):
+            if i > start:
+                end(i)
+            end(i + 1)
+        elif mark and i + 1 - start >= least or i + 1 == n:
+            end(i + 1)
     return out
 
 
+def is_long(line: bytes, words: int = LONG) -> bool:
+    """Whether a line is a passage by itself."""
+    return len(line) >= 2 * words - 1 and len(line.split()) >= words
+
+
 def _blank(lines) -> bool:
     return not any(x.strip() for x in lines)
 
 
 def _walk(batches, with_bytes: bool):
-    """Yields (row ids, chunk number, hash, bytes or None) of all multi-line chunks."""
+    """Yields (batch, row, chunk number, hash, bytes or None) of all chunks that may be removed."""
     for batch in batches:
         for b in slices(batch, "text"):
             texts = utf8(b, "text")
@@ -72,7 +86,7 @@ def _walk(batches, with_bytes: bool):
             for i, p in enumerate(lines):
                 own, at = h[at : at + len(p)], at + len(p)
                 for c, (s, e, value) in enumerate(_cut(p, own, SPAN, DIVISOR, LEAST) if p else []):
-                    if e - s >= LEAST and not _blank(p[s:e]):
+                    if (e - s >= LEAST or is_long(p[s])) and not _blank(p[s:e]):
                         yield b, i, c, value, b"\n".join(p[s:e]) if with_bytes else None
 
 

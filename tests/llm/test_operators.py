@@ -171,6 +171,9 @@ def test_line_chunks(spark):
         assert got[k].n_removed == 52 - len(kept)
     for k in range(6, len(texts)):
         assert got[k].text == texts[k] and got[k].n_removed == 0
+    long = " ".join(f"word{i}" for i in range(50))
+    got = {r.doc_id: r.text for r in linechunks.deduplicated(documents(spark, [f"a\n{long}\nb", f"c\nd\n{long}\ne", long[:-7]])).collect()}
+    assert got == {0: f"a\n{long}\nb", 1: "c\nd\ne", 2: long[:-7]}
 
 
 def test_mixing(spark):
