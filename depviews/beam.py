@@ -60,7 +60,7 @@ class Search:
         """Strengths of sorted views; those not known yet are counted together."""
         new = [v for v in dict.fromkeys(views) if v not in self.known]
         if new:
-            self.known |= batch_strength(self.bt, new, self.cards, self.chunk)
+            self.known |= batch_strength(self.bt, new, self.cards, self.chunk, self.bins[self.problem.target.name].card)
             self.known |= {v: {"strength": 0.0, "norm": 0.0, "share": 0.0, "cells": 0, "n": 0} for v in new if v not in self.known}
             self.trace.exact += len(new)
             self.trace.scans += -(-len(new) // self.chunk)

@@ -29,7 +29,7 @@ class Bins:
         """The code as an expression; depth > 1 gives the grid of bins**depth equal-width cells."""
         x = F.col(self.role.name)
         if self.role.kind == "c":
-            n = len(self.levels)
+            x, n = x.cast("string"), len(self.levels)
             if not n:
                 return F.lit(1)
             found = F.array_position(F.array(*[F.lit(v) for v in self.levels]), x) if n <= 64 else None

@@ -35,29 +35,47 @@ def count_cells_by_sets(bt: DataFrame, views: list[View]) -> DataFrame:
     return grouped.select("gid", *dims, "t", "n")
 
 
-def count_cells_arrow(bt: DataFrame, views: list[View], cards: dict[str, int]) -> DataFrame:
-    """The same counts with partial counting in Arrow batches; one row a cell and task is shuffled."""
+#: Cells of a view that a task counts in an array; views with more are counted in a map.
+DENSE = 1 << 16
+
+
+def count_cells_arrow(bt: DataFrame, views: list[View], cards: dict[str, int], classes: int = 1024) -> DataFrame:
+    """The same counts with partial counting in Arrow batches; one row a cell and task is shuffled.
+
+    For many views at once: generated code for hundreds of structs a row outgrows the engine's limit.
+    classes: more than the largest target code.
+    """
     names = list(dict.fromkeys(c for v in views for c in v))
 
     def count(batches):
         import numpy as np
         import pyarrow as pa
 
-        held: dict[tuple[int, int, int], int] = {}
+        sizes = [reduce(lambda x, c: x * cards[c], v, 1) for v in views]
+        dense: list = [None] * len(views)
+        sparse: dict[tuple[int, int], int] = {}
         for b in batches:
             t = b.column("t").to_numpy().astype(np.int64)
-            width = int(t.max(initial=0)) + 1
+            columns = {c: b.column(c).to_numpy().astype(np.int64) for c in names}
             for i, v in enumerate(views):
                 key = np.zeros(len(t), np.int64)
                 for c in v:
-                    key = key * cards[c] + b.column(c).to_numpy()
-                cells, n = np.unique(key * width + t, return_counts=True)
-                for k, m in zip(cells.tolist(), n.tolist()):
-                    at = (i, k // width, k % width)
-                    held[at] = held.get(at, 0) + m
-        if held:
-            keys = list(held)
-            yield pa.RecordBatch.from_arrays([pa.array([k[0] for k in keys], pa.int32()), pa.array([k[1] for k in keys], pa.int64()), pa.array([k[2] for k in keys], pa.int32()), pa.array(list(held.values()), pa.int64())], names=["view", "cell", "t", "n"])
+                    key = key * cards[c] + columns[c]
+                key = key * classes + t
+                if sizes[i] * classes <= DENSE:
+                    n = np.bincount(key, minlength=sizes[i] * classes)
+                    dense[i] = n if dense[i] is None else dense[i] + n
+                else:
+                    for k, m in zip(*(x.tolist() for x in np.unique(key, return_counts=True))):
+                        sparse[i, k] = sparse.get((i, k), 0) + m
+        out = [(i, k, n) for (i, k), n in sparse.items()]
+        for i, n in enumerate(dense):
+            if n is not None:
+                at = np.flatnonzero(n)
+                out += zip([i] * len(at), at.tolist(), n[at].tolist())
+        if out:
+            view, key, n = (np.array(x, np.int64) for x in zip(*out))
+            yield pa.RecordBatch.from_arrays([pa.array(view.astype(np.int32)), pa.array(key // classes), pa.array((key % classes).astype(np.int32)), pa.array(n)], names=["view", "cell", "t", "n"])
 
     part = bt.select(*names, "t").mapInArrow(count, "view int, cell long, t int, n long")
     return part.groupBy("view", "cell", "t").agg(F.sum("n").alias("n"))

@@ -130,7 +130,7 @@ def dedup_sweep(p, K: int, D: int, B: int, levels: list[float]) -> list[dict]:
     return out
 
 
-def poi_quality(p, K: int, D: int, P: int, b: int = 4, min_count: int = 10, max_depth: int = 2) -> dict:
+def poi_quality(p, K: int, D: int, P: int, b: int = 4, min_count: int = 10, max_depth: int = 2, score: str = "divergence") -> dict:
     """Divergences and seconds of the two-step search and of the whole-space search."""
     from depviews.poi import full_space_regions
 
@@ -139,15 +139,15 @@ def poi_quality(p, K: int, D: int, P: int, b: int = 4, min_count: int = 10, max_
         views = [c.key for c, _ in search_views(s, K, D)]
         s.close()
         r = Regions(p, views, b, max_depth)
-        found = r.search(P, 2 * K, "weighted", min_count)
+        found = r.search(P, 2 * K, score, min_count)
         r.close()
         return found
 
     def whole():
         s = Search(p)
-        out = full_space_regions(s.bt, {r.name: r.kind for r in p.dims}, K * P, D, 2 * K, "weighted", min_count)
+        out = full_space_regions(s.bt, {r.name: r.kind for r in p.dims}, K * P, D, 2 * K, score, min_count)
         s.close()
         return out
 
     (a, a_s, _), (w, w_s, _) = timed(two_step), timed(whole)
-    return {"two_step": [f.weighted for f in a], "full_space": [f["weighted"] for f in w], "two_step_s": a_s, "full_space_s": w_s}
+    return {"two_step": [getattr(f, score) for f in a], "full_space": [f[score] for f in w], "two_step_s": a_s, "full_space_s": w_s}

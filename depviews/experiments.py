@@ -19,7 +19,7 @@ def stand_ins(spark, d):
         "docs": make(spark, d, "docs", bins=4),
         "vectors, 16": make(spark, d, "vectors", dims=tuple(vec[:16])),
         "orders": make(spark, d, "orders"),
-        "sales, 16": make(spark, d, "sales", "unit_price", dims=sixteen),
+        "sales, 16": make(spark, d, "sales", "unit_price", dims=sixteen, target_method="depth"),
         "events": make(spark, d, "events"),
         "pages": make(spark, d, "pages"),
         "turns": make(spark, d, "turns"),

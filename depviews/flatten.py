@@ -98,7 +98,7 @@ BUILDERS = {"docs": flat_docs, "turns": flat_turns, "sales": flat_sales, "orders
 TARGETS = {"docs": ("quality", False), "turns": ("role", False), "sales": ("revenue", True), "orders": ("region", False), "events": ("value", True), "vectors": ("label", False), "pages": ("html_lang", False), "parts": ("retailprice", True), "suppliers": ("region", False)}
 
 
-def problem(spark: SparkSession, d: str, name: str, target: str | None = None, bins: int = 8, dims: tuple[str, ...] | None = None, method: str = "width", numeric_target: bool | None = None) -> Problem:
+def problem(spark: SparkSession, d: str, name: str, target: str | None = None, bins: int = 8, dims: tuple[str, ...] | None = None, method: str = "width", numeric_target: bool | None = None, target_method: str = "width") -> Problem:
     """A flat table as a problem; the target never is a dimension."""
     numeric, nominal, key = (x for x in DIMS[name])
     goal, is_numeric = TARGETS[name]
@@ -106,4 +106,4 @@ def problem(spark: SparkSession, d: str, name: str, target: str | None = None, b
         goal, is_numeric = target, target in (*numeric.split(), "revenue", "unit_price", "ship_epoch") if numeric_target is None else numeric_target
     kinds = {c: "n" for c in numeric.split()} | {c: "c" for c in nominal.split()}
     chosen = [c for c in (dims or kinds) if c != goal]
-    return Problem(BUILDERS[name](spark, d), tuple(ColumnRole(c, kinds[c], bins, method) for c in chosen), ColumnRole(goal, "n" if is_numeric else "c", bins, "width"), f"flat_{name}", extra=(key,))
+    return Problem(BUILDERS[name](spark, d), tuple(ColumnRole(c, kinds[c], bins, method) for c in chosen), ColumnRole(goal, "n" if is_numeric else "c", bins, target_method), f"flat_{name}", extra=(key,))
