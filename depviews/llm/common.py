@@ -13,7 +13,7 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 
 #: Bytes of text that a Python worker turns into word lists at once.
-SLICE_BYTES = 2_000_000
+SLICE_BYTES = 1_000_000
 
 _own_dir: list[str] = []
 
@@ -57,6 +57,7 @@ def staged(df: DataFrame, what: str) -> DataFrame:
 def slices(batch, column: str, most: int = SLICE_BYTES):
     """Cuts an Arrow batch into runs of rows whose texts hold about `most` bytes."""
     import numpy as np
+    import pyarrow as pa
     import pyarrow.compute as pc
 
     if not batch.num_rows:
@@ -67,6 +68,7 @@ def slices(batch, column: str, most: int = SLICE_BYTES):
     for a, b in zip(cuts, cuts[1:]):
         if b > a:
             yield batch.slice(a, b - a)
+    pa.default_memory_pool().release_unused()  # an idle worker holds no more than it needs
 
 
 def utf8(batch, column: str) -> list[bytes]:

@@ -105,7 +105,7 @@ def _deal(part, keys, sizes, owner, shingles, parts, more=None):
             yield p, _packed(keys[own], sizes[own], counts, s >> np.uint64(32), s & np.uint64(0xFFFFFFFF), None if more is None else more[rows])
 
 
-def _spread(k: int, parts: int, flush: int = 3_000_000):
+def _spread(k: int, parts: int, flush: int = 1_000_000):
     """Deals the shingles of every class that a task sees out to parts by shingle."""
 
     def run(batches):
