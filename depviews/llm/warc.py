@@ -15,7 +15,8 @@ their own. An empty table gives no archive and no rows.
 
 Archives go to the folder in spark.checkpoint.dir under names that are new for
 every attempt of a task; the list of archives is written before any is read,
-so a repeated task leaves an unlisted file at most.
+so a repeated task leaves an unlisted file at most. Executors reach that folder
+through Arrow's file systems (local, HDFS, S3, GCS, Azure).
 """
 
 from __future__ import annotations
@@ -43,7 +44,10 @@ def opened(path: str):
     """A random-access file of any store that Arrow's file systems reach."""
     from pyarrow import fs
 
-    store, at = fs.FileSystem.from_uri(path if "://" in path or path.startswith("file:") else f"file://{path}")
+    for hadoop in ("s3a://", "s3n://"):  # Hadoop's names of one store
+        path = path.replace(hadoop, "s3://", 1) if path.startswith(hadoop) else path
+    path = "file:///" + path[5:].lstrip("/") if path.startswith("file:") else path if "://" in path else f"file://{path}"
+    store, at = fs.FileSystem.from_uri(path)
     return store, at
 
 
