@@ -61,11 +61,14 @@ def conditional_mi_by_expectation(df: DataFrame, xj: str, t: str, given: str) ->
     return g.agg((F.sum(F.col("n") * (h("sx") + h("sy") - h("sxy"))) / F.sum("n")).alias("cmi"))
 
 
-def kl(p: DataFrame, q: DataFrame, on: str, value: str = "p") -> DataFrame:
-    """KL(p || q) of two distributions given as (on, value); infinite where q lacks a value that p has."""
-    j = p.select(on, F.col(value).alias("_p")).where("_p > 0").join(q.select(on, F.col(value).alias("_q")), on, "left")
+def kl(p: DataFrame, q: DataFrame, on: str, value: str = "p", by: tuple[str, ...] = ()) -> DataFrame:
+    """KL(p || q) of two distributions given as (on, value); infinite where q lacks a value that p has.
+
+    With by, p holds one distribution for each value of those columns, and so does the result.
+    """
+    j = p.select(*by, on, F.col(value).alias("_p")).where("_p > 0").join(q.select(on, F.col(value).alias("_q")), on, "left")
     term = F.when(F.coalesce("_q", F.lit(0.0)) > 0, F.col("_p") * F.log2(F.col("_p") / F.col("_q"))).otherwise(F.lit(float("inf")))
-    return j.agg(F.sum(term).alias("kl"))
+    return j.groupBy(*by).agg(F.sum(term).alias("kl"))
 
 
 def differential_entropy_binned(df: DataFrame, column: str, bins: int) -> float:

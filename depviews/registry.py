@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 
 from depviews import baselines, beam, dedup, evaluate, flatten, info, ops, poi, predictors, streaming, strength, udx
 from depviews.binning import apply_bins, catalog, fit_bins
-from depviews.contingency import count_cells, count_cells_arrow
+from depviews.contingency import count_cells, count_cells_arrow, merge_counts, target_distribution
 from depviews.duck import FLAT, coded, h, mi, pairs, r6, strengths
 from depviews.sources import table
 from depviews.sqlgen import region_sql
@@ -129,6 +129,23 @@ def _(s, d):
 # Information ---------------------------------------------------------------------------------
 
 
+@query("kl_cells", f"with {SQL_DOCS}, q as (select t, count(*)::double / (select count(*) from bt) as q from bt group by t), p as (select lang, t, count(*)::double / sum(count(*)) over (partition by lang) as p from bt group by lang, t) select lang, {r6('sum(p * log2(p / q))')} as kl from p join q using (t) group by lang")
+def _(s, d):
+    p = docs(s, d, dims=("lang",))
+    bins = fit_bins(p)
+    bt = apply_bins(p, bins)
+    c = bt.groupBy("lang", "t").agg(F.count(F.lit(1)).alias("n"))
+    c = c.join(c.groupBy("lang").agg(F.sum("n").alias("m")), "lang").select("lang", "t", (F.col("n") / F.col("m")).alias("p"))
+    levels = F.array(*[F.lit(x) for x in bins["lang"].levels])
+    return info.kl(c, target_distribution(bt), "t", by=("lang",)).select(F.get(levels, F.col("lang")).alias("lang"), F.round(F.greatest(F.lit(0.0), "kl"), 6).alias("kl"))
+
+
+@query("differential_entropy", " union all ".join(f"select {b}::bigint as bins, (with f as (select length(text)::double as x from conversations), e as (select min(x) as lo, (max(x) - min(x)) / {b} as w from f), c as (select count(*)::double as n from f, e group by least({b - 1}, floor((x - lo) / w))) select round(log2(sum(n)) - sum(n * log2(n)) / sum(n) + (select log2(w) from e), 6) from c) as h" for b in (4, 16, 64)))
+def _(s, d):
+    chars = table(s, d, "conversations").select(F.length("text").cast("double").alias("x"))
+    return s.createDataFrame([(b, round(info.differential_entropy_binned(chars, "x", b), 6)) for b in (4, 16, 64)], "bins long, h double")
+
+
 @query("entropy_single", f"with {SQL_DOCS} " + " union all ".join(f"select '{c}' as dim, {r6(h(c))} as h" for c in [*DOCS, "t"]))
 def _(s, d):
     bt, _ = coded_table(docs(s, d))
@@ -267,6 +284,41 @@ for _rule, _name in (("last", "approx_strength_last"), ("min", "approx_strength_
         return s.createDataFrame([(",".join(p), r(strength.approx_strength(g.singles, g.edges, p, rule))) for p in PATHS], "path string, strength double")
 
 
+@query("counts_merged", f"with {SQL_TURNS} " + strengths(pairs(TURNS)))
+def _(s, d):
+    bt, cards = coded_table(turns(s, d))
+    views = pairs(TURNS)
+    half = lambda k: count_cells(bt.where(F.col("conv_bucket") % 2 == k), views, cards)
+    got = strength.strengths_of(merge_counts(half(0), half(1)))
+    names = F.array(*[F.lit(",".join(v)) for v in views])
+    return got.select(F.get(names, F.col("view")).alias("dims"), F.round(F.greatest(F.lit(0.0), "strength"), 6).alias("strength"))
+
+
+ORDERED = [("lang", "symbol_share", "uppers"), ("blanks", "source", "uppers")]
+
+
+def _orders_sql(view):
+    sums = [" + ".join([mi([p[0]]), *(f"greatest(0.0, {mi(sorted(e))} - {mi([e[0]])})" for e in zip(p, p[1:]))]) for p in permutations(view)]
+    return f"select '{','.join(view)}' as dims, round(least({', '.join(sums)}), 6) as least_order, round(greatest({', '.join(sums)}), 6) as greatest_order"
+
+
+@query("order_sensitivity", f"with {SQL_DOCS} " + " union all ".join(map(_orders_sql, ORDERED)))
+def _(s, d):
+    g = beam.Search(docs(s, d)).with_graph()
+    return s.createDataFrame([(",".join(v), *map(r, strength.order_sensitivity(g.singles, g.edges, v))) for v in ORDERED], "dims string, least_order double, greatest_order double")
+
+
+#: A graph of five columns written by hand: (from, to, weight).
+FIVE = [("1", "2", 0.4), ("1", "3", 0.3), ("2", "3", 0.2), ("3", "4", 0.25), ("1", "4", 0.6), ("2", "4", 0.35), ("1", "5", 0.1), ("2", "5", 0.7), ("3", "5", 0.15), ("4", "5", 0.5)]
+
+
+@query("graph_five_nodes", f"with e(src, dst, w) as (values {', '.join(map(str, FIVE))}), p(path) as (values ('3,4'), ('2,4'), ('1,2,4')) select path, (select w::double from e where dst = '5' and src = right(path, 1)) as last_added, (select min(w)::double from e where dst = '5' and contains(path, src)) as pessimistic from p")
+def _(s, d):
+    edges = {(a, b): w for a, b, w in FIVE}
+    rows = [(p, *(strength.approx_increment(edges, tuple(p.split(",")), "5", rule) for rule in ("last", "min"))) for p in ("3,4", "2,4", "1,2,4")]
+    return s.createDataFrame(rows, "path string, last_added double, pessimistic double")
+
+
 @query("approx_error")
 def _(s, d):
     search = beam.Search(docs(s, d))
@@ -685,6 +737,12 @@ def _(s, d):
     return streaming.drained(streaming.with_static(streaming.events(s, d), static, "event_type").select("event_id"), "append").agg(F.count(F.lit(1)).alias("n"))
 
 
+@query("stream_followed", "select v.event_id as left_id, c.event_id as right_id from events v join events c on v.user_id = c.user_id and c.ts >= v.ts and c.ts <= v.ts + interval 1 hour where v.event_type = 'view' and c.event_type = 'click'")
+def _(s, d):
+    e = streaming.events(s, d)
+    return streaming.drained(streaming.followed(e.where("event_type = 'view'"), streaming.events(s, d).where("event_type = 'click'"), "user_id"), "append")
+
+
 @query("stream_drift")
 def _(s, d):
     return streaming.drift_of_users(s, d)

@@ -62,6 +62,16 @@ def with_static(df: DataFrame, static: DataFrame, on: str) -> DataFrame:
     return df.join(static, on)
 
 
+def followed(left: DataFrame, right: DataFrame, on: str, within: str = "1 hour", late: str = "2 days") -> DataFrame:
+    """Pairs of two streams' rows of one key, the right one at or within a time after the left one.
+
+    Both watermarks and the bound on time let the engine forget rows that can meet no other any more.
+    """
+    a = left.withWatermark("ts", late).select(F.col(on).alias("a_key"), F.col("ts").alias("a_ts"), F.col("event_id").alias("left_id"))
+    b = right.withWatermark("ts", late).select(F.col(on).alias("b_key"), F.col("ts").alias("b_ts"), F.col("event_id").alias("right_id"))
+    return a.join(b, F.expr(f"a_key = b_key and b_ts >= a_ts and b_ts <= a_ts + interval {within}")).select("left_id", "right_id")
+
+
 def drift(df: DataFrame, baseline: dict[str, float]) -> DataFrame:
     """Per user, the divergence of their event types from a baseline, kept as arbitrary state over micro-batches."""
     import math
