@@ -41,6 +41,23 @@ r as (select *, row_number() over (partition by query_id order by score desc, ve
 select query_id, rank::integer as rank, vec_id, score from r where rank <= 20
 """
 
+LINKED_SQL = """
+with recursive w as (
+  select doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\\x20\\x09-\\x0D]+') as w from documents),
+s as (
+  select doc_id, case when len(w) = 0 then [] when len(w) < 5 then [array_to_string(w, ' ')]
+    else list_distinct(list_transform(range(1, len(w) - 3), lambda i: array_to_string(w[i : i + 4], ' '))) end as grams from w),
+g as (select doc_id, unnest(grams) as gram from s),
+p as (select a.doc_id as x, b.doc_id as y, count(*) as both from g a join g b on a.gram = b.gram and a.doc_id < b.doc_id group by 1, 2),
+l as (
+  select x, y from p join s sx on sx.doc_id = x join s sy on sy.doc_id = y
+  where 100 * p.both >= 75 * (len(sx.grams) + len(sy.grams) - p.both)),
+e as (select x, y from l union all select y, x from l),
+r(doc_id, c) as (select doc_id, doc_id from s union select r.doc_id, e.y from r join e on e.x = r.c)
+select s.doc_id, len(s.grams)::bigint as n_shingles, m.component_id
+from s join (select doc_id, min(c) as component_id from r group by 1) m using (doc_id)
+"""
+
 HITS_SQL = """
 with d as (
   select doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\\x00-\\x2F\\x3A-\\x60\\x7B-\\x7F]+') as w from documents),
@@ -61,4 +78,4 @@ from d left join c using (doc_id) left join t using (doc_id)
 
 
 def oracle_sql() -> dict:
-    return {"op2_warc": ARCHIVE_SQL, "op8_maxscore": TOP_SQL, "op9_decontamination": HITS_SQL}
+    return {"op2_warc": ARCHIVE_SQL, "op3_jaccard_join": LINKED_SQL, "op8_maxscore": TOP_SQL, "op9_decontamination": HITS_SQL}
