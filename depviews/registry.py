@@ -116,7 +116,7 @@ def _(s, d):
     return apply_bins(p, fit_bins(p), keep=("doc_id",)).select("doc_id", *DOCS_C)
 
 
-@query("bin_convergence")
+@query("bin_convergence", " union all ".join(f"select * from (with {coded('turns', ['turn', 'words'], [], 'role', b)} select {b}::bigint as bins, {r6(mi(('turn', 'words')))} as strength)" for b in (2, 4, 8, 16, 32)))
 def _(s, d):
     rows = []
     for b in (2, 4, 8, 16, 32):
