@@ -478,9 +478,12 @@ def large_region(rows: DataFrame, percent: int = PERCENT, pivots: int = 12, roun
 
 
 def parts_for(docs: DataFrame) -> int:
-    """Parts that shingles are dealt to: the session's, or one for every 16 MB that is scanned."""
+    """Parts that shingles are dealt to: the session's, or one for every 16 MB that is scanned, 2^18 at most (400 MB of text each at 100 TB).
+
+    A part is a group of rows, not a shuffle partition, so many parts share a partition.
+    """
     size = int(str(docs._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
-    return min(65536, max(2, int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")), min(size, 1 << 50) >> 24))
+    return min(1 << 18, max(2, int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")), min(size, 1 << 50) >> 24))
 
 
 def linked_components(docs: DataFrame, k: int = WORDS, percent: int = PERCENT, region_bytes: int = 24 << 20) -> DataFrame:
