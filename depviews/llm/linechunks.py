@@ -1,20 +1,25 @@
-"""Line deduplication by content-defined chunks of lines.
-
-A hash that rolls over the last `span` line hashes chooses chunk boundaries, so
-a passage that moves to another place in another document is cut at the same
-lines. A chunk has at least `least` lines, but a line of 50 words or more is a
-chunk by itself, as a repeated passage may be a single line. Of chunks that occur more than once
-in the corpus, byte for byte, the first by doc_id and position stays and the
-others are removed with their line feeds.
-
-Lines end at line feeds. Null and empty texts have no chunks and stay as they
-are; chunks of blank lines alone stay. Repeated rows are deduplicated against
+"""Line deduplication by content-defined chunks and passages of lines.
+
+Pieces of a text are compared over the whole corpus. Some are chunks: a hash
+that rolls over the last `span` line hashes chooses their boundaries, so a
+repeated part is cut at the same lines wherever it stands. A chunk has at least
+`least` lines, and a line of 50 words or more is one by itself. Chunks alone miss most passages of few lines,
+as a passage rarely holds both boundaries of one. So the others are the shortest
+runs of lines with 50 words or more, one from each line on and one up to each
+line: any run of equal lines with 50 words in two places is the union of the
+runs inside it, and is found whole. Of pieces that occur more than once the
+first by doc_id and line stays; the lines of the others are removed with their
+line feeds. Every line's first place in the corpus stays, as an earlier copy of
+a piece holds an earlier copy of each of its lines.
+
+Lines end at line feeds. Null and empty texts have no pieces and stay as they
+are; pieces of blank lines alone stay. Repeated rows are deduplicated against
 each other: rows with one doc_id are told apart by their text's hash, and equal
 rows by nothing, so they are judged alike, as one. No rows give no rows.
 
-Work in two rounds over the texts. The first moves 16 bytes of hash a chunk
-and counts; the second moves the bytes of those chunks alone whose hash
-occurred again, and compares them by grouping on the bytes themselves. Counts are
+Work in two rounds over the texts. The first moves 8 bytes of hash a piece
+and counts; the second moves the SHA-256 of those pieces alone whose hash
+occurred again, and compares them by it: 32 bytes a piece, however long it is. Counts are
 summed before the shuffle; the joins are plain equi-joins that the engine may
 split when a key is hot.
 """
@@ -29,41 +34,30 @@ from depviews.llm.common import hashed, slices, staged, table, utf8
 SPAN, DIVISOR, LEAST, LONG = 2, 3, 2, 50
 #: Slots of the filter that limits the second round: 2 MB, whatever the corpus.
 BITS = 1 << 24
-
-
-def chunks(text: bytes, span: int = SPAN, divisor: int = DIVISOR, least: int = LEAST) -> list[tuple[int, int, int]]:
-    """(first line, end line, hash) of each chunk of a text."""
-    if not text:
-        return []
-    lines = text.split(b"\n")
-    return _cut(lines, hashed(lines), span, divisor, least)
+#: An odd factor of the hash of a run of lines, and its inverse modulo 2^64.
+MIX = 0x9E3779B97F4A7C15
+UNMIX = pow(MIX, -1, 1 << 64)
 
 
 def _cut(lines, h, span, divisor, least):
+    """(first line, end line) of each chunk of a text."""
     import numpy as np
 
-    roll, mix = h.copy(), np.uint64(0x9E3779B97F4A7C15)
+    roll, mix = h.copy(), np.uint64(MIX)
     for k in range(1, span):
         roll[k:] = roll[k:] * mix + h[:-k]
     roll ^= roll >> np.uint64(32)
     marks = (roll % np.uint64(divisor) == 0).tolist()
-    values, out, start, n = h.tolist(), [], 0, len(lines)
-
-    def end(at: int) -> None:
-        nonlocal start
-        value = 0
-        for x in values[start:at]:
-            value = (value * 0x100000001B3 + x + 1) & 0xFFFFFFFFFFFFFFFF
-        out.append((start, at, value - (1 << 64) if value >> 63 else value))
-        start = at
-
+    out, start, n = [], 0, len(lines)
     for i, (line, mark) in enumerate(zip(lines, marks)):
         if is_long(line):
             if i > start:
-                end(i)
-            end(i + 1)
+                out.append((start, i))
+            out.append((i, i + 1))
+            start = i + 1
         elif mark and i + 1 - start >= least or i + 1 == n:
-            end(i + 1)
+            out.append((start, i + 1))
+            start = i + 1
     return out
 
 
@@ -72,63 +66,81 @@ def is_long(line: bytes, words: int = LONG) -> bool:
     return len(line) >= 2 * words - 1 and len(line.split()) >= words
 
 
-def _blank(lines) -> bool:
-    return not any(x.strip() for x in lines)
+def passages(words, bounds, least: int = LONG):
+    """First and end lines of the shortest runs of `least` words from and up to each line that has words.
 
+    words: of each line of several texts; bounds: where each text begins, and the end of the last.
+    """
+    import numpy as np
 
-def _walk(batches, with_bytes: bool):
-    """Yields (batch, row, chunk number, hash, bytes or None) of all chunks that may be removed."""
-    for batch in batches:
-        for b in slices(batch, "text"):
-            texts = utf8(b, "text")
-            lines = [t.split(b"\n") if t else [] for t in texts]
-            h, at = hashed([x for p in lines for x in p]), 0
-            for i, p in enumerate(lines):
-                own, at = h[at : at + len(p)], at + len(p)
-                for c, (s, e, value) in enumerate(_cut(p, own, SPAN, DIVISOR, LEAST) if p else []):
-                    if (e - s >= LEAST or is_long(p[s])) and not _blank(p[s:e]):
-                        yield b, i, c, value, b"\n".join(p[s:e]) if with_bytes else None
+    n = len(words)
+    total = np.zeros(n + 1, np.int64)
+    np.cumsum(words, out=total[1:])
+    own = np.flatnonzero(words)
+    text = np.searchsorted(bounds, own, "right")
+    end = np.searchsorted(total, total[own] + least, "left")
+    start = np.searchsorted(total, total[own + 1] - least, "right") - 1
+    on, upto = end <= bounds[text], start >= bounds[text - 1]
+    return np.concatenate([own[on], start[upto]]), np.concatenate([end[on], own[upto] + 1])
 
 
-def _emit(rows, names, kinds):
-    import pyarrow as pa
+def pieces(texts: list[list[bytes]]):
+    """Text, first line, end line and hash of all that may be removed, without repeats, in order."""
+    import numpy as np
 
-    out, size = [], 0
-    for r in rows:
-        out.append(r)
-        size += 64 + (len(r[-1]) if isinstance(r[-1], bytes) else 0)
-        if size > 4_000_000:
-            yield pa.RecordBatch.from_arrays([pa.array(x, k) for x, k in zip(zip(*out), kinds)], names=names)
-            out, size = [], 0
-    if out:
-        yield pa.RecordBatch.from_arrays([pa.array(x, k) for x, k in zip(zip(*out), kinds)], names=names)
+    lines = [x for p in texts for x in p]
+    h, words = hashed(lines), np.array([len(x.split()) for x in lines], np.int64)
+    bounds = np.concatenate([[0], np.cumsum([len(p) for p in texts])]).astype(np.int64)
+    cuts = [(at + s, at + e) for p, at in zip(texts, bounds.tolist()) if p for s, e in _cut(p, h[at : at + len(p)], SPAN, DIVISOR, LEAST) if e - s >= LEAST or is_long(p[s])]
+    first, end = passages(words, bounds)
+    more = np.array(cuts, np.int64).reshape(-1, 2)
+    first, end = np.concatenate([first, more[:, 0]]), np.concatenate([end, more[:, 1]])
+    total = np.concatenate([[0], np.cumsum(words)])
+    held = total[end] > total[first]  # not of blank lines alone
+    both = np.unique(first[held] << 31 | end[held])
+    first, end = both >> 31, both & 0x7FFFFFFF
+    power, back = (np.concatenate([np.ones(1, np.uint64), np.cumprod(np.full(len(lines), m, np.uint64))]) for m in (MIX, UNMIX))
+    sums = np.concatenate([np.zeros(1, np.uint64), np.cumsum((h + np.uint64(1)) * power[:-1], dtype=np.uint64)])
+    value = (sums[end] - sums[first]) * back[first]
+    value ^= value >> np.uint64(32)
+    value *= np.uint64(0xD6E8FEB86659FD93)
+    value ^= value >> np.uint64(32)
+    text = np.searchsorted(bounds, first, "right") - 1
+    return text, first - bounds[text], end - bounds[text], value.view(np.int64)
+
+
+def _walk(batches):
+    """Yields (batch, lines of its texts, their pieces)."""
+    for batch in batches:
+        for b in slices(batch, "text"):
+            lines = [t.split(b"\n") if t else [] for t in utf8(b, "text")]
+            yield b, lines, pieces(lines)
 
 
 def _hashes(batches):
     import pyarrow as pa
 
-    yield from _emit(((v,) for _, _, _, v, _ in _walk(batches, False)), ["h"], [pa.int64()])
+    for _, _, (_, _, _, value) in _walk(batches):
+        yield pa.RecordBatch.from_arrays([pa.array(value)], names=["h"])
 
 
 def _candidates(bits):
-    """Chunks with bytes whose hash may have occurred again; bits: a fixed-size filter of such hashes."""
-
-    def rows(batches):
-        import numpy as np
-
-        flags, mask = np.frombuffer(bits, np.uint8), BITS - 1
-        last = ids = tags = None
-        for b, i, c, v, data in _walk(batches, True):
-            slot = v & mask
-            if flags[slot >> 3] >> (slot & 7) & 1:
-                if b is not last:
-                    last, ids, tags = b, b.column("doc_id").to_pylist(), b.column("tag").to_pylist()
-                yield ids[i], tags[i], c, v, data
+    """Digests of pieces whose hash may have occurred again; bits: a fixed-size filter of such hashes."""
 
     def run(batches):
+        import hashlib
+
+        import numpy as np
         import pyarrow as pa
 
-        yield from _emit(rows(batches), ["doc_id", "tag", "chunk", "h", "data"], [pa.int64(), pa.int64(), pa.int32(), pa.int64(), pa.binary()])
+        flags = np.frombuffer(bits, np.uint8)
+        for b, lines, (text, first, end, value) in _walk(batches):
+            slot = value & (BITS - 1)
+            again = np.flatnonzero(flags[slot >> 3] >> (slot & 7).astype(np.uint8) & 1)
+            text, first, end = text[again], first[again], end[again]
+            digest = [hashlib.sha256(b"\n".join(lines[i][s:e])).digest() for i, s, e in zip(text.tolist(), first.tolist(), end.tolist())]
+            columns = [b.column("doc_id").take(pa.array(text)), b.column("tag").take(pa.array(text)), pa.array(first, pa.int32()), pa.array(end, pa.int32()), pa.array(digest, pa.binary())]
+            yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "tag", "first", "end", "digest"])
 
     return run
 
@@ -145,18 +157,27 @@ def _filter_bits(repeated: DataFrame) -> bytes:
     return out.tobytes()
 
 
-def repeated_chunks(docs: DataFrame) -> DataFrame:
-    """doc_id, tag, removed: the chunk numbers to take out of each document. Expects doc_id, tag and text."""
+def repeated_pieces(docs: DataFrame) -> DataFrame:
+    """doc_id, tag, removed: first and end line of the pieces to take out of each document. Expects doc_id, tag and text."""
     hashes = docs.select("text").mapInArrow(_hashes, "h long")
     repeated = hashes.groupBy("h").agg(F.count(F.lit(1)).alias("n")).where("n > 1")
     bits = _filter_bits(repeated)
-    found = staged(docs.mapInArrow(_candidates(bits), "doc_id long, tag long, chunk int, h long, data binary"), "chunks")
-    where = F.struct("doc_id", "tag", "chunk")
-    groups = found.groupBy("h", "data").agg(F.count(F.lit(1)).alias("n"), F.min(where).alias("first")).where("n > 1")
-    groups = groups.select(F.col("h").alias("gh"), F.sha2("data", 256).alias("gd"), "first")
-    again = found.select("doc_id", "tag", "chunk", "h", F.sha2("data", 256).alias("d"))
-    again = again.join(groups, (F.col("h") == F.col("gh")) & (F.col("d") == F.col("gd"))).where(~where.eqNullSafe(F.col("first")))
-    return again.groupBy("doc_id", "tag").agg(F.collect_set("chunk").alias("removed"))
+    found = staged(docs.mapInArrow(_candidates(bits), "doc_id long, tag long, first int, end int, digest binary"), "chunks")
+    where = F.struct("doc_id", "tag", "first")
+    groups = found.groupBy(F.col("digest").alias("same")).agg(F.count(F.lit(1)).alias("n"), F.min(where).alias("kept")).where("n > 1").drop("n")
+    again = found.join(groups, F.col("digest") == F.col("same")).where(~where.eqNullSafe(F.col("kept")))
+    return again.groupBy("doc_id", "tag").agg(F.collect_set(F.struct("first", "end")).alias("removed"))
+
+
+def _runs(spans) -> list[tuple[int, int]]:
+    """The spans' union as runs of lines."""
+    out: list[tuple[int, int]] = []
+    for s, e in sorted(spans):
+        if out and s <= out[-1][1]:
+            out[-1] = (out[-1][0], max(e, out[-1][1]))
+        else:
+            out.append((s, e))
+    return out
 
 
 def _rewrite(batches):
@@ -167,12 +188,14 @@ def _rewrite(batches):
             texts, was, gone, runs = [], [], [], []
             for data, present, removed in zip(utf8(b, "text"), b.column("text").is_valid().to_pylist(), b.column("removed").to_pylist()):
                 lines = data.split(b"\n") if data else []
-                out = set(removed or ())
-                cut = [(s, e) for c, (s, e, _) in enumerate(chunks(data)) if c in out] if out else []
-                drop = {i for s, e in cut for i in range(s, e)}
-                texts.append((b"\n".join(x for i, x in enumerate(lines) if i not in drop) if drop else data) if present else None)
+                cut = _runs((x["first"], x["end"]) for x in removed or ())
+                kept, at = [], 0
+                for s, e in cut:
+                    kept += lines[at:s]
+                    at = e
+                texts.append((b"\n".join(kept + lines[at:]) if cut else data) if present else None)
                 was.append(len(lines))
-                gone.append(len(drop))
+                gone.append(sum(e - s for s, e in cut))
                 runs.append([{"first": s, "end": e} for s, e in cut])
             fixed = [b.column(c) for c in b.schema.names if c not in ("text", "removed")]
             names = [c for c in b.schema.names if c not in ("text", "removed")]
@@ -187,7 +210,7 @@ def deduplicated(docs: DataFrame) -> DataFrame:
     names = docs.columns
     own = docs.select(*[F.col(c).alias("text" if c == "text" else f"c{i}") for i, c in enumerate(names)])
     own = own.withColumn("doc", F.col(f"c{names.index('doc_id')}").cast("long")).withColumn("at", F.xxhash64("text"))
-    removed = repeated_chunks(own.select(F.col("doc").alias("doc_id"), F.col("at").alias("tag"), "text"))
+    removed = repeated_pieces(own.select(F.col("doc").alias("doc_id"), F.col("at").alias("tag"), "text"))
     out = own.join(removed, F.col("doc").eqNullSafe(F.col("doc_id")) & (F.col("at") == F.col("tag")), "left").drop("doc", "at", "doc_id", "tag")
     fixed = [c for c in own.columns if c not in ("text", "doc", "at")]
     schema = ", ".join([*(f"{c} {dict(own.dtypes)[c]}" for c in fixed), "text string, n_lines long, n_removed long, removed_lines array<struct<first:int,end:int>>"])
@@ -196,7 +219,7 @@ def deduplicated(docs: DataFrame) -> DataFrame:
 
 
 def op7(spark, sf_dir: str) -> DataFrame:
-    """Every document with its text without globally repeated multi-line chunks."""
+    """Every document with its text without globally repeated chunks and passages of lines."""
     return deduplicated(table(spark, sf_dir, "documents").select("doc_id", "text"))
 
 

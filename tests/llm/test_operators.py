@@ -176,6 +176,44 @@ def test_line_chunks(spark):
     assert got == {0: f"a\n{long}\nb", 1: "c\nd\ne", 2: long[:-7]}
 
 
+def test_every_passage_of_fifty_words_goes(spark):
+    random.seed(5)
+    line = lambda n: " ".join(f"w{random.randrange(9**9)}" for _ in range(n))
+    shapes = [(27, 27), (18, 18, 18), (27,) * 4, (12,) * 5, (40, 0, 40, 5), (3, 60, 2), (50,), (1,) * 50]
+    texts, planted = [], {}
+    for g in range(80):
+        passage = [line(n) for n in shapes[g % len(shapes)]]
+        for _ in range(2):
+            own = [line(random.choice([2, 9, 30])) for _ in range(random.randrange(1, 9))] + [f"x{len(texts)}"]
+            at = random.randrange(len(own))
+            planted[len(texts)] = (own, passage)
+            texts.append("\n".join(own[:at] + passage + own[at:]))
+    for r in linechunks.deduplicated(documents(spark, texts)).collect():
+        own, passage = planted[r.doc_id]
+        assert r.text == (texts[r.doc_id] if r.doc_id % 2 == 0 else "\n".join(own))
+
+
+def test_passages_against_brute_force(spark):
+    random.seed(6)
+    vocabulary = [" ".join([c] * n) for c, n in zip("abcdefghij", (30, 20, 25, 51, 10, 45, 5, 49, 1, 0))]
+    texts = ["\n".join(random.choices(vocabulary, k=random.randrange(1, 8))) for _ in range(60)]
+    lines = [t.split("\n") for t in texts]
+    kept = {r.doc_id: {i for s in r.removed_lines for i in range(s.first, s.end)} for r in linechunks.deduplicated(documents(spark, texts)).collect()}
+    places = [(d, s) for d, p in enumerate(lines) for s in range(len(p))]
+    for d, s in places:
+        for o, q in places:
+            if (o, q) >= (d, s):
+                break
+            n = 0
+            while s + n < len(lines[d]) and q + n < len(lines[o]) and lines[d][s + n] == lines[o][q + n]:
+                n += 1
+            run = range(s, s + n)
+            if sum(len(lines[d][i].split()) for i in run) >= 50:
+                assert {i for i in run if lines[d][i].strip()} <= kept[d]
+    left = {x for d, p in enumerate(lines) for i, x in enumerate(p) if i not in kept[d]}
+    assert left >= {x for p in lines for x in p if x.strip()}
+
+
 def test_mixing(spark):
     rows = [(i, " ".join(["w"] * (i % 7)), "en", None if i % 10 == 9 else f"s{min(i % 10, 4)}", 0) for i in range(400)] + [(1000, None, "en", "tiny", 0), (1001, "a", "en", "tiny", 0)]
     docs = spark.createDataFrame(rows, DOCS)
