@@ -7,7 +7,8 @@ repeated part is cut at the same lines wherever it stands. A chunk has at least
 as a passage rarely holds both boundaries of one. So the others are the shortest
 runs of lines with 50 words or more, one from each line on and one up to each
 line: any run of equal lines with 50 words in two places is the union of the
-runs inside it, and is found whole. Of pieces that occur more than once the
+runs inside it, and is found whole. A text of `least` lines or more is a piece as
+well, so that exact copies lose all their words, while a text of one line under 50 words stays. Of pieces that occur more than once the
 first by doc_id and line stays; the lines of the others are removed with their
 line feeds. Every line's first place in the corpus stays, as an earlier copy of
 a piece holds an earlier copy of each of its lines.
@@ -92,6 +93,7 @@ def pieces(texts: list[list[bytes]]):
     h, words = hashed(lines), np.array([len(x.split()) for x in lines], np.int64)
     bounds = np.concatenate([[0], np.cumsum([len(p) for p in texts])]).astype(np.int64)
     cuts = [(at + s, at + e) for p, at in zip(texts, bounds.tolist()) if p for s, e in _cut(p, h[at : at + len(p)], SPAN, DIVISOR, LEAST) if e - s >= LEAST or is_long(p[s])]
+    cuts += [(at, at + len(p)) for p, at in zip(texts, bounds.tolist()) if len(p) >= LEAST]
     first, end = passages(words, bounds)
     more = np.array(cuts, np.int64).reshape(-1, 2)
     first, end = np.concatenate([first, more[:, 0]]), np.concatenate([end, more[:, 1]])
@@ -224,8 +226,8 @@ def op7(spark, sf_dir: str) -> DataFrame:
 
 
 def deduplicated_documents(docs: DataFrame) -> DataFrame:
-    """The documents with their own columns; those that lose all their text go, n_chars follows the text."""
-    out = deduplicated(docs).where((F.col("n_removed") == 0) | (F.trim("text") != ""))
+    """The documents with their own columns; those of which only white space is left go, n_chars follows the text."""
+    out = deduplicated(docs).where((F.col("n_removed") == 0) | F.col("text").rlike(r"\S"))
     if "n_chars" in docs.columns:
         out = out.withColumn("n_chars", F.when(F.col("n_removed") > 0, F.length("text").cast(docs.schema["n_chars"].dataType)).otherwise(F.col("n_chars")))
     return out.select(*docs.columns)

@@ -214,6 +214,19 @@ def test_passages_against_brute_force(spark):
     assert left >= {x for p in lines for x in p if x.strip()}
 
 
+def test_exact_copies_lose_all_their_text(spark):
+    random.seed(7)
+    line = lambda n: " ".join(f"w{random.randrange(9**9)}" for _ in range(n))
+    shapes = [(60, 3), (3, 60), (5, 60, 7, 60, 9), (4, 4, 4), (2, 3, 4, 5, 6), (1, 1), (20, 0, 20, 0), (0, 30, 30, 0)]
+    groups = ["\n".join(line(n) for n in shapes[g % len(shapes)]) for g in range(40)]
+    texts = [t for t in groups for _ in range(3)]
+    got = {r.doc_id: r.text for r in linechunks.deduplicated(documents(spark, texts)).collect()}
+    for i, t in enumerate(texts):
+        assert got[i] == t if i % 3 == 0 else not got[i].strip()
+    left = linechunks.deduplicated_documents(documents(spark, texts)).collect()
+    assert {r.doc_id: r.text for r in left} == {3 * g: t for g, t in enumerate(groups)}
+
+
 def test_mixing(spark):
     rows = [(i, " ".join(["w"] * (i % 7)), "en", None if i % 10 == 9 else f"s{min(i % 10, 4)}", 0) for i in range(400)] + [(1000, None, "en", "tiny", 0), (1001, "a", "en", "tiny", 0)]
     docs = spark.createDataFrame(rows, DOCS)
