@@ -5,10 +5,16 @@ its text length outside links; lines of page furniture (menus, headers,
 footers, sidebars, notices, adverts, forms, comments) weigh nothing. Weights
 are summed over a sliding window of lines: a region opens where that sum
 surges from zero, closes where it dives back, and the text of its lines is
-kept. Where the page marks an article or main element, only its lines weigh.
-
-Null, empty and text-free pages give an empty text. Unclosed tags end with
-their parent; an unclosed furniture element ends where an article begins.
+kept, that of lines of links between them too. Where the page marks an article
+or main element, only its lines weigh.
+
+Null, empty and text-free pages give an empty text. Open elements are kept on a
+stack: end tags that may be left out (p, li, dt, dd, head and table parts) follow
+from the next start tag, and unclosed elements end with their parent. Furniture
+ends where an unmarked article or main begins, but for articles inside an
+article's marked parts (comments, teasers). Class, id and role mark furniture by
+whole tokens: `no-sidebar` marks nothing. Elements more than 512 deep are not
+told apart from the one that holds them.
 Repeated rows are treated one by one.
 """
 
@@ -36,14 +42,92 @@ _TOKEN = re.compile(
 _NAME = re.compile(r"</?([a-zA-Z][a-zA-Z0-9-]*)")
 _ATTRIBUTE = re.compile(r"""\b(?:class|id|role)\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s>]+))""", re.I)
 _HIDDEN = re.compile(r"""\s(?:hidden(?=[\s>/=])|aria-hidden\s*=\s*["']?true|style\s*=\s*["'][^"']*display\s*:\s*none)""", re.I)
-_SPLIT = re.compile(r"[^a-z0-9]+")
+_SPLIT = re.compile(r"[-_]+")
+#: What may stand beside marks in a token (`site-footer`), and the deepest element kept on the stack.
+PLACES = frozenset("bottom global main page primary secondary site top".split())
+DEEPEST = 512
+
+_TRACKED = BLOCKS | FURNITURE
+_ENDS_P = BLOCKS - frozenset("body caption html summary tbody td tfoot th thead tr".split()) | frozenset("aside footer form header menu nav".split())
+_P_SCOPE = frozenset("button caption object table td template th".split())
+_ITEMS = {"li": ("li",), "dd": ("dd", "dt"), "dt": ("dd", "dt")}
+_LOOSE = ("address", "div", "p")  # an item's start looks for the open item through these alone
+_PARTS = {"caption": 1, "thead": 1, "tbody": 1, "tfoot": 1, "tr": 2, "td": 3, "th": 3}
+_OUTER = ("article", "main", "body", "html")
+_IN_HEAD = frozenset("base head link meta noscript script style template title".split())
 
 
 def _marked(tag: str) -> bool:
     if "=" not in tag and "hidden" not in tag:
         return False
-    words = (w for m in _ATTRIBUTE.finditer(tag) for w in _SPLIT.split((m[1] or m[2] or m[3] or "").lower()))
-    return any(w in MARKS for w in words) or bool(_HIDDEN.search(tag))
+    tokens = (w for m in _ATTRIBUTE.finditer(tag) for w in (m[1] or m[2] or m[3] or "").lower().split())
+    return any(map(_mark, tokens)) or bool(_HIDDEN.search(tag))
+
+
+def _mark(token: str) -> bool:
+    """Whether a token is a mark, or made of marks and places alone."""
+    words = [w for w in _SPLIT.split(token) if w]
+    return any(w in MARKS for w in words) and all(w in MARKS or w in PLACES for w in words)
+
+
+class Stack:
+    """Names of the open elements, without inline ones."""
+
+    def __init__(self):
+        self.names: list[str] = []
+        self.open: dict[str, int] = {}
+
+    def push(self, name: str) -> bool:
+        if name not in _TRACKED or len(self.names) >= DEEPEST:
+            return False
+        self.names.append(name)
+        self.open[name] = self.open.get(name, 0) + 1
+        return True
+
+    def cut(self, at: int) -> None:
+        while len(self.names) > at:
+            self.open[self.names.pop()] -= 1
+
+    def start(self, name: str) -> None:
+        """Ends what a start tag ends."""
+        names, count = self.names, self.open
+        if name not in _IN_HEAD and count.get("head"):
+            self.cut(names.index("head"))
+        if name in _ENDS_P and count.get("p"):
+            for k in range(len(names) - 1, -1, -1):
+                if names[k] == "p":
+                    self.cut(k)
+                    break
+                if names[k] in _P_SCOPE:
+                    break
+        if name in _ITEMS:
+            for k in range(len(names) - 1, -1, -1):
+                if names[k] in _ITEMS[name]:
+                    self.cut(k)
+                    break
+                if names[k] not in _LOOSE:
+                    break
+        elif name in _PARTS:
+            at = len(names)
+            for k in range(len(names) - 1, -1, -1):
+                if names[k] == "table" or names[k] in _OUTER:
+                    break
+                if _PARTS.get(names[k], 0) >= _PARTS[name] or names[k] == "caption":
+                    at = k
+            self.cut(at)
+
+    def end(self, name: str) -> None:
+        """Ends an element and all that is open in it; an end tag without its element does nothing."""
+        if not self.open.get(name):
+            return
+        part = name == "table" or name in _PARTS
+        for k in range(len(self.names) - 1, -1, -1):
+            x = self.names[k]
+            if x == name:
+                self.cut(k)
+                return
+            if name not in _OUTER and (x in _OUTER or x == "table" or not part and x in _PARTS or name == "li" and x in ("ol", "ul")):
+                return
 
 
 def lines_of(page: str) -> list[tuple[str, int, bool]]:
@@ -53,7 +137,9 @@ def lines_of(page: str) -> list[tuple[str, int, bool]]:
     linked = 0
     inside = 0  # open article or main elements
     links = 0
-    skip, depth = "", 0  # furniture element being left out
+    stack = Stack()
+    skip, depth = "", 0  # furniture element being left out; how often its name is open where the stack lacks it
+    floor = 0  # the element ends when fewer are open
 
     def end() -> None:
         nonlocal linked
@@ -82,27 +168,45 @@ def lines_of(page: str) -> list[tuple[str, int, bool]]:
         name, closing = named[1].lower(), tag[1] == "/"
         if name in ("script", "style"):
             continue
+        single = closing or name in VOID or tag.endswith("/>")
         if skip:
-            if name in ("article", "main") and not closing and not _marked(tag) and skip in FURNITURE or name == "body":
+            if closing:
+                stack.end(name)
+            elif name == "body" or name in ("article", "main") and (not inside or skip in FURNITURE) and not _marked(tag):
                 skip = ""
             else:
-                if name == skip and not tag.endswith("/>"):
+                stack.start(name)
+            if skip and len(stack.names) < floor:
+                own, skip = closing and name == skip, ""
+                if own:
+                    continue
+            elif skip:
+                if depth and name == skip and not tag.endswith("/>"):
                     depth += -1 if closing else 1
                     if not depth:
                         skip = ""
+                if not single:
+                    stack.push(name)
                 continue
+        if name in BLOCKS:
+            end()
+        if closing:
+            stack.end(name)
+        else:
+            stack.start(name)
+        inside = stack.open.get("article", 0) + stack.open.get("main", 0)
         if not closing and name not in VOID and (name in FURNITURE and not (name == "header" and inside) or _marked(tag) and name not in ("html", "body", "article", "main")):
             end()
             out.append(("", 0, inside > 0))
-            if not tag.endswith("/>"):
-                skip, depth = name, 1
+            if not single:
+                skip, depth = name, 0 if stack.push(name) else 1
+                floor = len(stack.names)
             continue
-        if name in BLOCKS:
-            end()
-        elif name == "br":
+        if not single:
+            stack.push(name)
+            inside += name in ("article", "main")
+        if name == "br":
             add(" ")
-        if name in ("article", "main"):
-            inside = max(0, inside + (-1 if closing else 1))
         elif name == "a":
             links = max(0, links + (-1 if closing else 1))
     add(page[at:])
@@ -125,7 +229,7 @@ def main_text(page: str, window: int = 3, surge: int = 1) -> str:
             open_ = True
         elif open_ and not total:
             open_ = False
-        if open_ and line and (inside or not marked) and (weights[i] or inside):
+        if open_ and line and (inside or not marked):
             kept.append(line)
     return "\n\n".join(kept)
 

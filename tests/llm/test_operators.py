@@ -334,6 +334,33 @@ def test_main_text(spark):
     assert got[2] == got[3] == "" and got[5] == "One.\n\nTwo." and got[7] == "plain"
 
 
+@pytest.mark.parametrize(
+    "page, text",
+    [
+        ('<article><p>One.<p class="notice">Mark<p>Two.</p><p>Three.</p></article><p>Out</p>', "One.|Two.|Three."),
+        ('<main><ul><li>One<li class="share">Mark<li>Two</ul><p>Three.</p></main>', "One|Two|Three."),
+        ('<div><p>One.</p><div><p class="ad">Mark</div><p>Two.</p></div>', "One.|Two."),
+        ('<div><section><span class="promo">Mark <b>more</section><p>Two.</p></div>', "Two."),
+        ('<div class="content no-sidebar has-header"><h1>Head</h1><p>One.</p></div>', "Head|One."),
+        ('<div class="site-footer">Mark</div><div id="cookie_banner">Mark</div><p>One.</p>', "One."),
+        ('<div class="widget"><div><article><p>One.</p></article></div></div>', "One."),
+        ('<article><p>One.</p><div class="comments"><article><p>Mark</p></article></div><p>Two.</p></article>', "One.|Two."),
+        ('<table><tr><td class="menu">Mark<td><p>One.<tr><td>Two.</table><p>Three.', "One.|Two.|Three."),
+        ("<head><title>Mark</title><p>One.</p><p>Two.", "One.|Two."),
+        ('<p>One.</p><a href="x">Linked line</a><p>Two.</p>', "One.|Linked line|Two."),
+        ("<nav>Mark<div>Mark</div></nav></div></p><p>One.", "One."),
+        ('<main><p>One.</p><div class="ad"><div>Mark</div>Mark</div><p>Two.</p></main>', "One.|Two."),
+    ],
+)
+def test_furniture_ends_where_it_should(page, text):
+    assert html.main_text(page).split("\n\n") == text.split("|")
+
+
+def test_deep_pages_take_linear_time():
+    page = "<div>" * 20000 + "<ul><li>x" * 5000 + "<li></li>" * 20000 + "</ul></div>" * 5000 + "<p>end</p>"
+    assert html.main_text(page).endswith("end")
+
+
 def test_crf_marginals_sum_over_paths():
     rng = np.random.default_rng(2)
     unary, trans, counts = rng.normal(size=7), rng.normal(size=(2, 2)), np.array([4, 1, 2])
