@@ -42,7 +42,7 @@ def clique_views(pairs: DataFrame, B: int, D: int, K: int) -> DataFrame:
 def wrapper_views(df: DataFrame, kinds: dict[str, str], q: int, n: int, k: int = 5) -> list[tuple[View, float]]:
     """Forward selection by a k-NN classifier that keeps q sets of columns; stops at n columns or without gain.
 
-    df: id, fold, raw columns, t - a sample of rows, as each level compares all pairs of rows.
+    df: id, fold, raw columns, t. Each level compares all pairs of rows.
     """
     beam: list[tuple[View, float]] = [((), 0.0)]
     done: list[tuple[View, float]] = []

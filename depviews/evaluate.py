@@ -5,7 +5,7 @@ from __future__ import annotations
 import math
 import time
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from depviews import dedup
@@ -13,7 +13,7 @@ from depviews.baselines import random_views
 from depviews.beam import Search, search_views
 from depviews.binning import apply_bins
 from depviews.poi import Regions
-from depviews.predictors import fold, knn_cv, naive_bayes_cv, scores
+from depviews.predictors import fold, knn_cv, naive_bayes_counts, scores
 
 
 def _beta_fraction(a: float, b: float, x: float) -> float:
@@ -49,30 +49,35 @@ def regression(points: DataFrame, y: str, x: str) -> DataFrame:
     return points.agg(F.regr_slope(c(y), c(x)).alias("slope"), F.regr_intercept(c(y), c(x)).alias("intercept"), F.regr_r2(c(y), c(x)).alias("r2"), F.regr_count(c(y), c(x)).alias("n"))
 
 
+def _some(df: DataFrame, key: str, dims: list[str], sample_rows: int | None) -> DataFrame:
+    """df with an id of its own for every row, equal rows told apart by number; with sample_rows, so many rows by the id's hash."""
+    same = F.xxhash64(key, *dims, "t")
+    df = df.withColumn("id", same).withColumn("id", F.xxhash64("id", F.row_number().over(Window.partitionBy("id").orderBy(key))))
+    return df.orderBy(F.xxhash64("id", F.lit(2))).limit(sample_rows) if sample_rows else df
+
+
 def with_folds(s: Search, sample_rows: int | None = None) -> DataFrame:
-    """Codes with a row id and a fold from the table's key; at most about sample_rows rows, by the key's hash."""
+    """Codes of all rows with a row id and a fold from the table's key; sample_rows limits them (an option, off by default)."""
     key = s.problem.extra[0]
-    bt = apply_bins(s.problem, s.bins, keep=(key,)).withColumn("fold", fold(F.col(key))).withColumn("id", F.xxhash64(key, *s.dims, "t"))
-    bt = bt.dropDuplicates(["id"])
-    return bt.orderBy(F.xxhash64("id", F.lit(2))).limit(sample_rows) if sample_rows else bt
+    return _some(apply_bins(s.problem, s.bins, keep=(key,)).withColumn("fold", fold(F.col(key))), key, s.dims, sample_rows)
 
 
-def raw_with_folds(s: Search, sample_rows: int) -> DataFrame:
+def raw_with_folds(s: Search, sample_rows: int | None = None) -> DataFrame:
+    """The same with raw columns."""
     key = s.problem.extra[0]
     df = s.problem.df.select(key, *s.dims, s.problem.target.name).where(F.col(s.problem.target.name).isNotNull())
     t = s.bins[s.problem.target.name].code()
-    df = df.withColumn("t", t).withColumn("fold", fold(F.col(key))).withColumn("id", F.xxhash64(key, *s.dims, "t")).dropDuplicates(["id"])
-    return df.orderBy(F.xxhash64("id", F.lit(2))).limit(sample_rows).drop(key)
+    return _some(df.withColumn("t", t).withColumn("fold", fold(F.col(key))), key, s.dims, sample_rows).drop(key)
 
 
-def strength_vs_accuracy(s: Search, count: int = 500, most: int = 3, rows: int = 400, classifier: str = "nb", seed: int = 1) -> dict:
+def strength_vs_accuracy(s: Search, count: int = 500, most: int = 3, rows: int | None = None, classifier: str = "nb", seed: int = 1) -> dict:
     """Random views: accuracy on strength, with slope, R2 and the slope's p-value."""
     views = random_views(s.dims, count, 1, most, seed)
     strength = s.exact(views)
     if classifier == "nb":
-        got = scores(naive_bayes_cv(with_folds(s, rows), views, s.cards)).collect()
+        got = scores(naive_bayes_counts(with_folds(s, rows).persist(), views, s.cards)).collect()
     else:
-        got = scores(knn_cv(raw_with_folds(s, rows), views, {r.name: r.kind for r in s.problem.dims})).collect()
+        got = scores(knn_cv(raw_with_folds(s, rows).persist(), views, {r.name: r.kind for r in s.problem.dims})).collect()
     spark = s.problem.df.sparkSession
     points = spark.createDataFrame([(",".join(views[r.view]), strength[views[r.view]]["strength"], r.accuracy) for r in got], "view string, strength double, accuracy double")
     f = regression(points, "accuracy", "strength").first()
@@ -81,12 +86,12 @@ def strength_vs_accuracy(s: Search, count: int = 500, most: int = 3, rows: int =
     return {"points": points, "slope": f.slope, "r2": r2, "p": student_p(t, f.n - 2) if f.n > 2 else 1.0, "n": f.n}
 
 
-def selection_quality(s: Search, methods: dict[str, list], rows: int = 300) -> DataFrame:
+def selection_quality(s: Search, methods: dict[str, list], rows: int | None = None) -> DataFrame:
     """method, view, accuracy, f1: the better of Naive Bayes and 5-NN for every view of every method."""
     spark = s.problem.df.sparkSession
     views = sorted({v for vs in methods.values() for v in vs})
-    nb = scores(naive_bayes_cv(with_folds(s, rows), views, s.cards))
-    nn = scores(knn_cv(raw_with_folds(s, rows), views, {r.name: r.kind for r in s.problem.dims}))
+    nb = scores(naive_bayes_counts(with_folds(s, rows).persist(), views, s.cards))
+    nn = scores(knn_cv(raw_with_folds(s, rows).persist(), views, {r.name: r.kind for r in s.problem.dims}))
     best = nb.union(nn).groupBy("view").agg(F.max("accuracy").alias("accuracy"), F.max("f1").alias("f1"))
     named = spark.createDataFrame([(m, i + 1, views.index(v), ",".join(v)) for m, vs in methods.items() for i, v in enumerate(vs)], "method string, view_rank int, view int, dims string")
     return named.join(best, "view").select("method", "view_rank", "dims", "accuracy", "f1")

@@ -13,11 +13,8 @@ def fold(key: Column, folds: int = 5) -> Column:
     return (F.pmod(F.pmod(key.cast("long"), F.lit(1000003)) * 7919, F.lit(104729)) % folds).cast("int")
 
 
-def naive_bayes_cv(bt: DataFrame, views: list[View], cards: dict[str, int]) -> DataFrame:
-    """view, id, t, predicted. Expects id, fold, dimension codes and t; add-one smoothing; ties to the smaller class.
-
-    Counts per fold are taken in one scan; a fold's model is all counts minus its own.
-    """
+def _bayes(bt: DataFrame, views: list[View], cards: dict[str, int]) -> tuple[DataFrame, DataFrame]:
+    """Log likelihoods (held, dim, code, t, ll) and log priors (held, t, lp) with fold `held` left out."""
     dims = sorted({c for v in views for c in v})
     cell = F.array(*[F.struct(F.lit(c).alias("dim"), F.col(c).alias("code")) for c in dims])
     counts = bt.select("fold", "t", F.explode(cell).alias("x")).groupBy("fold", "x.dim", "x.code", "t").agg(F.count(F.lit(1)).alias("n"))
@@ -31,19 +28,44 @@ def naive_bayes_cv(bt: DataFrame, views: list[View], cards: dict[str, int]) -> D
     codes = train.select("held", "dim", "code").distinct()
     grid = codes.join(F.broadcast(train_prior), "held").join(train, ["held", "dim", "code", "t"], "left")
     model = grid.select("held", "dim", "code", "t", F.ln((F.coalesce("n", F.lit(0)) + 1) / (F.col("nt") + F.element_at(card, F.col("dim")))).alias("ll"))
+    return model, train_prior.select("held", "t", "lp")
+
+
+def naive_bayes_cv(bt: DataFrame, views: list[View], cards: dict[str, int]) -> DataFrame:
+    """view, id, t, predicted. Expects id, fold, dimension codes and t; add-one smoothing; ties to the smaller class.
+
+    Counts per fold are taken in one scan; a fold's model is all counts minus its own.
+    """
+    model, prior = _bayes(bt, views, cards)
     seen = F.array(*[F.struct(F.lit(i).alias("view"), F.lit(c).alias("dim"), F.col(c).alias("code")) for i, v in enumerate(views) for c in v])
     rows = bt.select("id", "fold", F.col("t").alias("truth"), F.explode(seen).alias("x")).select("id", "truth", F.col("fold").alias("held"), "x.*")
     scored = rows.join(F.broadcast(model), ["held", "dim", "code"]).groupBy("view", "id", "truth", "held", "t").agg(F.sum("ll").alias("ll"))
-    scored = scored.join(F.broadcast(train_prior.select("held", "t", "lp")), ["held", "t"])
+    scored = scored.join(F.broadcast(prior), ["held", "t"])
     best = scored.groupBy("view", "id", "truth").agg(F.max_by("t", F.struct(F.round(F.col("ll") + F.col("lp"), 9), -F.col("t"))).alias("predicted"))
     return best.select("view", "id", F.col("truth").alias("t"), "predicted")
 
 
-def knn_cv(df: DataFrame, views: list[View], kinds: dict[str, str], k: int = 5) -> DataFrame:
+def naive_bayes_counts(bt: DataFrame, views: list[View], cards: dict[str, int]) -> DataFrame:
+    """view, t, predicted, n: the predictions of naive_bayes_cv over all rows, counted. Expects fold, dimension codes and t.
+
+    Rows of one fold with the same codes are predicted once, so the work after one counting scan follows the cells of the views.
+    """
+    model, prior = _bayes(bt, views, cards)
+    cells = F.array(*[F.struct(F.lit(i).alias("view"), F.array(*[F.struct(F.lit(c).alias("dim"), F.col(c).alias("code")) for c in v]).alias("cell")) for i, v in enumerate(views)])
+    real = bt.select("fold", "t", F.explode(cells).alias("x")).groupBy("x.view", "x.cell", F.col("fold").alias("held"), F.col("t").alias("truth")).agg(F.count(F.lit(1)).alias("n"))
+    rows = real.select("view", "cell", "held").distinct().withColumn("x", F.explode("cell")).select("view", "cell", "held", "x.dim", "x.code")
+    scored = rows.join(F.broadcast(model), ["held", "dim", "code"]).groupBy("view", "cell", "held", "t").agg(F.sum("ll").alias("ll"))
+    scored = scored.join(F.broadcast(prior), ["held", "t"])
+    best = scored.groupBy("view", "cell", "held").agg(F.max_by("t", F.struct(F.round(F.col("ll") + F.col("lp"), 9), -F.col("t"))).alias("predicted"))
+    return real.join(best, ["view", "cell", "held"]).groupBy("view", F.col("truth").alias("t"), "predicted").agg(F.sum("n").alias("n"))
+
+
+def knn_cv(df: DataFrame, views: list[View], kinds: dict[str, str], k: int = 5, block: int = 4096) -> DataFrame:
     """view, id, t, predicted by the k nearest rows of the other folds. Expects id, fold, raw columns and t.
 
     Numeric columns are scaled by their range and differ by squares, nominal ones by 0 or 1.
-    Quadratic: for evaluation, on a sample of rows. Ties go to smaller ids, then to smaller classes.
+    Every block of queries meets every block of rows, so time is quadratic in the rows and a task holds two blocks.
+    Ties go to smaller ids, then to smaller classes.
     """
     dims = sorted({c for v in views for c in v})
     spans = df.agg(*[F.struct(F.min(c).alias("lo"), F.max(c).alias("hi")).alias(c) for c in dims if kinds[c] == "n"] or [F.lit(1).alias("_")]).first()
@@ -51,22 +73,68 @@ def knn_cv(df: DataFrame, views: list[View], kinds: dict[str, str], k: int = 5)
     for c in dims:
         if kinds[c] == "n":
             lo, hi = spans[c]
-            scaled[c] = (F.col(c) - lo) / (hi - lo) if lo is not None and hi > lo else F.lit(0.0)
+            scaled[c] = ((F.col(c) - lo) / (hi - lo)).cast("double") if lo is not None and hi > lo else F.lit(0.0)
         else:
-            scaled[c] = F.col(c)
-    base = df.select("id", "fold", "t", *[e.alias(c) for c, e in scaled.items()])
-    a, b = base.alias("a"), base.select(*[F.col(c).alias(f"o_{c}") for c in base.columns])
-    gap = {c: F.pow(F.coalesce(F.col(c) - F.col(f"o_{c}"), F.lit(1.0)), F.lit(2.0)) if kinds[c] == "n" else (~F.col(c).eqNullSafe(F.col(f"o_{c}"))).cast("double") for c in dims}
-    near = F.array(*[F.struct(F.lit(i).alias("view"), F.round(sum((gap[c] for c in v), F.lit(0.0)), 9).alias("d")) for i, v in enumerate(views)])
-    pairs = a.join(b, F.col("fold") != F.col("o_fold")).select("id", "t", "o_id", "o_t", F.explode(near).alias("x")).select("id", "t", "o_id", "o_t", "x.*")
-    nearest = pairs.withColumn("r", F.row_number().over(Window.partitionBy("view", "id").orderBy("d", "o_id"))).where(F.col("r") <= k)
+            scaled[c] = F.col(c).cast("string")
+    base = df.select(F.col("id").cast("long").alias("id"), F.col("fold").cast("int").alias("fold"), F.col("t").cast("int").alias("t"), *[e.alias(f"c{i}") for i, e in enumerate(scaled.values())])
+    n = -(-base.count() // block) or 1
+    base = base.withColumn("own", F.pmod(F.xxhash64("id", F.lit(5)), F.lit(n)).cast("int"))
+    every = F.explode(F.sequence(F.lit(0), F.lit(n - 1)))
+    asks = base.withColumn("other", every).withColumn("ask", F.lit(True))
+    rows = base.withColumnRenamed("own", "other").withColumn("own", every).withColumn("ask", F.lit(False))
+    near = asks.unionByName(rows).groupBy("own", "other").applyInArrow(_nearest([[dims.index(c) for c in v] for v in views], [kinds[c] == "n" for c in dims], k), "view int, id long, t int, d long, o_id long, o_t int")
+    nearest = near.withColumn("r", F.row_number().over(Window.partitionBy("view", "id").orderBy("d", "o_id"))).where(F.col("r") <= k)
     votes = nearest.groupBy("view", "id", "t", "o_t").agg(F.count(F.lit(1)).alias("n"))
     return votes.groupBy("view", "id", "t").agg(F.max_by("o_t", F.struct("n", -F.col("o_t"))).alias("predicted"))
 
 
+def _nearest(views: list[list[int]], numeric: list[bool], k: int):
+    """The k nearest rows of a block for every query of another; distances in units of 1e-9."""
+
+    def run(both):
+        import numpy as np
+        import pyarrow as pa
+        import pyarrow.compute as pc
+
+        names = ["view", "id", "t", "d", "o_id", "o_t"]
+        both = both.sort_by("id").combine_chunks()
+        ask = both["ask"].to_numpy()
+        ids, fold, t = (both[c].to_numpy() for c in ("id", "fold", "t"))
+        columns = []
+        for i, number in enumerate(numeric):
+            c = both[f"c{i}"]
+            columns.append(pc.fill_null(c, float("nan")).to_numpy() if number else pc.fill_null(c.combine_chunks().dictionary_encode().indices, -1).to_numpy(zero_copy_only=False))
+        q, r = np.flatnonzero(ask), np.flatnonzero(~ask)
+        m, far, out = len(r), 1 << 40, []
+        for at in range(0, len(q) if m else 0, 128):
+            some = q[at : at + 128]
+            gaps = []
+            for x, number in zip(columns, numeric):
+                if number:
+                    g = (x[some][:, None] - x[r]) ** 2
+                    g[np.isnan(g)] = 1.0
+                else:
+                    g = (x[some][:, None] != x[r]).astype(float)
+                gaps.append(g)
+            same = fold[some][:, None] == fold[r]
+            for i, v in enumerate(views):
+                d = np.rint(sum(gaps[c] for c in v) * 1e9).astype(np.int64)
+                d[same] = far
+                d = d * m + np.arange(m)
+                best = np.partition(d, min(k, m) - 1, axis=1)[:, : min(k, m)]
+                row, col = np.nonzero(best < far * m)
+                hit = best[row, col]
+                other = r[hit % m]
+                out.append((np.full(len(hit), i, np.int32), ids[some][row], t[some][row], hit // m, ids[other], t[other]))
+        kinds = [np.int32, np.int64, np.int32, np.int64, np.int64, np.int32]
+        return pa.table({c: np.concatenate([x[j] for x in out]) if out else np.zeros(0, y) for j, (c, y) in enumerate(zip(names, kinds))})
+
+    return run
+
+
 def scores(predictions: DataFrame) -> DataFrame:
-    """view, accuracy, macro F1 of predictions."""
-    c = predictions.groupBy("view", "t", "predicted").agg(F.count(F.lit(1)).alias("n"))
+    """view, accuracy, macro F1 of predictions, counted in n or one a row."""
+    c = predictions.groupBy("view", "t", "predicted").agg((F.sum("n") if "n" in predictions.columns else F.count(F.lit(1))).alias("n")).persist()  # a few rows, read twice
     acc = c.groupBy("view").agg((F.sum(F.when(F.col("t") == F.col("predicted"), F.col("n")).otherwise(0)) / F.sum("n")).alias("accuracy"))
     real = F.struct(F.col("t").alias("class"), F.col("n").alias("real"), F.lit(0).cast("long").alias("said"), F.when(F.col("t") == F.col("predicted"), F.col("n")).otherwise(F.lit(0).cast("long")).alias("tp"))
     said = F.struct(F.col("predicted").alias("class"), F.lit(0).cast("long").alias("real"), F.col("n").alias("said"), F.lit(0).cast("long").alias("tp"))

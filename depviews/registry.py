@@ -611,7 +611,7 @@ def _(s, d):
 @query("wrapper_views")
 def _(s, d):
     search = beam.Search(turns(s, d))
-    got = baselines.wrapper_views(evaluate.raw_with_folds(search, 300).persist(), {c.name: c.kind for c in search.problem.dims}, 2, 3)
+    got = baselines.wrapper_views(evaluate.raw_with_folds(search).persist(), {c.name: c.kind for c in search.problem.dims}, 2, 3)
     return s.createDataFrame([(",".join(v), round(a, 6)) for v, a in got], "dims string, accuracy double")
 
 
@@ -636,7 +636,7 @@ def _(s, d):
 
 @query("strength_vs_accuracy")
 def _(s, d):
-    got = evaluate.strength_vs_accuracy(beam.Search(turns(s, d)), 14, rows=400)
+    got = evaluate.strength_vs_accuracy(beam.Search(turns(s, d)), 14)
     return s.createDataFrame([(got["slope"], got["r2"], got["p"], got["n"])], "slope double, r2 double, p double, n long")
 
 
@@ -644,7 +644,7 @@ def _(s, d):
 def _(s, d):
     search = beam.Search(docs(s, d, dims=("symbol_share", "uppers", "blanks", "lang", "newlines")))
     methods = {"hybrid": [c.key for c, _ in beam.search_views(search, 3, 2, 8)], "exact": [c.key for c, _ in baselines.exact_beam(search, 3, 2, 8)], "random": baselines.random_views(search.dims, 3, 2, 2)}
-    return evaluate.spread(evaluate.selection_quality(search, methods, 200), ["method"], "f1")
+    return evaluate.spread(evaluate.selection_quality(search, methods), ["method"], "f1")
 
 
 @query("beam_sweep")

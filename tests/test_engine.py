@@ -283,6 +283,27 @@ def test_predictors_and_wrapper(spark):
     assert nn["n"] == 6
 
 
+def test_predictors_take_all_rows(spark):
+    s = beam.Search(flatten.problem(spark, SF, "turns"))
+    views, n = [("turn",), ("turn", "words"), ("chars", "conv_bucket")], s.bt.count()
+    bt, raw = evaluate.with_folds(s).persist(), evaluate.raw_with_folds(s).persist()
+    assert n == bt.count() == bt.select("id").distinct().count() == raw.count() == raw.select("id").distinct().count() > 400
+    one = predictors.naive_bayes_cv(bt, views, s.cards).groupBy("view", "t", "predicted").count().collect()
+    assert sorted(map(tuple, one)) == sorted(map(tuple, predictors.naive_bayes_counts(bt, views, s.cards).collect()))
+    kinds = {r.name: r.kind for r in s.problem.dims}
+    whole, blocks = ({(r.view, r.id): r.predicted for r in predictors.knn_cv(raw, views, kinds, block=b).collect()} for b in (4096, 50))
+    assert whole == blocks and len(whole) == n * len(views)
+    x = raw.toPandas().sort_values("id")
+    v = x["words"].astype(float).to_numpy()
+    v = (v - v.min()) / (v.max() - v.min())
+    got = {r.id: r.predicted for r in predictors.knn_cv(raw, [("words",)], kinds).collect()}
+    ids, folds, ts = x["id"].tolist(), x["fold"].tolist(), x["t"].tolist()
+    for i in range(0, n, 7):
+        near = sorted((round((v[i] - v[j]) ** 2, 9), ids[j], ts[j]) for j in range(n) if folds[j] != folds[i])[:5]
+        votes = [t for _, _, t in near]
+        assert got[ids[i]] == max(set(votes), key=lambda t: (votes.count(t), -t))
+
+
 def test_student_p():
     assert evaluate.student_p(0.0, 10) == pytest.approx(1)
     assert evaluate.student_p(2.228, 10) == pytest.approx(0.05, abs=1e-3)
