@@ -25,8 +25,12 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 def shared_dir(spark: SparkSession) -> str:
     """The folder that driver and executors share; a local one only where none is named."""
     named = spark.conf.get("spark.checkpoint.dir", None)
+    own = spark.sparkContext._jsc.sc().getCheckpointDir()
+    named = named or (own.get() if own.isDefined() else None)
     if named:
         return named.rstrip("/")
+    if not spark.sparkContext.master.startswith("local") or spark.sparkContext.master.startswith("local-cluster"):
+        raise RuntimeError("name a folder that driver and executors share in spark.checkpoint.dir")
     if not _own_dir:
         _own_dir.append(tempfile.mkdtemp(prefix="depviews-"))
     return f"file://{_own_dir[0]}"
@@ -51,7 +55,21 @@ def staged(df: DataFrame, what: str) -> DataFrame:
     """df written to the shared folder and read again: cuts lineage, survives lost executors."""
     path = new_folder(df.sparkSession, what)
     df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    out = df.sparkSession.read.schema(df.schema).parquet(path)
+    out.staged_at = path
+    return out
+
+
+def discard(df: DataFrame) -> None:
+    """Removes what staged() wrote, once nothing reads it any more."""
+    _remove(df.sparkSession, df.staged_at)
+
+
+def fixed_order(df: DataFrame) -> DataFrame:
+    """df itself if every task reads its rows from files in their order; else staged, so that a repeated task sees the same rows."""
+    plan = df._jdf.queryExecution().optimizedPlan().toString()
+    plain = all(line.lstrip(" :+-").split(" ")[0] in ("Project", "Filter") or line.lstrip(" :+-").startswith(("Relation", "LocalRelation", "LogicalRDD")) for line in plan.splitlines())
+    return df if plain else staged(df, "rows")
 
 
 def slices(batch, column: str, most: int = SLICE_BYTES):

@@ -10,9 +10,9 @@ differ by at most the threshold.
 
 How regions come about, without a lossy step:
  1. Documents with equal shingle sets are one class (id: hash of the set).
- 2. Shingles of classes, packed and dealt out by shingle, are counted exactly.
-    Shingles of one class alone can be in no intersection and stop here.
- 3. Dealt out by class again, a class knows its shared shingles and, by size,
+ 2. Shingles of classes, packed and dealt out by shingle, are counted by runs of classes (a class
+    that k tasks saw counts k times). Shingles that count once can be in no intersection and stop here.
+ 3. Sent home to their run, a class knows its shared shingles and, by size,
     how many it has of its own. Ordered by rarity, the smaller of two linked
     classes has a common shingle among its first n - ceil(6n/7) + 1 shingles and
     the larger among its first n - ceil(3n/4) + 1. Classes whose own shingles fill that prefix
@@ -28,11 +28,15 @@ in blocks, through the pivots' windows.
 Null, empty and word-free texts have an empty set and are linked with nothing;
 a text of fewer words than a shingle has its whole sequence as one. Repeated
 rows and equal ids are rows with the same class. No rows give no rows.
-Shingles are compared by 64-bit hashes (48 bits and the part they are dealt to).
+Shingles are compared by all bits of 64-bit hashes, classes by a 64-bit hash of the
+set; words are not compared again. Among n values the chance that any two
+collide is below n^2 / 2^65: 1 in 3,000 for 10^8 classes. A false match of two
+shingles alone changes one overlap by one.
 """
 
 from __future__ import annotations
 
+import itertools
 import math
 import struct
 
@@ -40,7 +44,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from depviews.llm.common import gram_hashes, hashed, slices, space_words, staged, table, utf8
+from depviews.llm.common import discard, fixed_order, gram_hashes, hashed, slices, space_words, staged, table, utf8
 
 WORDS, PERCENT = 5, 75
 
@@ -72,54 +76,65 @@ def _classes(k: int):
         for batch in batches:
             for b in slices(batch, "text"):
                 sets = shingle_sets(utf8(b, "text"), k)
-                yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array([len(s) for s in sets], pa.int64()), pa.array([set_key(s) if len(s) else None for s in sets], pa.int64())], names=["doc_id", "n_shingles", "key"])
+                yield pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("tag"), pa.array([len(s) for s in sets], pa.int64()), pa.array([set_key(s) if len(s) else None for s in sets], pa.int64())], names=["doc_id", "tag", "n_shingles", "key"])
 
     return run
 
 
-def _packed(keys, sizes, counts, high, low, more=None) -> bytes:
-    """Columns of one blob: classes with their sizes and shingle counts, then shingles of 6 bytes."""
-    parts = [struct.pack("<qq", len(keys), len(low)), keys.astype("<i8").tobytes(), sizes.astype("<i4").tobytes(), counts.astype("<i4").tobytes(), low.astype("<u4").tobytes(), high.astype("<u2").tobytes()]
-    return b"".join([*parts, b"" if more is None else more.astype("<u4").tobytes()])
+def _width(parts: int) -> int:
+    """Bytes of a 64-bit hash's quotient by the number of parts."""
+    return 8 - (parts.bit_length() - 1) // 8
 
 
-def _unpacked(blob, with_more: bool = False):
-    m, e = struct.unpack_from("<qq", blob)
-    at, out = 16, []
-    for kind, n in (("<i8", m), ("<i4", m), ("<i4", m), ("<u4", e), ("<u2", e), *((("<u4", e),) if with_more else ())):
-        out.append(np.frombuffer(blob, kind, n, at))
-        at += np.dtype(kind).itemsize * n
-    keys, sizes, counts, low, high, *more = out
-    return keys, sizes, counts, (high.astype(np.uint64) << np.uint64(32)) | low, *more
+def _packed(owner, s, parts: int, df=None) -> bytes:
+    """Columns of one blob: steps of ascending owners (1 byte if all fit, else 2), the quotients of shingles, and what else is known of them (1 byte)."""
+    q = (s // np.uint64(parts)).astype("<u8").view(np.uint8).reshape(-1, 8)[:, : _width(parts)]
+    step = np.diff(owner, prepend=0)
+    wide = 2 if step.max(initial=0) > 255 else 1
+    return b"".join([struct.pack("<qq", len(s), wide), step.astype(f"<u{wide}").tobytes(), q.tobytes(), b"" if df is None else df.tobytes()])
 
 
-def _deal(part, keys, sizes, owner, shingles, parts, more=None):
-    """Blobs by part; owner: the class (index) of each shingle. Yields (part, blob)."""
-    order = np.argsort(part, kind="stable")
-    cuts = np.searchsorted(part[order], np.arange(parts + 1))
-    for p in range(parts):
-        rows = order[cuts[p] : cuts[p + 1]]
-        if len(rows):
-            own, counts = np.unique(owner[rows], return_counts=True)  # owners ascend within a part
-            s = shingles[rows]
-            yield p, _packed(keys[own], sizes[own], counts, s >> np.uint64(32), s & np.uint64(0xFFFFFFFF), None if more is None else more[rows])
+def _unpacked(blob, part: int, parts: int):
+    """Owners, shingles (all 64 bits again) and the bytes that are left."""
+    (n, wide), w = struct.unpack_from("<qq", blob), _width(parts)
+    owner = np.cumsum(np.frombuffer(blob, f"<u{wide}", n, 16), dtype=np.int64)
+    q = np.zeros((n, 8), np.uint8)
+    q[:, :w] = np.frombuffer(blob, np.uint8, n * w, 16 + wide * n).reshape(n, w)
+    s = q.view("<u8").ravel() * np.uint64(parts) + np.uint64(part)
+    return owner, s, np.frombuffer(blob, np.uint8, offset=16 + (wide + w) * n)
 
 
 def _spread(k: int, parts: int, flush: int = 1_000_000):
-    """Deals the shingles of every class that a task sees out to parts by shingle."""
+    """Deals the shingles of every class that a task sees out to parts by shingle.
+
+    Classes leave in runs of about `flush` shingles and at most 2^16 classes. A run has
+    one list of its classes, and its shingles name their class by the place in that list, so a
+    shingle costs the same bytes among few parts and among many.
+    """
+    flush = max(flush, min(4 * flush, 128 * parts))
 
     def run(batches):
         import pyarrow as pa
+        from pyspark import TaskContext
 
+        context = TaskContext.get()
+        task = context.partitionId() if context else 0
         seen: set[int] = set()
-        held, held_n = [], 0
+        held, held_n, serial = [], 0, 0
 
         def out():
             keys = np.array([x for x, _ in held], np.int64)
-            sizes = np.array([len(s) for _, s in held], np.int32)
+            sizes = np.array([len(s) for _, s in held], np.int64)
             s, owner = np.concatenate([s for _, s in held]), np.repeat(np.arange(len(held)), sizes)
-            blobs = list(_deal(((s & np.uint64(0xFFFF)) % np.uint64(parts)).astype(np.int64), keys, sizes, owner, s >> np.uint64(16), parts))
-            return pa.RecordBatch.from_arrays([pa.array([p for p, _ in blobs], pa.int32()), pa.array([x for _, x in blobs], pa.binary())], names=["part", "blob"])
+            name = set_key(np.concatenate([gram_hashes(keys.view(np.uint64), 1), np.array([task, serial], np.uint64)]))
+            part = (s % np.uint64(parts)).astype(np.int64)
+            order = np.argsort(part, kind="stable")
+            cuts = np.searchsorted(part[order], np.arange(parts + 1))
+            rows = [(-1 - name % parts, name, keys.astype("<i8").tobytes() + sizes.astype("<i8").tobytes())]
+            for p in np.flatnonzero(np.diff(cuts)).tolist():
+                at = order[cuts[p] : cuts[p + 1]]
+                rows.append((p, name, _packed(owner[at], s[at], parts)))
+            return pa.RecordBatch.from_arrays([pa.array(x, kind) for x, kind in zip(zip(*rows), (pa.int32(), pa.int64(), pa.binary()))], names=["part", "run", "blob"])
 
         for batch in batches:
             for b in slices(batch, "text"):
@@ -128,47 +143,44 @@ def _spread(k: int, parts: int, flush: int = 1_000_000):
                         seen.add(key)
                         held.append((key, s))
                         held_n += len(s)
-                if held_n >= flush:
-                    yield out()
-                    held, held_n = [], 0
+                        if held_n >= flush or len(held) >> 16:
+                            yield out()
+                            held, held_n, serial = [], 0, serial + 1
         if held:
             yield out()
 
     return run
 
 
-def _gathered(blobs, with_more: bool = False):
-    """All blobs of a group, each class once: keys, sizes, owner of each shingle, shingles, more."""
-    got = [_unpacked(x, with_more) for x in blobs]
-    keys, sizes, counts, shingles, *more = (np.concatenate(c) for c in zip(*got))
-    owner = np.repeat(np.arange(len(keys)), counts)
-    return keys, sizes, owner, shingles, *more
+RETURNED = "home int, part int, run long, blob binary"
 
 
 def _count_shared(parts: int):
-    """Counts the classes of each shingle of a part; shared shingles go on, dealt out by class."""
+    """Counts the runs' classes of each shingle of a part; shared shingles go home to their run, as its list of classes does."""
 
     def run(t):
         import pyarrow as pa
 
-        part = t.column("part")[0].as_py()
-        keys, sizes, owner, s = _gathered(t.column("blob").to_pylist())
-        _, first = np.unique(keys, return_index=True)
-        keep = np.zeros(len(keys), bool)
-        keep[first] = True  # a class that several tasks saw counts once
-        rows = keep[owner]
-        owner, s = owner[rows], s[rows]
-        order = np.argsort(s, kind="stable")
-        run_start = np.flatnonzero(np.concatenate([[True], np.diff(s[order]) > 0])) if len(s) else np.zeros(0, int)
-        run_n = np.diff(np.append(run_start, len(s)))
-        df = np.empty(len(s), np.int64)
-        df[order] = np.repeat(run_n, run_n)
-        rows = np.flatnonzero(df > 1)
-        names = ["part", "source", "blob"]
-        kinds = [pa.int32(), pa.int32(), pa.binary()]
-        owner, s, df = owner[rows], s[rows], df[rows]
-        blobs = list(_deal((keys[owner].view(np.uint64) % np.uint64(parts)).astype(np.int64), keys, sizes, owner, s, parts, np.minimum(df, 0xFFFFFFFF)))
-        return pa.table([pa.array(x, kind) for x, kind in zip(([p for p, _ in blobs], [part] * len(blobs), [x for _, x in blobs]), kinds)], names=names)
+        part, names, blobs = t.column("part")[0].as_py(), t.column("run").to_pylist(), t.column("blob").to_pylist()
+        if part < 0:
+            rows = [(x % parts, part, x, blob) for x, blob in zip(names, blobs)]
+        else:
+            got = [_unpacked(x, part, parts)[:2] for x in blobs]
+            s = np.concatenate([x for _, x in got])
+            order = np.argsort(s, kind="stable")
+            first = np.flatnonzero(np.concatenate([[True], s[order][1:] != s[order][:-1]]))
+            n = np.diff(np.append(first, len(s)))
+            df = np.empty(len(s), np.uint8)  # rarity: eight steps for every doubling
+            df[order] = np.repeat(np.minimum(255, 8 * np.log2(n)).astype(np.uint8), n)
+            rows, at = [], 0
+            for name, (owner, own) in zip(names, got):
+                d = df[at : at + len(own)]
+                at += len(own)
+                keep = np.flatnonzero(d)
+                if len(keep):
+                    rows.append((name % parts, part, name, _packed(owner[keep], own[keep], parts, d[keep])))
+        kinds = [pa.int32(), pa.int32(), pa.int64(), pa.binary()]
+        return pa.table([pa.array([r[i] for r in rows], kind) for i, kind in enumerate(kinds)], names=["home", "part", "run", "blob"])
 
     return run
 
@@ -180,24 +192,32 @@ def prefix_lengths(n, percent: int = PERCENT):
     return smaller, larger
 
 
-def _survivors(percent: int):
+def _survivors(parts: int, percent: int):
     """Classes whose own shingles don't fill their prefix, with shared shingles by rarity."""
 
     def run(t):
         import pyarrow as pa
 
-        got = []
-        for source, blob in zip(t.column("source").to_pylist(), t.column("blob").to_pylist()):
-            keys, sizes, counts, s, df = _unpacked(blob, True)
-            got.append((np.repeat(keys, counts), np.repeat(sizes, counts), s | np.uint64(source) << np.uint64(48), df))
-        key, size, s, df = (np.concatenate(c) for c in zip(*got))
-        order = np.lexsort((s, df, key))
-        key, size, s = key[order], size[order].astype(np.int64), s[order]
-        start = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]]))
-        shared = np.diff(np.append(start, len(key)))
-        n = size[start]
-        keep = np.flatnonzero(n - shared < prefix_lengths(n, percent)[1])
-        return pa.table([pa.array(key[start[keep]]), pa.array(n[keep]), pa.array([s[a : a + c].tobytes() for a, c in zip(start[keep], shared[keep])], pa.binary())], names=["key", "n", "shared"])
+        rows = sorted(zip(t.column("run").to_pylist(), t.column("part").to_pylist(), t.column("blob").to_pylist()))
+        keys_out, n_out, shared_out = [], [], []
+        for _, own in itertools.groupby(rows, lambda r: r[0]):
+            (_, mark, listed), *blobs = own  # the list's part is below 0
+            if mark >= 0:
+                raise RuntimeError("a run of classes came without its list: its task was repeated on other rows")
+            if not blobs:
+                continue
+            keys, n = np.frombuffer(listed, "<i8").reshape(2, -1)
+            owner, s, df = (np.concatenate(c) for c in zip(*(_unpacked(blob, part, parts) for _, part, blob in blobs)))
+            order = np.lexsort((s, df, owner))
+            owner, s = owner[order], s[order]
+            start = np.flatnonzero(np.concatenate([[True], owner[1:] != owner[:-1]]))
+            shared = np.diff(np.append(start, len(owner)))
+            n, keys = n[owner[start]], keys[owner[start]]
+            for i in np.flatnonzero(n - shared < prefix_lengths(n, percent)[1]):
+                keys_out.append(keys[i])
+                n_out.append(n[i])
+                shared_out.append(s[start[i] : start[i] + shared[i]].tobytes())
+        return pa.table([pa.array(keys_out, pa.int64()), pa.array(n_out, pa.int64()), pa.array(shared_out, pa.binary())], names=["key", "n", "shared"])
 
     return run
 
@@ -261,7 +281,7 @@ def components(edges: DataFrame) -> DataFrame:
     def mark(df):
         return df.agg(F.count(F.lit(1)), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).first()
 
-    was = mark(e)
+    held, was = e, mark(e)
     while was[0]:
         both = e.union(e.select(F.col("b").alias("a"), F.col("a").alias("b")))
         least = both.groupBy(F.col("a").alias("v")).agg(F.min("b").alias("m")).select("v", F.least("v", "m").alias("m"))
@@ -269,7 +289,8 @@ def components(edges: DataFrame) -> DataFrame:
         least = e.groupBy(F.col("a").alias("v")).agg(F.min("b").alias("m"))
         e = e.join(least, F.col("a") == F.col("v")).select(F.explode(F.array(F.struct("a", "m"), F.struct(F.col("b").alias("a"), "m"))).alias("x")).select(F.col("x.a").alias("a"), F.col("x.m").alias("b")).where("a <> b").distinct()
         e = staged(e, "edges")
-        now = mark(e)
+        discard(held)
+        held, now = e, mark(e)
         if now == was:
             break
         was = now
@@ -478,22 +499,41 @@ def large_region(rows: DataFrame, percent: int = PERCENT, pivots: int = 12, roun
 
 
 def parts_for(docs: DataFrame) -> int:
-    """Parts that shingles are dealt to: the session's, or one for every 16 MB that is scanned, 2^18 at most (400 MB of text each at 100 TB).
+    """Parts that shingles are dealt to: the session's, or one for every 16 MB that is scanned, 2^16 at most (1.6 GB of text each at 100 TB).
 
     A part is a group of rows, not a shuffle partition, so many parts share a partition.
     """
     size = int(str(docs._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
-    return min(1 << 18, max(2, int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")), min(size, 1 << 50) >> 24))
+    return min(1 << 16, max(2, int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")), min(size, 1 << 50) >> 24))
 
 
-def linked_components(docs: DataFrame, k: int = WORDS, percent: int = PERCENT, region_bytes: int = 24 << 20) -> DataFrame:
-    """doc_id, n_shingles, component_id (smallest doc_id reachable by links). Expects doc_id, text."""
-    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
+def with_value(rows: DataFrame, values: DataFrame, key: str, heavy: int = 1024) -> DataFrame:
+    """rows with the other columns of values (one row a key), null where there is none.
+
+    Keys that hold over 1 / heavy of all rows are fewer than `heavy`: their values are
+    broadcast. Rows without a key are not dealt out at all.
+    """
+    keyed = rows.where(F.col(key).isNotNull())
+    counts = keyed.groupBy(F.col(key).alias("_hot")).agg(F.count(F.lit(1)).alias("_n"))
+    total = keyed.count()
+    hot = counts.where(F.col("_n") * heavy > total).select("_hot")
+    some = F.broadcast(hot.join(values, F.col("_hot") == F.col(key), "left").drop(key))
+    added = [c for c in values.columns if c != key]
+    light = keyed.join(F.broadcast(hot), F.col(key) == F.col("_hot"), "left_anti").join(values, key, "left").select(*rows.columns, *added)
+    heavy_rows = keyed.join(some, F.col(key) == F.col("_hot")).select(*rows.columns, *added)
+    none = rows.where(F.col(key).isNull()).select(*rows.columns, *[F.lit(None).cast(values.schema[c].dataType).alias(c) for c in added])
+    return light.unionByName(heavy_rows).unionByName(none)
+
+
+def linked(docs: DataFrame, k: int = WORDS, percent: int = PERCENT, region_bytes: int = 24 << 20) -> tuple[DataFrame, DataFrame]:
+    """Rows (doc_id, tag, n_shingles, key) of all documents, and the root of every class (key) that is not its own. Expects doc_id, text, tag."""
+    docs = fixed_order(docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), F.col("tag").cast("long").alias("tag")))
     parts = parts_for(docs)
-    classes = staged(docs.mapInArrow(_classes(k), "doc_id long, n_shingles long, key long"), "classes")
-    dealt = docs.select("text").mapInArrow(_spread(k, parts), "part int, blob binary")
-    shared = dealt.groupBy("part").applyInArrow(_count_shared(parts), "part int, source int, blob binary")
-    rest = staged(shared.groupBy("part").applyInArrow(_survivors(percent), "key long, n long, shared binary"), "survivors")
+    classes = staged(docs.mapInArrow(_classes(k), "doc_id long, tag long, n_shingles long, key long"), "classes")
+    dealt = docs.select("text").mapInArrow(_spread(k, parts), "part int, run long, blob binary")
+    shared = dealt.groupBy("part").applyInArrow(_count_shared(parts), RETURNED)
+    rest = shared.groupBy("home").applyInArrow(_survivors(parts, percent), "key long, n long, shared binary")
+    rest = staged(rest.groupBy("key").agg(F.first("n").alias("n"), F.first("shared").alias("shared")), "survivors")  # runs of several tasks may hold one class
     prefixes = rest.mapInArrow(_prefixes(parts, percent), "part int, s binary, k binary, n binary, small binary")
     regions = components(prefixes.groupBy("part").applyInArrow(_ties(percent), "a long, b long"))
     regions = staged(regions.withColumnRenamed("root", "region"), "regions")
@@ -505,10 +545,26 @@ def linked_components(docs: DataFrame, k: int = WORDS, percent: int = PERCENT, r
     for region in large:
         links = components(large_region(members.where(F.col("region") == region), percent))
         joined = joined.union(links.select(F.col("node").alias("key"), "root"))
-    joined = joined.where("key <> root").withColumnRenamed("key", "member")
-    out = classes.join(joined, F.col("key") == F.col("member"), "left").withColumn("root", F.coalesce("root", "key"))
-    first = out.where(F.col("root").isNotNull()).groupBy(F.col("root").alias("r")).agg(F.min("doc_id").alias("first"))
-    return out.join(first, F.col("root") == F.col("r"), "left").select("doc_id", "n_shingles", F.coalesce("first", "doc_id").alias("component_id"))
+    return classes, staged(joined.where("key <> root").select("key", "root"), "roots")
+
+
+def grouped(classes: DataFrame, roots: DataFrame) -> DataFrame:
+    """The rows with `first`: the least (doc_id, tag) of their component; null for rows with an empty set.
+
+    Sums go from rows to classes and from classes to components, so a hot class or
+    component is one row before anything is joined back to it.
+    """
+    per = classes.where("key is not null").groupBy("key").agg(F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "tag")).alias("least"))
+    per = per.join(roots, "key", "left").withColumn("root", F.coalesce("root", "key"))
+    per = staged(per, "class-roots")
+    per = with_value(per.drop("least"), per.groupBy("root").agg(F.min("least").alias("least")), "root")
+    return with_value(classes, per.select("key", F.struct("least.doc_id", "least.tag").alias("first")), "key")
+
+
+def linked_components(docs: DataFrame, k: int = WORDS, percent: int = PERCENT, region_bytes: int = 24 << 20) -> DataFrame:
+    """doc_id, n_shingles, component_id (smallest doc_id reachable by links). Expects doc_id, text."""
+    rows = grouped(*linked(docs.select("doc_id", "text", F.lit(0).alias("tag")), k, percent, region_bytes))
+    return rows.select("doc_id", "n_shingles", F.coalesce("first.doc_id", "doc_id").alias("component_id"))
 
 
 def op3(spark, sf_dir: str) -> DataFrame:
@@ -517,10 +573,24 @@ def op3(spark, sf_dir: str) -> DataFrame:
 
 
 def one_of_each(docs: DataFrame) -> DataFrame:
-    """The documents that are the first of their component, with their own columns.
+    """One document of each component, with its own columns: the least by id (null last), then by its text's hash.
 
-    Rows with a null id stay, and so do all rows that repeat a kept id.
+    Rows that repeat an id and a text are one document, and the least of them by its columns' JSON stays.
+    Documents with an empty set stay, all of them.
     """
     names = docs.columns
-    found = linked_components(docs.select("doc_id", "text")).where(F.col("doc_id") != F.col("component_id")).select(F.col("doc_id").alias("gone_id")).distinct()
-    return docs.join(found, docs["doc_id"] == F.col("gone_id"), "left_anti").select(*names)
+    own = docs.select(*[F.col(c).alias(f"c{i}") for i, c in enumerate(names)])
+    own = own.withColumns({"doc_id": F.col(f"c{names.index('doc_id')}").cast("long"), "text": F.col(f"c{names.index('text')}").cast("string")})
+    own = own.withColumn("tag", F.xxhash64("text"))
+    rows = grouped(*linked(own.select("doc_id", "text", "tag"))).where("key is not null")
+    gone = rows.where(~F.struct("doc_id", "tag").eqNullSafe(F.col("first"))).select(F.col("doc_id").alias("gone_id"), F.col("tag").alias("gone_tag")).distinct()
+    same = lambda a, b: F.col("doc_id").eqNullSafe(F.col(a)) & (F.col("tag") == F.col(b))
+    left = own.join(gone, same("gone_id", "gone_tag"), "left_anti")
+    again = rows.groupBy("doc_id", "tag").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select(F.col("doc_id").alias("again_id"), F.col("tag").alias("again_tag"))
+    again = staged(again, "repeated")
+    columns = [f"c{i}" for i in range(len(names))]
+    if again.limit(1).count():
+        one = left.join(again, same("again_id", "again_tag"), "left_semi").withColumn("row", F.struct(*columns))
+        one = one.groupBy("doc_id", "tag").agg(F.min_by("row", F.to_json("row")).alias("row")).select("row.*")
+        left = left.join(again, same("again_id", "again_tag"), "left_anti").select(*columns).union(one)
+    return left.select(*[F.col(f"c{i}").alias(c) for i, c in enumerate(names)])
