@@ -1,26 +1,35 @@
 """Main text of web pages by the distribution of line blocks.
 
-Markup is stripped so that every block element ends a line. A line's weight is
-its text length outside links; lines of page furniture (menus, headers,
-footers, sidebars, notices, adverts, forms, comments) weigh nothing. Weights
-are summed over a sliding window of lines: a region opens where that sum
-surges from zero, closes where it dives back, and the text of its lines is
-kept, that of lines of links between them too. Where the page marks an article
-or main element, only its lines weigh.
+Markup is stripped so that every block element ends a line. A line weighs its
+text length; text of links counts only where a paragraph or heading is one
+link, and lines of page furniture (menus, headers, footers, sidebars, notices,
+adverts, forms, comments) weigh nothing. A line of an article or main element
+weighs `inside` times as much. Weights are summed over a window of lines, and
+the page's own mean of these sums, each weighted by its line, sets both
+thresholds: text surges where a sum reaches `surge` of that mean, and dives
+where a window of lines has a sum of at most `dive` of it (inside an article or
+main element: none at all). The lines between two dives are a block; blocks that
+surge are kept whole, with their lines of links between weighted lines. An
+article or main element begins and ends a block. So a teaser article loses
+against a long text beside it, and a stray line beside an article is dropped,
+whatever their classes.
 
 Null, empty and text-free pages give an empty text. Open elements are kept on a
 stack: end tags that may be left out (p, li, dt, dd, head and table parts) follow
 from the next start tag, and unclosed elements end with their parent. Furniture
 ends where an unmarked article or main begins, but for articles inside an
 article's marked parts (comments, teasers). Class, id and role mark furniture by
-whole tokens: `no-sidebar` marks nothing. Elements more than 512 deep are not
-told apart from the one that holds them.
+whole tokens: `no-sidebar` marks nothing, and inside an article or main element
+words for headers mark nothing. Elements more than 512 deep are not
+told apart from the one that holds them. An unclosed script, style or comment
+takes the rest of the page, as in browsers. Time is linear in the page.
 Repeated rows are treated one by one.
 """
 
 from __future__ import annotations
 
 import html as entities
+import itertools
 import re
 
 from pyspark.sql import DataFrame
@@ -30,15 +39,13 @@ from depviews.llm.common import slices, table
 #: Elements that end a line, and those whose whole content is furniture.
 BLOCKS = frozenset("address article blockquote body caption center dd details dialog div dl dt fieldset figcaption figure h1 h2 h3 h4 h5 h6 hgroup hr html li main ol p pre section summary table tbody td tfoot th thead tr ul".split())
 FURNITURE = frozenset("nav header footer aside form button select textarea menu dialog noscript template iframe object svg head title canvas audio video map".split())
-RAW = ("script", "style", "textarea", "title", "template", "noscript", "iframe")
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
 #: Words of class, id and role attributes that mark furniture.
 MARKS = frozenset("ad ads advert adverts advertisement advertising banner breadcrumb breadcrumbs comment comments consent contentinfo cookie cookies disqus footer header masthead menu modal nav navbar navigation newsletter notice popup promo promotion related replies respond search share sharing sidebar signup social sponsor sponsored subscribe toolbar widget complementary".split())
 
-_TOKEN = re.compile(
-    r"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?\]\]>|<(?:%s)\b[^>]*>.*?</(?:%s)\s*>|<[/!?]?[a-zA-Z](?:[^>\"']|\"[^\"]*\"|'[^']*')*+>|<[/!?][^>]*>|<[a-zA-Z][^>]*>" % ("script|style", "script|style"),
-    re.S | re.I,
-)
+_TAG = re.compile(r"</?[a-zA-Z](?:[^>\"'=]|=\s*\"[^\"]*\"|=\s*'[^']*'|[=\"'])*+>", re.S)
+_BARE = re.compile(r"</?[a-zA-Z][^>]*>", re.S)
+_RAW_END = {name: re.compile(rf"</{name}\b[^>]*>", re.I) for name in ("script", "style")}
 _NAME = re.compile(r"</?([a-zA-Z][a-zA-Z0-9-]*)")
 _ATTRIBUTE = re.compile(r"""\b(?:class|id|role)\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s>]+))""", re.I)
 _HIDDEN = re.compile(r"""\s(?:hidden(?=[\s>/=])|aria-hidden\s*=\s*["']?true|style\s*=\s*["'][^"']*display\s*:\s*none)""", re.I)
@@ -57,17 +64,65 @@ _OUTER = ("article", "main", "body", "html")
 _IN_HEAD = frozenset("base head link meta noscript script style template title".split())
 
 
-def _marked(tag: str) -> bool:
+#: Marks that a part of an article may carry.
+HEADS = frozenset("banner header masthead".split())
+
+
+def _marked(tag: str, inside: bool = False) -> bool:
     if "=" not in tag and "hidden" not in tag:
         return False
     tokens = (w for m in _ATTRIBUTE.finditer(tag) for w in (m[1] or m[2] or m[3] or "").lower().split())
-    return any(map(_mark, tokens)) or bool(_HIDDEN.search(tag))
+    return any(_mark(t, inside) for t in tokens) or bool(_HIDDEN.search(tag))
 
 
-def _mark(token: str) -> bool:
+def _mark(token: str, inside: bool = False) -> bool:
     """Whether a token is a mark, or made of marks and places alone."""
     words = [w for w in _SPLIT.split(token) if w]
-    return any(w in MARKS for w in words) and all(w in MARKS or w in PLACES for w in words)
+    return any(w in MARKS and not (inside and w in HEADS) for w in words) and all(w in MARKS or w in PLACES for w in words)
+
+
+def tags(page: str):
+    """(text before, tag) of every tag in order; the last tag is empty. Comments, scripts and styles are left out."""
+    text, at, n, pattern = 0, 0, len(page), _TAG
+    before: list[str] = []
+
+    def cut(end: int) -> None:
+        if end > text:
+            before.append(page[text:end])
+
+    last = page.rfind(">")
+    while True:
+        at = page.find("<", at)
+        if at < 0 or at > last:
+            break
+        mark = page[at + 1 : at + 2]
+        if mark in ("!", "?"):
+            close = "-->" if page.startswith("<!--", at) else "]]>" if page.startswith("<![CDATA[", at) else ">"
+            end = page.find(close, at + (2 if close == "-->" else 1))
+            cut(at)
+            at = text = n if end < 0 else end + len(close)
+            continue
+        m = pattern.match(page, at)
+        if not m and pattern is _TAG and _BARE.match(page, at):  # quotes that never close: from here on they mean nothing
+            pattern = _BARE
+            m = pattern.match(page, at)
+        if not m:
+            if page.startswith("</", at) and at < last:  # a comment in browsers
+                cut(at)
+                at = text = page.find(">", at) + 1
+            else:
+                at += 1
+            continue
+        cut(at)
+        yield "".join(before), m[0]
+        before.clear()
+        at = text = m.end()
+        raw = _NAME.match(m[0])[1].lower()
+        if raw in _RAW_END and m[0][1] != "/" and not m[0].endswith("/>"):
+            end = _RAW_END[raw].search(page, at)
+            at = text = n if not end else end.end()
+    cut(n)
+    yield "".join(before), ""
 
 
 class Stack:
@@ -130,42 +185,52 @@ class Stack:
                 return
 
 
+class Lines:
+    """Lines of text: the text, its length outside menus of links, and whether an article or main element holds it."""
+
+    def __init__(self):
+        self.out: list[tuple[str, int, bool]] = []
+        self.text: list[str] = []
+        self.linked, self.links = 0, 0
+
+    def end(self, prose: bool, inside: bool) -> None:
+        line = " ".join(entities.unescape("".join(self.text)).split())
+        if line:
+            menu = self.linked if self.links > 1 or not prose else 0
+            self.out.append((line, max(0, len(line) - menu), inside))
+        self.text.clear()
+        self.linked = self.links = 0
+
+    def gap(self, lines: int) -> None:
+        self.out += [("", 0, False)] * lines
+
+
+_PROSE = frozenset("blockquote caption figcaption h1 h2 h3 h4 h5 h6 p".split())
+#: Lines that part an article or main element from what surrounds it; no window is longer.
+GAP = 16
+
+
 def lines_of(page: str) -> list[tuple[str, int, bool]]:
-    """Lines of text with their weight and whether an article or main element holds them; furniture gives empty lines."""
-    out: list[tuple[str, int, bool]] = []
-    text: list[str] = []
-    linked = 0
+    """The page's lines; furniture gives a line without text outside articles, and nothing inside them."""
+    lines = Lines()
     inside = 0  # open article or main elements
-    links = 0
+    anchors = 0
+    prose = False  # whether the open line began with a paragraph or heading
     stack = Stack()
     skip, depth = "", 0  # furniture element being left out; how often its name is open where the stack lacks it
     floor = 0  # the element ends when fewer are open
 
-    def end() -> None:
-        nonlocal linked
-        line = " ".join(entities.unescape("".join(text)).split())
-        if line or not out or out[-1][0]:
-            out.append((line, max(0, len(line) - linked), inside > 0))
-        text.clear()
-        linked = 0
-
-    def add(piece: str) -> None:
-        nonlocal linked
-        if skip or not piece:
-            return
-        text.append(piece)
-        if links and not inside:
-            linked += len(" ".join(entities.unescape(piece).split()))
-
-    at = 0
-    for m in _TOKEN.finditer(page):
-        add(page[at : m.start()])
-        at = m.end()
-        tag = m[0]
-        named = _NAME.match(tag)
-        if not named:
-            continue
-        name, closing = named[1].lower(), tag[1] == "/"
+    for piece, tag in tags(page):
+        if skip:
+            if not inside and piece and not piece.isspace():
+                lines.gap(1)
+        elif piece:
+            lines.text.append(piece)
+            if anchors:
+                lines.linked += len(" ".join(entities.unescape(piece).split()))
+        if not tag:
+            break
+        name, closing = _NAME.match(tag)[1].lower(), tag[1] == "/"
         if name in ("script", "style"):
             continue
         single = closing or name in VOID or tag.endswith("/>")
@@ -189,49 +254,61 @@ def lines_of(page: str) -> list[tuple[str, int, bool]]:
                     stack.push(name)
                 continue
         if name in BLOCKS:
-            end()
+            lines.end(prose, inside > 0)
+            prose = not closing and name in _PROSE
+        was = inside
         if closing:
             stack.end(name)
         else:
             stack.start(name)
         inside = stack.open.get("article", 0) + stack.open.get("main", 0)
-        if not closing and name not in VOID and (name in FURNITURE and not (name == "header" and inside) or _marked(tag) and name not in ("html", "body", "article", "main")):
-            end()
-            out.append(("", 0, inside > 0))
+        if not closing and name not in VOID and (name in FURNITURE and not (name == "header" and inside) or _marked(tag, inside > 0) and name not in ("html", "body", "article", "main")):
+            lines.end(prose, inside > 0)
             if not single:
                 skip, depth = name, 0 if stack.push(name) else 1
                 floor = len(stack.names)
-            continue
-        if not single:
-            stack.push(name)
-            inside += name in ("article", "main")
-        if name == "br":
-            add(" ")
-        elif name == "a":
-            links = max(0, links + (-1 if closing else 1))
-    add(page[at:])
-    end()
+        else:
+            if not single:
+                stack.push(name)
+                inside += name in ("article", "main")
+            if name == "br":
+                lines.text.append(" ")
+            elif name == "a":
+                anchors = max(0, anchors + (-1 if closing else 1))
+                lines.links += not closing
+        if bool(was) != bool(inside):
+            lines.gap(GAP)
+    lines.end(prose, inside > 0)
+    return lines.out
+
+
+def blocks(weights: list[float], held: list[bool], window: int, surge: float, dive: float) -> list[tuple[int, int]]:
+    """(first, end) of the runs of lines between dives in which the window's sum surges."""
+    n = len(weights)
+    total = [0.0, *itertools.accumulate(weights)]
+    sums = [total[min(n, i + window)] - total[i] for i in range(n)]
+    mean = sum(w * x for w, x in zip(weights, sums)) / (total[-1] or 1.0)
+    out, start, top = [], -1, 0.0
+    for i in range(n + 1):
+        low = 0 if i < n and held[i] or i + window > n else dive * mean
+        if i == n or sums[i] <= low:
+            if start >= 0 and top >= surge * mean:
+                out.append((start, i))
+            start, top = -1, 0.0
+        else:
+            if start < 0:
+                if not weights[i]:
+                    continue
+                start = i
+            top = max(top, sums[i])
     return out
 
 
-def main_text(page: str, window: int = 3, surge: int = 1) -> str:
-    """The text between surge and dive points of the page's line weights."""
+def main_text(page: str, window: int = 3, surge: float = 0.3, dive: float = 0.02, inside: int = 8) -> str:
+    """The text of the page's blocks of lines."""
     lines = lines_of(page)
-    marked = any(inside and weight for _, weight, inside in lines)
-    weights = [w if inside or not marked else 0 for _, w, inside in lines]
-    kept: list[str] = []
-    open_ = False
-    total = sum(weights[:window])
-    for i, (line, _, inside) in enumerate(lines):
-        if i:
-            total += (weights[i + window - 1] if i + window - 1 < len(weights) else 0) - weights[i - 1]
-        if not open_ and total >= surge and weights[i]:
-            open_ = True
-        elif open_ and not total:
-            open_ = False
-        if open_ and line and (inside or not marked):
-            kept.append(line)
-    return "\n\n".join(kept)
+    found = blocks([w * (inside if held else 1) for _, w, held in lines], [held for _, _, held in lines], window, surge, dive)
+    return "\n\n".join(line for a, b in found for line, _, _ in lines[a:b] if line)
 
 
 def _extract(batches):
@@ -249,4 +326,5 @@ def extract(pages: DataFrame) -> DataFrame:
 
 
 def op10(spark, sf_dir: str) -> DataFrame:
+    """Every page with its main text and that text's code points; null or empty pages have an empty text."""
     return extract(table(spark, sf_dir, "pages"))
