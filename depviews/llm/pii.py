@@ -1,33 +1,44 @@
 """Personal data found by boosted trees over candidate spans.
 
-Base spans come from strict patterns and checks. Next to them loose generators
-propose overlapping candidates of the same kinds (other separators, spelt-out
-signs, no leading plus). Each candidate gets features of its format and its
-context; gradient-boosted trees score it; a kind's candidates at or over that
-kind's calibrated threshold are added where they overlap no base span, the
-leftmost first.
-
-The trees learn from the corpus: a candidate is positive if it overlaps a base
-span of its kind, and the marks that only strict patterns ask for are no
-features. At most `sample_docs` documents (those with the smallest hash of
-doc_id) and `sample_rows` candidates are used; two thirds fit the trees, one
-third fits a logistic calibration and the thresholds: the least score at which
-the kind's precision there is at least `precision`, none if there is no such.
+Base spans come from strict patterns and checks. Loose generators propose
+candidates in the text outside base spans: the same kinds in other forms
+(other separators, spelt-out signs, no leading plus), and secrets (long mixed
+tokens). Candidates of different kinds may overlap. Each gets features of its
+format and its context; gradient-boosted trees score it; a kind's candidates
+at or over that kind's calibrated threshold are added.
+
+The trees learn from the corpus. Positive: base spans rewritten into loose
+forms, in their own context, as the generators find them again, and secrets that
+stand behind a word such as `token`, with and without that word. Negative: all
+candidates outside base spans, and strict matches that fail their check, rewritten
+in the same way. Neither: card numbers that pass their check but stand in a longer run of
+digits (two side by side), and addresses with `@` or signs spelt out in brackets. For each kind the
+`sample_docs` documents with the smallest hash of doc_id among all that hold
+it are used, as many others, and at most `sample_rows` candidates of each
+kind and label. Two thirds of them by document fit the trees, one third the logistic calibration
+and the thresholds: the least score at which the kind's precision there is at
+least `precision`. A kind without positives in the corpus is never added.
+train() returns precision and recall of each kind on that third.
 
 Everything on documents is DataFrame functions; fitting is plain arithmetic on
 the bounded sample. Null and empty texts have no spans. Positions are code
-points, ends exclusive. Repeated rows are treated one by one.
+points, ends exclusive. Time is linear in the text however many spans it has.
+Repeated rows are treated one by one. redacted() takes runs of the noncharacters
+U+FDD0 to U+FDD3 for base spans.
 """
 
 from __future__ import annotations
 
+import zlib
+
 import numpy as np
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from depviews.llm.common import table
+from depviews.llm.common import staged, table
 
-KINDS = ("email", "ip", "card", "phone")
+BASE = ("email", "ip", "card", "phone")
+KINDS = (*BASE, "secret")
 #: Strict patterns, written so that no position is tried twice (possessive, anchored at runs).
 STRICT = {
     "email": r"(?:\G|(?<![A-Za-z0-9._%+-]))[A-Za-z0-9._%+-]++@[A-Za-z0-9-]++(?:\.[A-Za-z0-9-]++)++",
@@ -36,109 +47,140 @@ STRICT = {
     "phone": r"\+[0-9][\x20().0-9-]+[0-9]",
 }
 LOOSE = {
-    "email": r"(?<![A-Za-z0-9._%+-])[A-Za-z0-9._%+-]{1,64}+ ?(?:@|\[at\]|\(at\)) ?[A-Za-z0-9-]++(?: ?(?:\.|\[dot\]|\(dot\)) ?[A-Za-z0-9-]{2,}+){1,5}",
-    "ip": r"(?<![0-9.])[0-9]{1,3}(?:(?: ?\. ?|\[\.\])[0-9]{1,3}){3}(?![0-9])",
+    "email": r"(?<![A-Za-z0-9._%+-])[A-Za-z0-9._%+-]{1,64}+ ?(?:@|\[at\]|\(at\)| at ) ?[A-Za-z0-9-]{1,64}+(?: ?(?:\.|\[dot\]|\(dot\)| dot ) ?[A-Za-z0-9-]{2,64}+){1,5}",
+    "ip": r"(?<![0-9.])[0-9]{1,3}(?:(?: ?\. ?|\[\.\]|\(dot\)| dot )[0-9]{1,3}){3}(?![0-9])",
     "card": r"(?<![0-9])[0-9](?:[ ._/-]{0,2}[0-9]){12,18}(?![0-9])",
     "phone": r"(?<![0-9A-Za-z])(?:\+|00)?[0-9(][0-9 ()./-]{7,22}[0-9](?![0-9A-Za-z])",
+    "secret": r"(?<![A-Za-z0-9+/_-])(?=[A-Za-z+/_-]*+[0-9])(?=[0-9+/_-]*+[A-Za-z])[A-Za-z0-9+/_-]{20,200}+={0,2}",
 }
 #: What a text must contain before a pattern is tried.
-HINT = {"email": r"@|\[at\]|\(at\)", "ip": r"[0-9]\.[0-9]|[0-9] ?\. ?[0-9]|\[\.\]", "card": "[0-9]", "phone": "[0-9]"}
+HINT = {"email": r"@|\[at\]|\(at\)| dot ", "ip": r"[0-9]\.[0-9]|[0-9] ?\. ?[0-9]|\[\.\]|[0-9](?:\(| )dot", "card": "[0-9]", "phone": "[0-9]", "secret": "[A-Za-z0-9+/_-]{20}"}
+#: Texts that may hold a kind, for the sample.
+LIKELY = {"email": STRICT["email"], "ip": r"[0-9]\.[0-9]++\.[0-9]++\.[0-9]", "card": r"[0-9](?:[ -]?[0-9]){13}", "phone": r"\+[0-9][\x20().0-9-]{8,}[0-9]", "secret": LOOSE["secret"]}
+#: What stands before a secret that is named.
+NAMED = r"(?i)(?:token|secret|passw|pwd|api.?key|credential|auth)[a-z_-]*[\"\x27]?\s{0,2}[:=]{1,2}\s{0,2}[\"\x27]?$"
+#: Loose forms of a base span: pattern and replacement pairs, one after the other.
+REWRITES = {
+    "email": [[("@", " [at] ")], [("@", "(at)"), (r"\.", "(dot)")], [("@", " [at] "), (r"\.", " [dot] ")], [("@", " at "), (r"\.([A-Za-z0-9-]+)$", " dot $1")], [("@", " @ ")]],
+    "ip": [[(r"\.", "[.]")], [(r"\.", " . ")], [(r"\.", "(dot)")]],
+    "card": [[("[ -]", ""), (r"([0-9]{4})(?=[0-9])", "$1.")], [("[ -]", ""), (r"([0-9]{4})(?=[0-9])", "$1/")], [("[ -]", ""), (r"([0-9]{4})(?=[0-9])", "$1  ")], [("[ -]", ""), (r"([0-9]{4})(?=[0-9])", "$1_")]],
+    "phone": [[(r"^\+", "00")], [(r"^\+", "")], [(r"^\+", ""), ("[ ()-]+", ".")], [("[ ()-]+", "/")]],
+}
 SPAN = "array<struct<start:int,kind:int,end:int,match:string>>"
+NEAR = "array<struct<start:int,kind:int,end:int,match:string,left:string,next:string>>"
+AROUND, CHUNK, BLOCK = 24, 64, 4096
 
 
-def _spans(text: Column, pattern: str, kind: int, hint: Column) -> Column:
-    """All matches with their places: what split() leaves between them gives the offsets."""
-    none = F.array().cast(SPAN)
-    found = F.regexp_extract_all(text, F.lit(pattern), F.lit(0))
-    rest = F.split(text, pattern, -1)
-    zero = F.struct(F.lit(0).alias("at"), none.alias("out"))
+# Expressions are SQL text: a plan of some hundred functions is one call to the JVM.
 
-    def step(acc, i):
-        start = acc["at"] + F.length(F.get(rest, i))
-        end = start + F.length(F.get(found, i))
-        one = F.struct(start.alias("start"), F.lit(kind).alias("kind"), end.alias("end"), F.get(found, i).alias("match"))
-        return F.struct(end.alias("at"), F.concat(acc["out"], F.array(one)).alias("out"))
 
-    walked = F.aggregate(F.sequence(F.lit(0), F.size(found) - 1), zero, step, lambda acc: acc["out"])
-    return F.when(hint & (F.size(found) > 0), walked).otherwise(none)
+def raw(pattern: str) -> str:
+    """A regular expression as a SQL literal."""
+    if "'" in pattern:
+        raise ValueError("write \\x27 for a quote")
+    return f"r'{pattern}'"
 
 
-def _digits(match: Column) -> Column:
-    return F.regexp_replace(match, "[^0-9]", "")
+def let(name: str, value: str, body: str) -> str:
+    """The body with the value computed once under a name, also inside of lambdas."""
+    return f"get(transform(array({value}), {name} -> {body}), 0)"
 
 
-def _luhn(digits: Column) -> Column:
-    back = F.reverse(digits)
-    total = F.aggregate(
-        F.sequence(F.lit(1), F.greatest(F.lit(1), F.length(back))),
-        F.lit(0),
-        lambda acc, i: acc + F.when(i % 2 == 1, F.substr(back, i, F.lit(1)).cast("int")).otherwise((F.substr(back, i, F.lit(1)).cast("int") * 2) % 10 + F.floor(F.substr(back, i, F.lit(1)).cast("int") / 5).cast("int")),
-    )
-    return (digits != "") & (F.coalesce(total, F.lit(1)) % 10 == 0)
+def running(values: str, op: str) -> str:
+    """What op (of a.at and x) makes of 0 and all values before each, in steps of CHUNK so that no long array is copied for each element."""
+    part = f"slice(v, c * {CHUNK} + 1, least({CHUNK}, size(v) - c * {CHUNK}))"
+    inner = f"aggregate({part}, named_struct('at', acc.at, 'out', cast(array() as array<int>)), (a, x) -> named_struct('at', {op}, 'out', concat(a.out, array(a.at))))"
+    chunk = let("r", inner, "named_struct('at', r.at, 'out', concat(acc.out, array(r.out)))")
+    chunks = f"sequence(0, cast(floor((size(v) - 1) / {CHUNK}) as int))"
+    every = f"aggregate({chunks}, named_struct('at', 0, 'out', cast(array() as array<array<int>>)), (acc, c) -> {chunk}, acc -> flatten(acc.out))"
+    return let("v", values, f"CASE WHEN size(v) > 0 THEN {every} ELSE cast(array() as array<int>) END")
+
+
+def _pieces(text: str, pattern: str) -> str:
+    """All matches (found) and what stands between them (rest, one more)."""
+    return f"named_struct('found', regexp_extract_all({text}, {raw(pattern)}, 0), 'rest', split({text}, {raw(pattern)}, -1))"
+
 
+def _spans(text: str, pattern: str, kind: int, hint: str, near: bool = False) -> str:
+    """All matches with their places, and with the text around them if near."""
+    around = f", 'left', right(get(p.rest, i), {AROUND}), 'next', left(get(p.rest, i + 1), 1)" if near else ""
+    one = let("s", "get(at, i) + length(get(p.rest, i))", f"named_struct('start', s, 'kind', {kind}, 'end', s + length(f), 'match', f{around})")
+    lengths = "transform(p.found, (f, i) -> length(f) + length(get(p.rest, i)))"
+    walked = let("at", running(lengths, "a.at + x"), f"transform(p.found, (f, i) -> {one})")
+    return f"CASE WHEN {hint} THEN {let('p', _pieces(text, pattern), walked)} ELSE cast(array() as {NEAR if near else SPAN}) END"
 
-def _valid(kind: str, match: Column) -> Column:
-    digits = _digits(match)
+
+def _digits(match: str) -> str:
+    return f"regexp_replace({match}, '[^0-9]', '')"
+
+
+def _valid(kind: str, match: str) -> str:
     if kind == "ip":
         part = "(?:0*[0-9]{1,2}|0*1[0-9]{2}|0*2[0-4][0-9]|0*25[0-5])"
-        return match.rlike(rf"^{part}\.{part}\.{part}\.{part}$")
+        return f"rlike({match}, {raw(rf'^{part}[.]{part}[.]{part}[.]{part}$')})"
     if kind == "card":
-        return F.length(digits).between(14, 19) & F.when(F.length(digits) <= 19, _luhn(digits)).otherwise(F.lit(False))
+        return let("d", _digits(match), "CASE WHEN length(d) BETWEEN 14 AND 19 THEN luhn_check(d) ELSE false END")
     if kind == "phone":
-        return F.length(digits).between(10, 15)
-    return F.lit(True)
+        return f"length({_digits(match)}) BETWEEN 10 AND 15"
+    return "true"
 
 
-def _keeps(kind: str):
-    return lambda s: _valid(kind, s["match"])
-
-
-def _overlaps(a: Column, b: Column) -> Column:
-    return (a["start"] < b["end"]) & (b["start"] < a["end"])
+def _masked(text: str) -> str:
+    """The text with base spans made noncharacters, kind after kind."""
+    for i, kind in enumerate(BASE):
+        span = let("g", "get(p.found, j)", f"CASE WHEN {_valid(kind, 'g')} THEN repeat('{chr(0xFDD0 + i)}', length(g)) ELSE g END")
+        joined = f"array_join(transform(p.rest, (r, j) -> concat(r, coalesce({span}, ''))), '')"
+        text = let("t", text, f"CASE WHEN size(base_{kind}) > 0 THEN {let('p', _pieces('t', STRICT[kind]), joined)} ELSE t END")
+    return text
 
 
 def with_spans(docs: DataFrame) -> DataFrame:
-    """Adds base spans and candidates to doc_id and text."""
-    text = F.coalesce(F.col("text").cast("string"), F.lit(""))
-    out = docs.select(F.col("doc_id"), text.alias("text"))
-    out = out.withColumns({f"hint_{k}": F.col("text").rlike(HINT[k]) for k in KINDS if k != "phone"})
-    hint = lambda k: F.col("hint_card" if k == "phone" else f"hint_{k}")
-    out = out.withColumns({f"base_{k}": _spans(F.col("text"), STRICT[k], i, hint(k)) for i, k in enumerate(KINDS)})
-    out = out.withColumns({f"base_{k}": F.filter(f"base_{k}", _keeps(k)) for k in KINDS})
-    out = out.withColumn("base", F.array_sort(F.concat(*[F.col(f"base_{k}") for k in KINDS])))
-    loose = F.concat(*[_spans(F.col("text"), LOOSE[k], i, hint(k)) for i, k in enumerate(KINDS)])
-    return out.withColumn("loose", loose).drop(*[f"hint_{k}" for k in KINDS])
+    """Adds base spans, the text without them and candidates to doc_id and text."""
+    out = docs.select(F.col("doc_id"), F.expr("coalesce(cast(text as string), '') as text"))
+    out = out.selectExpr("*", *[f"rlike(text, {raw(HINT[k])}) as hint_{k}" for k in KINDS])
+    out = out.selectExpr("*", *[f"filter({_spans('text', STRICT[k], i, f'hint_{k}')}, s -> {_valid(k, 's.match')}) as base_{k}" for i, k in enumerate(BASE)])
+    out = out.selectExpr("*", f"array_sort(concat({', '.join(f'base_{k}' for k in BASE)})) as base")
+    out = out.selectExpr("*", f"CASE WHEN size(base) > 0 THEN {_masked('text')} ELSE text END as masked")
+    loose = ", ".join(_spans("masked", LOOSE[k], i, f"hint_{k}", True) for i, k in enumerate(KINDS))
+    return out.selectExpr("*", f"concat({loose}) as loose").drop(*[f"hint_{k}" for k in KINDS])
 
 
 #: Words before a span that speak for a kind.
-CONTEXT = {"mail": r"(?i)e-?mail|contact|write|mailto", "phone": r"(?i)phone|tel|call|fax|mobil|cell", "card": r"(?i)card|visa|credit|payment|account|iban", "host": r"(?i)\bip\b|host|server|address|login", "number": r"(?i)version|section|page|chapter|order|serial|isbn|no\.|nr\."}
+CONTEXT = {"mail": r"(?i)e-?mail|contact|write|mailto", "phone": r"(?i)phone|tel|call|fax|mobil|cell", "card": r"(?i)card|visa|credit|payment|account|iban", "host": r"(?i)\bip\b|host|server|address|login", "number": r"(?i)version|section|page|chapter|order|serial|isbn|no\.|nr\.", "secret": r"(?i)token|secret|passw|pwd|key|credential|auth", "sign": r"[:=]\s?[\"\x27]?$"}
+
 
+SPELT, TAIL = r"\(|\[| at | dot ", r"[.t] ?\)?\]? ?[A-Za-z]{2,}$"
 
-def _features(c: Column, text: Column) -> dict[str, Column]:
-    match, digits = c["match"], _digits(c["match"])
-    left = F.substr(text, F.greatest(F.lit(1), c["start"] - 23), F.least(F.lit(24), c["start"]))
-    count = lambda pattern: F.length(F.regexp_replace(match, f"[^{pattern}]", ""))
-    flag = lambda x: F.coalesce(x, F.lit(False)).cast("int")
-    out = {f"is_{k}": flag(c["kind"] == i) for i, k in enumerate(KINDS)}
+
+def _features(c: str) -> str:
+    match, digits = f"{c}.match", _digits(f"{c}.match")
+    count = lambda pattern: f"length(regexp_replace({match}, {raw(f'[^{pattern}]')}, ''))"
+    flag = lambda x: f"cast(coalesce({x}, false) as int)"
+    out = {f"is_{k}": flag(f"{c}.kind = {i}") for i, k in enumerate(KINDS)}
+    words = f"split({match}, '[^0-9A-Za-z]+', -1)"
+    plain = f"regexp_replace(regexp_replace({match}, {raw('[^0-9.dot]')}, ''), 'dot', '.')"
     out |= {
-        "length": F.length(match),
-        "digits": F.length(digits),
+        "length": f"length({match})",
+        "digits": f"length({digits})",
         "letters": count("A-Za-z"),
         "dots": count("."),
         "hyphens": count(r"\-"),
         "brackets": count("()"),
         "spaces": count(" "),
-        "groups": F.size(F.split(match, "[^0-9A-Za-z]+", -1)),
-        "longest": F.array_max(F.transform(F.split(match, "[^0-9A-Za-z]+", -1), F.length)),
-        "luhn": flag(F.when(F.length(digits).between(12, 19), _luhn(digits))),
-        "bytes": flag(_valid("ip", F.regexp_replace(F.regexp_replace(match, r"[\[\]]", ""), " ", ""))),
-        "glued": flag(F.substr(text, c["start"], F.lit(1)).rlike("[0-9A-Za-z]")),
-        "next": flag(F.substr(text, c["end"] + 1, F.lit(1)).rlike("[0-9A-Za-z]")),
+        "groups": f"size({words})",
+        "longest": f"array_max(transform({words}, w -> length(w)))",
+        "luhn": flag(let("d", digits, "CASE WHEN length(d) BETWEEN 14 AND 19 THEN luhn_check(d) ELSE false END")),
+        "bytes": flag(_valid("ip", plain)),
+        "spelt": flag(f"rlike({match}, {raw(SPELT)})"),
+        "name": flag(f"rlike({match}, {raw(TAIL)})"),
+        "glued": flag(f"rlike({c}.left, '[0-9A-Za-z]$')"),
+        "next": flag(f"rlike({c}.next, '[0-9A-Za-z]')"),
     }
-    return out | {f"near_{k}": flag(left.rlike(p)) for k, p in CONTEXT.items()}
+    out |= {f"near_{k}": flag(f"rlike({c}.left, {raw(p)})") for k, p in CONTEXT.items()}
+    return "named_struct(" + ", ".join(f"'{k}', cast({v} as double)" for k, v in out.items()) + ")"
 
 
-FEATURES = (*(f"is_{k}" for k in KINDS), "length", "digits", "letters", "dots", "hyphens", "brackets", "spaces", "groups", "longest", "luhn", "bytes", "glued", "next", *(f"near_{k}" for k in CONTEXT))
+FEATURES = (*(f"is_{k}" for k in KINDS), "length", "digits", "letters", "dots", "hyphens", "brackets", "spaces", "groups", "longest", "luhn", "bytes", "spelt", "name", "glued", "next", *(f"near_{k}" for k in CONTEXT))
 
 
 def _grow(x, g, h, rows, depth, least=8):
@@ -202,15 +244,49 @@ def thresholds(score, y, kind, precision: float) -> list[float]:
     return out
 
 
-def train(docs: DataFrame, sample_docs: int = 4000, sample_rows: int = 20000, precision: float = 0.99) -> dict | None:
-    """Trees, calibration and thresholds; None where a class is missing."""
-    ids = docs.select("doc_id").where("doc_id is not null").distinct().orderBy(F.xxhash64("doc_id", F.lit(11)), "doc_id").limit(sample_docs)
-    some = with_spans(docs.join(F.broadcast(ids), "doc_id", "left_semi"))
-    label = lambda c: F.exists("base", lambda b: (b["kind"] == c["kind"]) & _overlaps(b, c))
-    rows = some.select("doc_id", F.explode(F.transform("loose", lambda c: F.struct(*[v.cast("double").alias(k) for k, v in _features(c, F.col("text")).items()], label(c).cast("double").alias("label"), c["start"].alias("start")))).alias("c"))
-    got = rows.select("doc_id", "c.*").orderBy(F.xxhash64("doc_id", F.lit(11)), "doc_id", "start", *FEATURES).limit(sample_rows).collect()
+def sampled(docs: DataFrame, sample_docs: int) -> DataFrame:
+    """The ids of the documents to learn from: for each kind those of least hash that may hold it, and as many of any."""
+    kinds = F.array_compact(F.array(F.lit("any"), *[F.when(F.col("text").cast("string").rlike(p), F.lit(k)) for k, p in LIKELY.items()]))
+    rows = docs.where("doc_id is not null").select("doc_id", F.explode(kinds).alias("holds"))
+    place = F.row_number().over(Window.partitionBy("holds").orderBy(F.xxhash64("doc_id", F.lit(11)), "doc_id"))
+    return rows.withColumn("place", place).where(F.col("place") <= sample_docs).select("doc_id").distinct()
+
+
+#: Signs that only someone who spells out an address writes.
+EXPLICIT = r"[@\[(]"
+
+
+def _rewritten(form: list, match: str) -> str:
+    for pattern, put in form:
+        match = f"regexp_replace({match}, {raw(pattern)}, {raw(put)})"
+    return match
+
+
+def examples(docs: DataFrame, sample_docs: int = 1000) -> DataFrame:
+    """doc_id, start, label and features of candidates, rewritten base spans among them."""
+    some = with_spans(docs.join(F.broadcast(sampled(docs, sample_docs)), "doc_id", "left_semi"))
+    near = [_spans("text", STRICT[k], i, f"rlike(text, {raw(LIKELY[k])})", True) + f" as near_{k}" for i, k in enumerate(BASE)]
+    some = staged(some.selectExpr("doc_id", "loose", *near), "sample")
+    found = some.selectExpr("doc_id", "explode(loose) as c").where(f"not (c.kind < 2 and rlike(c.match, {raw(EXPLICIT)}))").selectExpr("*", f"c.kind = {len(BASE)} and rlike(c.left, {raw(NAMED)}) as named")
+    bare = f"named_struct('start', c.start, 'kind', c.kind, 'end', c.`end`, 'match', c.match, 'left', regexp_replace(c.left, {raw(NAMED)}, ''), 'next', c.next)"
+    out = found.selectExpr("doc_id", "cast(named as double) as label", f"explode(CASE WHEN named THEN array(c, {bare}) ELSE array(c) END) as c")
+    for i, kind in enumerate(BASE):
+        forms = ", ".join(_rewritten(form, "s.match") for form in REWRITES[kind])
+        mini = some.selectExpr("doc_id", f"explode(near_{kind}) as s").selectExpr("doc_id", "s", f"explode(array({forms})) as form")
+        mini = mini.selectExpr("*", "concat(s.left, form, s.next) as mini").selectExpr("*", f"explode({_spans('mini', LOOSE[kind], i, 'true', True)}) as c")
+        hit = "c.start < length(s.left) + length(form) and c.`end` > length(s.left)"
+        out = out.union(mini.where(hit).selectExpr("doc_id", f"cast({_valid(kind, 's.match')} as double) as label", "named_struct('start', s.start, 'kind', c.kind, 'end', c.`end`, 'match', c.match, 'left', c.left, 'next', c.next) as c"))
+    return out.selectExpr("doc_id", "c.start as start", "label", f"{_features('c')} as x").select("doc_id", "start", "label", "x.*").where("label = 1 or is_card = 0 or luhn = 0")
+
+
+def train(docs: DataFrame, sample_docs: int = 1000, sample_rows: int = 4000, precision: float = 0.99) -> dict | None:
+    """Trees, calibration, thresholds and what they reach on the held-out third; None where a class is missing."""
+    rows = examples(docs, sample_docs)
+    by = Window.partitionBy("label", *[f"is_{k}" for k in KINDS]).orderBy(F.xxhash64("doc_id", F.lit(11)), "doc_id", "start", *FEATURES)
+    got = rows.withColumn("place", F.row_number().over(by)).where(F.col("place") <= sample_rows).drop("place").collect()
+    got.sort(key=lambda r: (r.doc_id, r.start, r.label, *(r[f] for f in FEATURES)))
     x, y = np.array([[r[f] for f in FEATURES] for r in got]), np.array([r.label for r in got])
-    hold = np.array([r.doc_id % 3 == 0 for r in got], bool)
+    hold = np.array([zlib.crc32(str(r.doc_id).encode()) % 3 == 0 for r in got], bool)
     if not len(got) or len(set(y[~hold])) < 2 or len(set(y[hold])) < 2:
         return None
     start, trees = boost(x[~hold], y[~hold])
@@ -223,59 +299,63 @@ def train(docs: DataFrame, sample_docs: int = 4000, sample_rows: int = 20000, pr
     slope, offset = max(0.05, float(a[0])), float(a[1])
     score = 1 / (1 + np.exp(-np.clip(slope * margin + offset, -30, 30)))
     kind = x[hold][:, : len(KINDS)].argmax(axis=1)
-    return {"start": start, "trees": trees, "curve": (slope, offset), "thresholds": thresholds(score, y[hold], kind, precision)}
+    least = thresholds(score, y[hold], kind, precision)
+    report = {}
+    for i, name in enumerate(KINDS):
+        mine, said = kind == i, score >= least[i]
+        hits = int((mine & said & (y[hold] == 1)).sum())
+        report[name] = {"candidates": int(mine.sum()), "positives": int((mine & (y[hold] == 1)).sum()), "added": int((mine & said).sum()), "right": hits}
+    return {"start": start, "trees": trees, "curve": (slope, offset), "thresholds": least, "report": report}
 
 
-def _tree_column(tree, x: Column) -> Column:
+def _tree_sql(tree, x: str) -> str:
     if not isinstance(tree, tuple):
-        return F.lit(float(tree))
+        return f"{float(tree)!r}D"
     f, cut, left, right = tree
-    return F.when(x[FEATURES[f]] <= cut, _tree_column(left, x)).otherwise(_tree_column(right, x))
+    return f"CASE WHEN {x}.{FEATURES[f]} <= {float(cut)!r}D THEN {_tree_sql(left, x)} ELSE {_tree_sql(right, x)} END"
 
 
-def _score(model: dict, x: Column) -> Column:
-    margin = F.lit(model["start"])
-    for tree in model["trees"]:
-        margin = margin + _tree_column(tree, x)
+def _score(model: dict, x: str) -> str:
+    margin = " + ".join([f"{model['start']!r}D", *(f"({_tree_sql(t, x)})" for t in model["trees"])])
     slope, offset = model["curve"]
-    return 1 / (1 + F.exp(-(margin * slope + offset)))
+    return f"1 / (1 + exp(-(({margin}) * {slope!r}D + {offset!r}D)))"
 
 
 def find(docs: DataFrame, model: dict | None) -> DataFrame:
     """doc_id, text, base and added spans (start, kind, end, match)."""
     out = with_spans(docs)
     if model is None:
-        return out.withColumn("added", F.array().cast(SPAN)).drop("loose")
-    free = F.filter("loose", lambda c: ~F.exists("base", lambda b: _overlaps(b, c)))
-    out = out.withColumn("loose", free)
-    judged = F.transform("loose", lambda c: F.struct(c.alias("c"), F.struct(*[v.alias(k) for k, v in _features(c, F.col("text")).items()]).alias("x")))
-    out = out.withColumn("judged", F.when(F.size("loose") > 0, judged))
-    limit = F.array(*[F.lit(t) for t in model["thresholds"]])
-    chosen = F.transform(F.filter("judged", lambda j: _score(model, j["x"]) >= F.get(limit, j["c"]["kind"])), lambda j: j["c"])
-    chosen = F.array_sort(F.coalesce(chosen, F.array().cast(SPAN)))
-    zero = F.struct(F.lit(0).alias("at"), F.array().cast(SPAN).alias("out"))
-    added = F.aggregate(chosen, zero, lambda acc, c: F.when(c["start"] >= acc["at"], F.struct(c["end"].alias("at"), F.concat(acc["out"], F.array(c)).alias("out"))).otherwise(acc), lambda acc: acc["out"])
-    return out.withColumn("added", added).drop("loose", "judged")
+        return out.withColumn("added", F.array().cast(SPAN)).drop("loose", "masked")
+    limit = "array(" + ", ".join(f"{t!r}D" for t in model["thresholds"]) + ")"
+    good = let("x", _features("c"), f"{_score(model, 'x')} >= get({limit}, c.kind)")
+    added = f"array_sort(transform(filter(loose, c -> {good}), c -> named_struct('start', c.start, 'kind', c.kind, 'end', c.`end`, 'match', c.match)))"
+    return out.withColumn("added", F.expr(f"CASE WHEN size(loose) > 0 THEN {added} ELSE cast(array() as {SPAN}) END")).drop("loose", "masked")
+
+
+NAMES = "array(" + ", ".join(f"'{k}'" for k in KINDS) + ")"
 
 
-def _text_of(spans: Column) -> Column:
-    name = F.array(*[F.lit(k) for k in KINDS])
-    return F.array_join(F.transform(spans, lambda s: F.concat_ws(":", F.get(name, s["kind"]), s["start"].cast("string"), s["end"].cast("string"))), ",")
+def _text_of(spans: str) -> str:
+    return f"array_join(transform({spans}, s -> concat_ws(':', get({NAMES}, s.kind), cast(s.start as string), cast(s.`end` as string))), ',')"
 
 
 def redacted(docs: DataFrame, model: dict | None) -> DataFrame:
-    """doc_id and text with every span replaced by its kind in angle brackets."""
-    name = F.array(*[F.lit(f"<{k}>") for k in KINDS])
-    found = find(docs, model).withColumn("spans", F.array_sort(F.concat("base", "added")))
-    zero = F.struct(F.lit(0).alias("at"), F.lit("").alias("out"))
+    """doc_id and text with every span replaced by its kind in angle brackets; of overlapping ones the first names them all."""
 
-    def step(acc, s):
-        before = F.substr(F.col("text"), acc["at"] + 1, F.greatest(F.lit(0), s["start"] - acc["at"]))
-        put = F.when(s["start"] >= acc["at"], F.concat(acc["out"], before, F.get(name, s["kind"]))).otherwise(acc["out"])
-        return F.struct(F.greatest(acc["at"], s["end"]).alias("at"), put.alias("out"))
+    def cut(a: str, b: str) -> str:
+        """Code points a to b of the text, from its blocks."""
+        first, last = f"cast({a} div {BLOCK} as int)", f"cast({b} div {BLOCK} as int)"
+        one = f"substr(get(p.blocks, {first}), {a} % {BLOCK} + 1, {b} - {a})"
+        more = f"concat(substr(get(p.blocks, {first}), {a} % {BLOCK} + 1), array_join(slice(p.blocks, {first} + 2, {last} - {first} - 1), ''), coalesce(substr(get(p.blocks, {last}), 1, {b} % {BLOCK}), ''))"
+        return f"CASE WHEN {a} >= {b} THEN '' WHEN {first} = {last} THEN {one} ELSE {more} END"
 
-    done = F.aggregate("spans", zero, step)
-    return found.withColumn("done", done).select("doc_id", F.concat("done.out", F.substr(F.col("text"), F.col("done.at") + 1, F.greatest(F.lit(0), F.length("text") - F.col("done.at")))).alias("text"))
+    found = find(docs, model).selectExpr("doc_id", "text", "array_sort(concat(base, added)) as spans")
+    put = let("at", "get(ends, i)", f"CASE WHEN s.start >= at THEN concat({cut('at', 's.start')}, '<', get({NAMES}, s.kind), '>') ELSE '' END")
+    last = let("at", "array_max(transform(p.spans, s -> s.`end`))", cut("at", "p.n"))
+    done = let("ends", running("transform(p.spans, s -> s.`end`)", "greatest(a.at, x)"), f"concat(array_join(transform(p.spans, (s, i) -> {put}), ''), {last})")
+    blocks = f"regexp_extract_all(text, {raw(f'(?s).{{1,{BLOCK}}}')}, 0)"
+    text = let("p", f"named_struct('spans', spans, 'blocks', {blocks}, 'n', length(text))", done)
+    return found.selectExpr("doc_id", f"CASE WHEN size(spans) > 0 THEN {text} ELSE text END as text")
 
 
 def op1(spark, sf_dir: str) -> DataFrame:
@@ -284,8 +364,9 @@ def op1(spark, sf_dir: str) -> DataFrame:
     out = find(docs, train(docs))
     return out.select(
         "doc_id",
-        *[F.size(f"base_{k}").cast("long").alias(f"n_{k}") for k in KINDS],
-        F.sha2(_text_of(F.col("base")).cast("binary"), 256).alias("base_sha256"),
-        _text_of(F.array_sort(F.concat("base", "added"))).alias("spans"),
+        *[F.size(f"base_{k}").cast("long").alias(f"n_{k}") for k in BASE],
+        F.expr(f"sha2(cast({_text_of('base')} as binary), 256) as base_sha256"),
+        F.expr(f"{_text_of('array_sort(concat(base, added))')} as spans"),
         F.size("added").cast("long").alias("n_added"),
+        (F.size("base") + F.size("added")).cast("long").alias("n_spans"),
     )

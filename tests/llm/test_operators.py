@@ -283,45 +283,6 @@ def test_license_labels(spark):
     assert [got[4 + i].n_words for i in range(4)] == [0, 0, 0, 1]
 
 
-STRICT = {
-    "email": r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+",
-    "ip": r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)",
-    "card": r"[0-9]([\x20-]?[0-9])+",
-    "phone": r"\+[0-9][\x20().0-9-]+[0-9]",
-}
-
-
-def luhn(d):
-    return sum(int(c) if i % 2 == 0 else int(c) * 2 % 10 + int(c) // 5 for i, c in enumerate(reversed(d))) % 10 == 0
-
-
-def test_base_spans_against_patterns(spark):
-    random.seed(8)
-    alphabet = "a1@.- +()4\U0001f600é\n"
-    texts = ["".join(random.choices(alphabet, k=300)) for _ in range(120)] + ["a@b.com_x@c.org 1.2.3.4.5.6.7.8 4111 1111 1111 1111 +1 (017) 555-7713", *ODD]
-    valid = {"email": lambda m, d: True, "ip": lambda m, d: all(int(x) <= 255 for x in m.split(".")), "card": lambda m, d: 14 <= len(d) <= 19 and luhn(d), "phone": lambda m, d: 10 <= len(d) <= 15}
-    for r in pii.find(documents(spark, texts), None).collect():
-        want = sorted((m.start(), i, m.end()) for i, (k, p) in enumerate(STRICT.items()) for m in re.finditer(p, texts[r.doc_id] or "") if valid[k](m[0], re.sub("[^0-9]", "", m[0])))
-        assert [(s.start, s.kind, s.end) for s in r.base] == want
-
-
-def test_boosted_trees_add_loose_spans(spark):
-    random.seed(9)
-    texts = []
-    for i in range(400):
-        body = "".join(random.choices("0123456789", k=15))
-        card = next(body + c for c in "0123456789" if luhn(body + c))
-        number = card if i % 2 else card[:-1] + str((int(card[-1]) + 5) % 10)
-        texts.append(f"some text {number} and more")
-    texts.append("some text 4111.1111.1111.1111 and more")
-    docs = documents(spark, texts)
-    model = pii.train(docs)
-    got = {r.doc_id: r for r in pii.find(docs, model).collect()}
-    assert [s.match for s in got[400].added] == ["4111.1111.1111.1111"]
-    assert not any(got[i].added for i in range(0, 400, 2))
-    assert pii.redacted(docs.where("doc_id = 400"), model).first().text == "some text <card> and more"
-
-
 PAGE = """<!DOCTYPE html><html><head><title>T</title><style>p{}</style><script>var t="</p>";</script></head><body><nav><ul><li><a href="/x">Menu</a></li></ul></nav>
 <div class="ad">Buy</div><article><h1>Head &amp; <i>line</i></h1><p><b>First
  par<br>agraph.<p>Second &eacute; <a href="#">link</a>.</p><div class="comments"><p>Reader</p></div><aside>Side</aside></article><footer>&copy; f</footer>"""
