@@ -1,7 +1,7 @@
 """What the operators share: reading tables, staging results, cutting batches.
 
-Operators take DataFrames and select the columns they need first, so extra
-columns (whatever their names) never reach them.
+Operators take DataFrames and select the columns they need first, or give all
+columns private names, so extra columns (whatever their names) never reach them.
 """
 
 from __future__ import annotations
@@ -11,6 +11,7 @@ import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 #: Bytes of text that a Python worker turns into word lists at once.
 SLICE_BYTES = 1_000_000
@@ -72,6 +73,40 @@ def fixed_order(df: DataFrame) -> DataFrame:
     return df if plain else staged(df, "rows")
 
 
+def with_value(rows: DataFrame, values: DataFrame, key: str, heavy: int = 1024) -> DataFrame:
+    """rows with the other columns of values (one row a key), null where there is none.
+
+    Keys that hold over 1 / heavy of all rows are fewer than `heavy`: their values are
+    broadcast. Rows without a key are not dealt out at all.
+    """
+    keyed = rows.where(F.col(key).isNotNull())
+    counts = keyed.groupBy(F.col(key).alias("_hot")).agg(F.count(F.lit(1)).alias("_n"))
+    total = keyed.count()
+    hot = counts.where(F.col("_n") * heavy > total).select("_hot")
+    some = F.broadcast(hot.join(values, F.col("_hot") == F.col(key), "left").drop(key))
+    added = [c for c in values.columns if c != key]
+    light = keyed.join(F.broadcast(hot), F.col(key) == F.col("_hot"), "left_anti").join(values, key, "left").select(*rows.columns, *added)
+    heavy_rows = keyed.join(some, F.col(key) == F.col("_hot")).select(*rows.columns, *added)
+    none = rows.where(F.col(key).isNull()).select(*rows.columns, *[F.lit(None).cast(values.schema[c].dataType).alias(c) for c in added])
+    return light.unionByName(heavy_rows).unionByName(none)
+
+
+def private(docs: DataFrame, *wanted: str) -> tuple[DataFrame, list[str]]:
+    """docs with columns c0, c1, ..., and the names that the wanted ones got (same name first, then whatever the case): no name can clash."""
+    names = docs.columns
+    low = [n.lower() for n in names]
+    found = [names.index(w) if w in names else low.index(w.lower()) if w.lower() in low else -1 for w in wanted]
+    if min(found, default=0) < 0:
+        raise ValueError(f"no column {wanted[found.index(-1)]}")
+    return docs.toDF(*[f"c{i}" for i in range(len(names))]), [f"c{i}" for i in found]
+
+
+def public(df: DataFrame, names: list[str], *added: str) -> DataFrame:
+    """The private columns under their own names, then the added ones; own columns of an added one's name give way."""
+    taken = {a.lower() for a in added}
+    return df.select(*[F.col(f"c{i}").alias(n) for i, n in enumerate(names) if n.lower() not in taken], *added)
+
+
 def slices(batch, column: str, most: int = SLICE_BYTES):
     """Cuts an Arrow batch into runs of rows whose texts hold about `most` bytes."""
     import numpy as np

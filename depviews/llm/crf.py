@@ -9,7 +9,8 @@ rows, is the document's score.
 
 Null and empty texts are one empty line and get a score. Repeated rows are
 scored one by one. Fitting uses at most `most` labelled documents (those with
-the smallest hash of doc_id); conflicting labels count as the lower one. With
+the smallest hash of doc_id) with at most `most_lines` lines together, and none with over a
+hundredth of those; conflicting labels count as the lower one. With
 fewer than two classes the score is the share of label 1 (1 without labels).
 """
 
@@ -19,7 +20,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from depviews.llm.common import slices, table, utf8
+from depviews.llm.common import private, public, slices, staged, table, utf8
 
 MOST = 3000
 #: Byte classes: other, lower-case letter, upper-case letter, digit, space, sentence mark, pipe, symbol, non-ASCII.
@@ -161,11 +162,19 @@ def _featurize(batches):
             yield pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("quality"), pa.array([p[0] for p in parts], pa.binary()), pa.array([p[1] for p in parts], pa.binary())], names=["doc_id", "quality", "x", "length"])
 
 
-def train(docs: DataFrame, labels: DataFrame, most: int = MOST) -> dict:
-    """Fits on at most `most` labelled documents outside the held-out fifth."""
+def train(docs: DataFrame, labels: DataFrame, most: int = MOST, most_lines: int = 200_000) -> dict:
+    """Fits on at most `most` labelled documents outside the held-out fifth, of at most `most_lines` lines together and a hundredth of that each."""
     given = labels.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("quality").cast("int").alias("quality")).where(F.col("quality").isin(0, 1) & ~held_out("doc_id"))
     given = given.groupBy("doc_id").agg(F.min("quality").alias("quality")).orderBy(F.xxhash64("doc_id", F.lit(3)), "doc_id").limit(most)
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).join(F.broadcast(given), "doc_id")
+    n = F.coalesce(F.length("text") - F.length(F.replace("text", F.lit("\n"), F.lit(""))), F.lit(0)) + 1
+    rows = staged(rows.withColumn("n", n).where(F.col("n") <= most_lines // 100), "labelled")
+    room, chosen = most_lines, []
+    for r in rows.select("doc_id", "n").distinct().orderBy(F.xxhash64("doc_id", F.lit(3)), "doc_id", "n").limit(most).collect():
+        if r.n <= room:
+            room -= r.n
+            chosen.append(r.doc_id)
+    rows = rows.where(F.col("doc_id").isin(chosen)).select("doc_id", "text", "quality").orderBy(F.xxhash64("doc_id", F.lit(3)), "doc_id", "text").limit(most)
     got = sorted(rows.mapInArrow(_featurize, "doc_id long, quality int, x binary, length binary").collect(), key=lambda r: (r.doc_id, bytes(r.x)))
     label = np.array([r.quality for r in got], float)
     if len(set(label)) < 2:
@@ -199,14 +208,15 @@ def _scorer(model: dict, fixed: list[str]):
     return score
 
 
+def _scored(docs: DataFrame, model: dict) -> DataFrame:
+    own, (text,) = private(docs, "text")
+    own = own.withColumnRenamed(text, "text")
+    return own.mapInArrow(_scorer(model, own.columns), own.withColumn("score", F.lit(0.0)).schema).withColumnRenamed("text", text)
+
+
 def scored(docs: DataFrame, model: dict) -> DataFrame:
-    """The documents with a score from 0 to 1."""
-    names = docs.columns
-    own = docs.select(*[F.col(c).alias("text" if c == "text" else f"c{i}") for i, c in enumerate(names)])
-    if "text" not in names:
-        raise ValueError("documents have a text column")
-    out = own.mapInArrow(_scorer(model, own.columns), own.withColumn("score", F.lit(0.0)).schema)
-    return out.select(*[F.col("text" if c == "text" else f"c{i}").alias(c) for i, c in enumerate(names)], "score")
+    """The documents with a score from 0 to 1; an own column `score` gives way."""
+    return public(_scored(docs, model), docs.columns, "score")
 
 
 def op6(spark, sf_dir: str) -> DataFrame:
@@ -219,6 +229,4 @@ def op6(spark, sf_dir: str) -> DataFrame:
 
 def good_documents(docs: DataFrame, labels: DataFrame, least: float = 0.3) -> DataFrame:
     """The documents that the classifier does not reject, with their own columns."""
-    names = docs.columns
-    out = scored(docs, train(docs, labels))
-    return out.where(F.col("score") >= least).select(*names)
+    return public(_scored(docs, train(docs, labels)).where(F.col("score") >= least), docs.columns)

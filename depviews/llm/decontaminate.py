@@ -19,7 +19,7 @@ import hashlib
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from depviews.llm.common import alnum_words, slices, table, utf8
+from depviews.llm.common import alnum_words, private, public, slices, table, utf8
 
 WINDOW = 10
 
@@ -135,7 +135,7 @@ def _digest(batches):
 
 def clean_documents(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
     """The documents without any benchmark window, with the columns they came with."""
-    names = docs.columns
-    own = docs.select(*[F.col(c).alias("text" if c == "text" else f"c{i}") for i, c in enumerate(names)])
+    own, (text,) = private(docs, "text")
+    own = own.withColumnRenamed(text, "text")
     hits = benchmark_hits(own, benchmark, own.columns)
-    return hits.where(F.size("spans") == 0).select(*[F.col("text" if c == "text" else f"c{i}").alias(c) for i, c in enumerate(names)])
+    return public(hits.where(F.size("spans") == 0).withColumnRenamed("text", text), docs.columns)

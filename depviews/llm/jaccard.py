@@ -44,7 +44,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from depviews.llm.common import discard, fixed_order, gram_hashes, hashed, slices, space_words, staged, table, utf8
+from depviews.llm.common import discard, fixed_order, gram_hashes, hashed, private, public, slices, space_words, staged, table, utf8, with_value
 
 WORDS, PERCENT = 5, 75
 
@@ -507,24 +507,6 @@ def parts_for(docs: DataFrame) -> int:
     return min(1 << 16, max(2, int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")), min(size, 1 << 50) >> 24))
 
 
-def with_value(rows: DataFrame, values: DataFrame, key: str, heavy: int = 1024) -> DataFrame:
-    """rows with the other columns of values (one row a key), null where there is none.
-
-    Keys that hold over 1 / heavy of all rows are fewer than `heavy`: their values are
-    broadcast. Rows without a key are not dealt out at all.
-    """
-    keyed = rows.where(F.col(key).isNotNull())
-    counts = keyed.groupBy(F.col(key).alias("_hot")).agg(F.count(F.lit(1)).alias("_n"))
-    total = keyed.count()
-    hot = counts.where(F.col("_n") * heavy > total).select("_hot")
-    some = F.broadcast(hot.join(values, F.col("_hot") == F.col(key), "left").drop(key))
-    added = [c for c in values.columns if c != key]
-    light = keyed.join(F.broadcast(hot), F.col(key) == F.col("_hot"), "left_anti").join(values, key, "left").select(*rows.columns, *added)
-    heavy_rows = keyed.join(some, F.col(key) == F.col("_hot")).select(*rows.columns, *added)
-    none = rows.where(F.col(key).isNull()).select(*rows.columns, *[F.lit(None).cast(values.schema[c].dataType).alias(c) for c in added])
-    return light.unionByName(heavy_rows).unionByName(none)
-
-
 def linked(docs: DataFrame, k: int = WORDS, percent: int = PERCENT, region_bytes: int = 24 << 20) -> tuple[DataFrame, DataFrame]:
     """Rows (doc_id, tag, n_shingles, key) of all documents, and the root of every class (key) that is not its own. Expects doc_id, text, tag."""
     docs = fixed_order(docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), F.col("tag").cast("long").alias("tag")))
@@ -578,19 +560,17 @@ def one_of_each(docs: DataFrame) -> DataFrame:
     Rows that repeat an id and a text are one document, and the least of them by its columns' JSON stays.
     Documents with an empty set stay, all of them.
     """
-    names = docs.columns
-    own = docs.select(*[F.col(c).alias(f"c{i}") for i, c in enumerate(names)])
-    own = own.withColumns({"doc_id": F.col(f"c{names.index('doc_id')}").cast("long"), "text": F.col(f"c{names.index('text')}").cast("string")})
-    own = own.withColumn("tag", F.xxhash64("text"))
+    own, (doc_id, text) = private(docs, "doc_id", "text")
+    columns = own.columns
+    own = own.withColumns({"doc_id": F.col(doc_id).cast("long"), "text": F.col(text).cast("string")}).withColumn("tag", F.xxhash64("text"))
     rows = grouped(*linked(own.select("doc_id", "text", "tag"))).where("key is not null")
     gone = rows.where(~F.struct("doc_id", "tag").eqNullSafe(F.col("first"))).select(F.col("doc_id").alias("gone_id"), F.col("tag").alias("gone_tag")).distinct()
     same = lambda a, b: F.col("doc_id").eqNullSafe(F.col(a)) & (F.col("tag") == F.col(b))
     left = own.join(gone, same("gone_id", "gone_tag"), "left_anti")
     again = rows.groupBy("doc_id", "tag").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select(F.col("doc_id").alias("again_id"), F.col("tag").alias("again_tag"))
     again = staged(again, "repeated")
-    columns = [f"c{i}" for i in range(len(names))]
     if again.limit(1).count():
         one = left.join(again, same("again_id", "again_tag"), "left_semi").withColumn("row", F.struct(*columns))
         one = one.groupBy("doc_id", "tag").agg(F.min_by("row", F.to_json("row")).alias("row")).select("row.*")
         left = left.join(again, same("again_id", "again_tag"), "left_anti").select(*columns).union(one)
-    return left.select(*[F.col(f"c{i}").alias(c) for i, c in enumerate(names)])
+    return public(left, docs.columns)

@@ -15,14 +15,12 @@ a piece holds an earlier copy of each of its lines.
 
 Lines end at line feeds. Null and empty texts have no pieces and stay as they
 are; pieces of blank lines alone stay. Repeated rows are deduplicated against
-each other: rows with one doc_id are told apart by their text's hash, and equal
-rows by nothing, so they are judged alike, as one. No rows give no rows.
-
-Work in two rounds over the texts. The first moves 8 bytes of hash a piece
-and counts; the second moves the SHA-256 of those pieces alone whose hash
-occurred again, and compares them by it: 32 bytes a piece, however long it is. Counts are
-summed before the shuffle; the joins are plain equi-joins that the engine may
-split when a key is hot.
+each other: rows with one doc_id are told apart by their text's hash, and of
+rows that repeat both one is judged like any other, and the rest are copies of it. No rows give no rows.
+
+Every piece is known by the SHA-256 of its bytes: 32 bytes a piece, however long
+it is, are compared over the corpus. Counts and first places are summed before the shuffle;
+digests with many copies are looked up by broadcast, the others by an equi-join.
 """
 
 from __future__ import annotations
@@ -30,14 +28,11 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from depviews.llm.common import hashed, slices, staged, table, utf8
+from depviews.llm.common import hashed, private, public, slices, staged, table, utf8, with_value
 
 SPAN, DIVISOR, LEAST, LONG = 2, 3, 2, 50
-#: Slots of the filter that limits the second round: 2 MB, whatever the corpus.
-BITS = 1 << 24
-#: An odd factor of the hash of a run of lines, and its inverse modulo 2^64.
+#: An odd factor of the rolling hash.
 MIX = 0x9E3779B97F4A7C15
-UNMIX = pow(MIX, -1, 1 << 64)
 
 
 def _cut(lines, h, span, divisor, least):
@@ -86,7 +81,7 @@ def passages(words, bounds, least: int = LONG):
 
 
 def pieces(texts: list[list[bytes]]):
-    """Text, first line, end line and hash of all that may be removed, without repeats, in order."""
+    """Text, first line and end line of all that may be removed, without repeats, in order."""
     import numpy as np
 
     lines = [x for p in texts for x in p]
@@ -101,14 +96,8 @@ def pieces(texts: list[list[bytes]]):
     held = total[end] > total[first]  # not of blank lines alone
     both = np.unique(first[held] << 31 | end[held])
     first, end = both >> 31, both & 0x7FFFFFFF
-    power, back = (np.concatenate([np.ones(1, np.uint64), np.cumprod(np.full(len(lines), m, np.uint64))]) for m in (MIX, UNMIX))
-    sums = np.concatenate([np.zeros(1, np.uint64), np.cumsum((h + np.uint64(1)) * power[:-1], dtype=np.uint64)])
-    value = (sums[end] - sums[first]) * back[first]
-    value ^= value >> np.uint64(32)
-    value *= np.uint64(0xD6E8FEB86659FD93)
-    value ^= value >> np.uint64(32)
     text = np.searchsorted(bounds, first, "right") - 1
-    return text, first - bounds[text], end - bounds[text], value.view(np.int64)
+    return text, first - bounds[text], end - bounds[text]
 
 
 def _walk(batches):
@@ -119,55 +108,24 @@ def _walk(batches):
             yield b, lines, pieces(lines)
 
 
-def _hashes(batches):
-    import pyarrow as pa
-
-    for _, _, (_, _, _, value) in _walk(batches):
-        yield pa.RecordBatch.from_arrays([pa.array(value)], names=["h"])
-
-
-def _candidates(bits):
-    """Digests of pieces whose hash may have occurred again; bits: a fixed-size filter of such hashes."""
-
-    def run(batches):
-        import hashlib
-
-        import numpy as np
-        import pyarrow as pa
+def _digests(batches):
+    """SHA-256 and place of every piece; pieces that a text repeats in itself come once for each place."""
+    import hashlib
 
-        flags = np.frombuffer(bits, np.uint8)
-        for b, lines, (text, first, end, value) in _walk(batches):
-            slot = value & (BITS - 1)
-            again = np.flatnonzero(flags[slot >> 3] >> (slot & 7).astype(np.uint8) & 1)
-            text, first, end = text[again], first[again], end[again]
-            digest = [hashlib.sha256(b"\n".join(lines[i][s:e])).digest() for i, s, e in zip(text.tolist(), first.tolist(), end.tolist())]
-            columns = [b.column("doc_id").take(pa.array(text)), b.column("tag").take(pa.array(text)), pa.array(first, pa.int32()), pa.array(end, pa.int32()), pa.array(digest, pa.binary())]
-            yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "tag", "first", "end", "digest"])
-
-    return run
-
-
-def _filter_bits(repeated: DataFrame) -> bytes:
-    """One bit a slot of hashes: BITS / 8 bytes at any size of corpus; a full filter only lets more chunks through."""
-    import numpy as np
+    import pyarrow as pa
 
-    slot = F.col("h").bitwiseAND(F.lit(BITS - 1))
-    words = repeated.groupBy(F.shiftright(slot, 5).alias("word")).agg(F.bit_or(F.expr(f"shiftleft(1L, cast(h & 31 as int))")).alias("bits"))
-    out = np.zeros(BITS // 32, np.uint32)
-    for r in words.collect():  # at most BITS / 32 rows
-        out[r.word] = r.bits
-    return out.tobytes()
+    for b, lines, (text, first, end) in _walk(batches):
+        digest = [hashlib.sha256(b"\n".join(lines[i][s:e])).digest() for i, s, e in zip(text.tolist(), first.tolist(), end.tolist())]
+        columns = [b.column("doc_id").take(pa.array(text)), b.column("tag").take(pa.array(text)), pa.array(first, pa.int32()), pa.array(end, pa.int32()), pa.array(digest, pa.binary())]
+        yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "tag", "first", "end", "digest"])
 
 
 def repeated_pieces(docs: DataFrame) -> DataFrame:
     """doc_id, tag, removed: first and end line of the pieces to take out of each document. Expects doc_id, tag and text."""
-    hashes = docs.select("text").mapInArrow(_hashes, "h long")
-    repeated = hashes.groupBy("h").agg(F.count(F.lit(1)).alias("n")).where("n > 1")
-    bits = _filter_bits(repeated)
-    found = staged(docs.mapInArrow(_candidates(bits), "doc_id long, tag long, first int, end int, digest binary"), "chunks")
+    found = staged(docs.mapInArrow(_digests, "doc_id long, tag long, first int, end int, digest binary"), "pieces")
     where = F.struct("doc_id", "tag", "first")
-    groups = found.groupBy(F.col("digest").alias("same")).agg(F.count(F.lit(1)).alias("n"), F.min(where).alias("kept")).where("n > 1").drop("n")
-    again = found.join(groups, F.col("digest") == F.col("same")).where(~where.eqNullSafe(F.col("kept")))
+    groups = found.groupBy("digest").agg(F.count(F.lit(1)).alias("n"), F.min(where).alias("kept")).where("n > 1").select("digest", "kept")
+    again = with_value(found, staged(groups, "repeated"), "digest").where(F.col("kept").isNotNull() & ~where.eqNullSafe(F.col("kept")))
     return again.groupBy("doc_id", "tag").agg(F.collect_set(F.struct("first", "end")).alias("removed"))
 
 
@@ -188,9 +146,10 @@ def _rewrite(batches):
     for batch in batches:
         for b in slices(batch, "text"):
             texts, was, gone, runs = [], [], [], []
-            for data, present, removed in zip(utf8(b, "text"), b.column("text").is_valid().to_pylist(), b.column("removed").to_pylist()):
+            for data, present, removed, copy in zip(utf8(b, "text"), b.column("text").is_valid().to_pylist(), b.column("removed").to_pylist(), b.column("copy").to_pylist()):
                 lines = data.split(b"\n") if data else []
-                cut = _runs((x["first"], x["end"]) for x in removed or ())
+                whole = copy and data.strip() and (len(lines) >= LEAST or is_long(data))
+                cut = [(0, len(lines))] if whole else _runs((x["first"], x["end"]) for x in removed or ())
                 kept, at = [], 0
                 for s, e in cut:
                     kept += lines[at:s]
@@ -199,25 +158,43 @@ def _rewrite(batches):
                 was.append(len(lines))
                 gone.append(sum(e - s for s, e in cut))
                 runs.append([{"first": s, "end": e} for s, e in cut])
-            fixed = [b.column(c) for c in b.schema.names if c not in ("text", "removed")]
-            names = [c for c in b.schema.names if c not in ("text", "removed")]
+            fixed = [b.column(c) for c in b.schema.names if c not in ("text", "removed", "copy")]
+            names = [c for c in b.schema.names if c not in ("text", "removed", "copy")]
             yield pa.RecordBatch.from_arrays(
                 [*fixed, pa.array(texts, pa.binary()).cast(pa.string()), pa.array(was, pa.int64()), pa.array(gone, pa.int64()), pa.array(runs, pa.list_(pa.struct([("first", pa.int32()), ("end", pa.int32())])))],
                 names=[*names, "text", "n_lines", "n_removed", "removed_lines"],
             )
 
 
+def copies(own: DataFrame) -> DataFrame:
+    """Rows with `copy`: whether a row with its doc and tag came before."""
+    again = own.groupBy(F.col("doc").alias("d"), F.col("tag").alias("t")).agg(F.count(F.lit(1)).alias("n")).where("n > 1").drop("n")
+    again = staged(again, "repeated-rows")
+    if not again.limit(1).count():
+        return own.withColumn("copy", F.lit(False))
+    same = F.col("doc").eqNullSafe(F.col("d")) & (F.col("tag") == F.col("t"))
+    rows = staged(own.join(again, same, "left_semi").withColumn("row", F.monotonically_increasing_id()), "repeated-rows")
+    first = rows.groupBy("doc", "tag").agg(F.min("row").alias("row")).select("row").withColumn("one", F.lit(True))
+    rows = rows.join(first, "row", "left").withColumn("copy", F.col("one").isNull()).drop("row", "one")
+    return own.join(again, same, "left_anti").withColumn("copy", F.lit(False)).unionByName(rows)
+
+
+def _deduplicated(docs: DataFrame) -> tuple[DataFrame, str]:
+    """Private columns with text (under its private name), n_lines, n_removed and removed_lines."""
+    own, (doc_id, text) = private(docs, "doc_id", "text")
+    own = own.withColumnRenamed(text, "text").withColumn("doc", F.col(doc_id).cast("long")).withColumn("tag", F.xxhash64("text"))
+    removed = repeated_pieces(own.select(F.col("doc").alias("doc_id"), "tag", "text"))
+    removed = removed.select(F.col("doc_id").alias("r_doc"), F.col("tag").alias("r_tag"), "removed")
+    out = copies(own).join(removed, F.col("doc").eqNullSafe(F.col("r_doc")) & (F.col("tag") == F.col("r_tag")), "left").drop("doc", "tag", "r_doc", "r_tag")
+    kinds = dict(own.dtypes)
+    fixed = [c for c in own.columns if c not in ("text", "doc", "tag")]
+    schema = ", ".join([*(f"{c} {kinds[c]}" for c in fixed), "text string, n_lines long, n_removed long, removed_lines array<struct<first:int,end:int>>"])
+    return out.select(*fixed, "text", "removed", "copy").mapInArrow(_rewrite, schema).withColumnRenamed("text", text), text
+
+
 def deduplicated(docs: DataFrame) -> DataFrame:
-    """The documents' columns, with text shortened, and n_lines, n_removed and removed_lines (first line, end)."""
-    names = docs.columns
-    own = docs.select(*[F.col(c).alias("text" if c == "text" else f"c{i}") for i, c in enumerate(names)])
-    own = own.withColumn("doc", F.col(f"c{names.index('doc_id')}").cast("long")).withColumn("at", F.xxhash64("text"))
-    removed = repeated_pieces(own.select(F.col("doc").alias("doc_id"), F.col("at").alias("tag"), "text"))
-    out = own.join(removed, F.col("doc").eqNullSafe(F.col("doc_id")) & (F.col("at") == F.col("tag")), "left").drop("doc", "at", "doc_id", "tag")
-    fixed = [c for c in own.columns if c not in ("text", "doc", "at")]
-    schema = ", ".join([*(f"{c} {dict(own.dtypes)[c]}" for c in fixed), "text string, n_lines long, n_removed long, removed_lines array<struct<first:int,end:int>>"])
-    out = out.select(*fixed, "text", "removed").mapInArrow(_rewrite, schema)
-    return out.select(*[F.col("text" if c == "text" else f"c{i}").alias(c) for i, c in enumerate(names)], "n_lines", "n_removed", "removed_lines")
+    """The documents' columns, with text shortened, and n_lines, n_removed and removed_lines (first line, end); own columns of these names give way."""
+    return public(_deduplicated(docs)[0], docs.columns, "n_lines", "n_removed", "removed_lines")
 
 
 def op7(spark, sf_dir: str) -> DataFrame:
@@ -227,7 +204,9 @@ def op7(spark, sf_dir: str) -> DataFrame:
 
 def deduplicated_documents(docs: DataFrame) -> DataFrame:
     """The documents with their own columns; those of which only white space is left go, n_chars follows the text."""
-    out = deduplicated(docs).where((F.col("n_removed") == 0) | F.col("text").rlike(r"\S"))
+    out, text = _deduplicated(docs)
+    out = out.where((F.col("n_removed") == 0) | F.col(text).rlike(r"\S"))
     if "n_chars" in docs.columns:
-        out = out.withColumn("n_chars", F.when(F.col("n_removed") > 0, F.length("text").cast(docs.schema["n_chars"].dataType)).otherwise(F.col("n_chars")))
-    return out.select(*docs.columns)
+        n = f"c{docs.columns.index('n_chars')}"
+        out = out.withColumn(n, F.when(F.col("n_removed") > 0, F.length(text).cast(docs.schema["n_chars"].dataType)).otherwise(F.col(n)))
+    return public(out, docs.columns)

@@ -21,7 +21,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from depviews.llm.common import staged, table
+from depviews.llm.common import private, public, staged, table
 
 SPACE = r" \t\n\x0B\f\r"
 
@@ -76,9 +76,10 @@ def apportion(votes: DataFrame, group: list[str], key: str, vote: str, seats: st
 
 
 def mix(docs: DataFrame, keep: list[str], weights: tuple[int, ...] = (1, 2, 3), repeats: int = 3, block_words: int = 4, shard_rows: int = 5_000, seed: int = 7) -> DataFrame:
-    """The kept columns with size, source_size, target and taken (words the mix takes, repeats counted)."""
-    kept = [F.col(c).alias(f"k{i}") for i, c in enumerate(keep)]
-    rows = docs.select(*kept, F.col("doc_id").alias("id"), F.col("source").cast("string").alias("source"), word_count(F.col("text")).alias("size"))
+    """The kept columns with size, source_size, target and taken (words the mix takes, repeats counted); own columns of these names give way."""
+    own, (doc_id, source, text, *kept) = private(docs, "doc_id", "source", "text", *keep)
+    kept = [F.col(c).alias(f"k{i}") for i, c in enumerate(kept)]
+    rows = own.select(*kept, F.col(doc_id).alias("id"), F.col(source).cast("string").alias("source"), word_count(F.col(text)).alias("size"))
     if "text" not in keep:  # few bytes a row: count words once
         rows = staged(rows, "sizes")
     targets = source_targets(rows.select("source", "size"), weights, repeats)
@@ -98,7 +99,8 @@ def mix(docs: DataFrame, keep: list[str], weights: tuple[int, ...] = (1, 2, 3),
     rounds = F.when(F.col("shard_size") > 0, F.expr("quota div shard_size")).otherwise(F.lit(0))
     rest = F.col("quota") - rounds * F.col("shard_size")
     taken = rounds * F.col("size") + F.least(F.col("size"), F.greatest(F.lit(0), rest - before))
-    return at.select(*[F.col(f"k{i}").alias(c) for i, c in enumerate(keep)], "size", "source_size", "target", taken.cast("long").alias("taken"))
+    at = at.withColumn("taken", taken.cast("long"))
+    return public(at.withColumnsRenamed({f"k{i}": f"c{i}" for i in range(len(keep))}), keep, "size", "source_size", "target", "taken")
 
 
 def op5(spark, sf_dir: str) -> DataFrame:

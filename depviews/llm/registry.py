@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from depviews.llm import crf, decontaminate, html, jaccard, licenses, linechunks, maxscore, mixing, pii, warc
+from depviews.llm.common import alnum_words
 
 
 def queries() -> dict:
@@ -77,5 +78,39 @@ from d left join c using (doc_id) left join t using (doc_id)
 """
 
 
+def license_sql(share: float = 0.75, stretch: float = 1.5, drift: int = 4) -> str:
+    """The license scan by joins on the words themselves."""
+    quoted = lambda words: "[" + ", ".join("'" + w.replace("'", "''") + "'" for w in words) + "]"
+    templates = ", ".join(f"('{name}', {quoted([w.decode() for w in alnum_words(text.encode())])})" for name, text in licenses.TEMPLATES.items())
+    phrases = ", ".join(f"({quoted(p.split())}, '{label}')" for p, label in licenses.PHRASES.items())
+    k = licenses.K
+    return f"""
+with d as (
+  select doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\\x00-\\x2F\\x3A-\\x60\\x7B-\\x7F]+') as w from documents),
+t(template, tw) as (values {templates}),
+p(pw, label) as (values {phrases}),
+g as (select doc_id, i - 1 as pos, array_to_string(w[i : i + {k - 1}], ' ') as gram from (select doc_id, w, unnest(range(1, len(w) - {k - 2})) as i from d where len(w) >= {k})),
+tg as (select template, i - 1 as t_pos, array_to_string(tw[i : i + {k - 1}], ' ') as gram from (select template, tw, unnest(range(1, len(tw) - {k - 2})) as i from t)),
+l as (select doc_id, template, pos - t_pos as diagonal, min(pos) as a, max(pos) as b from g join tg using (gram) group by all),
+f as (select *, case when diagonal - lag(diagonal) over (partition by doc_id, template order by diagonal) <= {drift} then 0 else 1 end as far from l),
+n as (select *, sum(far) over (partition by doc_id, template order by diagonal) as run from f),
+r as (select doc_id, template, list(diagonal) as diagonals, min(a) as a, max(b) + {k - 1} as b from n group by doc_id, template, run),
+c as (
+  select r.doc_id, r.template,
+         len(list_filter(range(0, len(tw)), lambda i: len(list_filter(diagonals, lambda x: i + x >= a and w[i + x + 1] = tw[i + 1])) > 0)) / len(tw) as share
+  from r join t using (template) join d using (doc_id) where b - a + 1 <= len(tw) * {stretch}),
+m as (select doc_id, max(share) as best, list(template) as found from c where share >= {share} group by doc_id),
+s as (
+  select doc_id, i - 1 as pos, label from (select doc_id, w, pw, label, unnest(range(1, len(w) - len(pw) + 2)) as i from d, p where list_has_all(w, pw))
+  where w[i : i + len(pw) - 1] = pw),
+b as (select doc_id, count(*) as n_base, min(pos) as first_word, max(pos) as last_word, list_distinct(list(label)) as base from s group by doc_id)
+select d.doc_id, len(d.w)::bigint as n_words, coalesce(n_base, 0) as n_base, first_word::bigint as first_word, last_word::bigint as last_word,
+       array_to_string(list_sort(coalesce(base, [])), ',') as base_labels,
+       array_to_string(list_sort(list_distinct(list_concat(coalesce(base, []), coalesce(found, [])))), ',') as labels,
+       case when n_base > 0 then 1.0::double else coalesce(best, 0.0)::double end as score
+from d left join b using (doc_id) left join m using (doc_id)
+"""
+
+
 def oracle_sql() -> dict:
-    return {"op2_warc": ARCHIVE_SQL, "op3_jaccard_join": LINKED_SQL, "op8_maxscore": TOP_SQL, "op9_decontamination": HITS_SQL}
+    return {"op4_licenses": license_sql(), "op2_warc": ARCHIVE_SQL, "op3_jaccard_join": LINKED_SQL, "op8_maxscore": TOP_SQL, "op9_decontamination": HITS_SQL}

@@ -2,10 +2,12 @@
 
 The reader gets a file that can be read at offsets. It finds the end record,
 follows the ZIP64 locator where there is one, parses the central directory and
-locates each stored member's bytes by its local header. A member named
-indexes/*.cdxj lists (record id, member, offset, length); records are then
-fetched one by one by range, without extracting a member. A record is one gzip
-member holding WARC headers, a block and nothing else.
+locates each stored member's bytes by its local header. Members named
+indexes/*.cdxj or *.cdx (also as .gz) hold CDXJ lines: a sortable key, a time
+and JSON with offset, length and filename; records are then fetched one by one by
+range, without extracting a member. A record may be a gzip member or plain. Archives of
+other writers are read as well: records without a page's number give a null page_id, and
+digests are compared where they are SHA-256 in hexadecimal.
 
 Writing: pages with equal payloads of at least `least` bytes share one
 response, that of the smallest page_id; the others are revisits with its
@@ -21,10 +23,12 @@ through Arrow's file systems (local, HDFS, S3, GCS, Azure).
 
 from __future__ import annotations
 
+import datetime
 import gzip
 import hashlib
 import io
 import json
+import re
 import struct
 import uuid
 import zlib
@@ -35,6 +39,8 @@ from pyspark.sql import functions as F
 from depviews.llm.common import new_folder, slices, staged, table
 
 LEAST = 100
+#: What a page's record is named by.
+PAGE = "urn:page:"
 #: Signatures of the ZIP format.
 LOCAL, CENTRAL, END, END64, LOCATOR = b"PK\x03\x04", b"PK\x01\x02", b"PK\x05\x06", b"PK\x06\x06", b"PK\x06\x07"
 BIG16, BIG32 = 0xFFFF, 0xFFFFFFFF
@@ -152,53 +158,94 @@ class ZipWriter:
         self._put(END + struct.pack("<HHHHIIH", 0, 0, BIG16 if wide else count, BIG16 if wide else count, BIG32 if wide else length, BIG32 if wide else start, 0))
 
 
-def record(page_id, url: str, payload: bytes, digest: str, refers_to) -> bytes:
+def surt(url: str) -> str:
+    """The sortable key of a URL: the host's labels from the right, then path and query, lower-cased."""
+    host, slash, path = (url or "").split("://", 1)[-1].partition("/")
+    host, colon, port = host.rpartition("@")[2].partition(":")
+    labels = ",".join(reversed([x for x in host.lower().removeprefix("www.").split(".") if x]))
+    return re.sub(r"\s", "%20", f"{labels}{colon}{port}){slash or '/'}{path.partition('#')[0].lower()}") if labels else "-"
+
+
+def record(page_id, url: str, payload: bytes, digest: str, refers_to, date: str) -> bytes:
     """One gzip member: a response with its payload, or a revisit with the headers alone."""
     revisit = refers_to is not None
     http = b"HTTP/1.1 200 OK\r\nContent-Type: text/html; charset=utf-8\r\nContent-Length: %d\r\n\r\n" % len(payload)
     block = http if revisit else http + payload
     head = {
         "WARC-Type": "revisit" if revisit else "response",
-        "WARC-Record-ID": f"<urn:page:{'' if page_id is None else page_id}>",
+        "WARC-Record-ID": f"<{PAGE}{'' if page_id is None else page_id}>",
+        "WARC-Date": date,
         "WARC-Target-URI": (url or "").replace("\r", "%0D").replace("\n", "%0A"),
         "WARC-Payload-Digest": f"sha256:{digest}",
         "Content-Type": "application/http; msgtype=response",
         "Content-Length": str(len(block)),
     }
     if revisit:
-        head |= {"WARC-Refers-To": f"<urn:page:{refers_to}>", "WARC-Profile": "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"}
+        head |= {"WARC-Refers-To": f"<{PAGE}{refers_to}>", "WARC-Profile": "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"}
     lines = "WARC/1.1\r\n" + "".join(f"{k}: {v}\r\n" for k, v in head.items()) + "\r\n"
     return gzip.compress(lines.encode() + block + b"\r\n\r\n", 1, mtime=0)
 
 
-def parsed(data: bytes) -> dict:
-    """Headers and payload of one record."""
-    plain = gzip.decompress(data)
-    head, _, rest = plain.partition(b"\r\n\r\n")
-    fields = dict(x.split(": ", 1) for x in head.decode().split("\r\n")[1:])
-    block = rest[: int(fields["Content-Length"])]
-    http, _, body = block.partition(b"\r\n\r\n")
-    said = next(int(x[15:]) for x in http.split(b"\r\n") if x[:15].lower() == b"content-length:")
-    page = lambda x: int(x[10:-1]) if x and x[10:-1] else None
-    return {"page_id": page(fields["WARC-Record-ID"]), "url": fields["WARC-Target-URI"], "type": fields["WARC-Type"], "digest": fields["WARC-Payload-Digest"].split(":")[1], "refers_to": page(fields.get("WARC-Refers-To")), "payload": body, "payload_bytes": said}
+def _fields(lines: bytes) -> dict[str, str]:
+    pairs = (x.partition(":") for x in lines.decode("utf-8", "replace").split("\r\n") if ":" in x)
+    return {k.strip().lower(): v.strip() for k, _, v in pairs}
+
 
+def _page(name: str | None) -> int | None:
+    name = (name or "").strip("<>").removeprefix(PAGE)
+    return int(name) if re.fullmatch(r"-?[0-9]+", name) else None
 
-def _archive(file, rows, wide: bool = False) -> int:
-    """Writes records into archive/data.warc.gz and their index; the count of records."""
+
+def parsed(data: bytes) -> dict:
+    """Headers and payload of one record; of an HTTP response the payload is its body."""
+    plain = gzip.decompress(data) if data[:2] == b"\x1f\x8b" else data
+    head, _, rest = plain.partition(b"\r\n\r\n")
+    fields = _fields(head.partition(b"\r\n")[2])
+    body = rest[: int(fields["content-length"])]
+    said = None
+    if fields.get("content-type", "").startswith("application/http") or fields["warc-type"] in ("response", "revisit"):
+        http, _, body = body.partition(b"\r\n\r\n")
+        said = _fields(http.partition(b"\r\n")[2]).get("content-length")
+    kind, _, digest = fields.get("warc-payload-digest", "").partition(":")
+    revisit = fields["warc-type"] == "revisit"
+    return {
+        "page_id": _page(fields.get("warc-record-id")), "url": fields.get("warc-target-uri", ""), "type": fields["warc-type"], "refers_to": _page(fields.get("warc-refers-to")) if revisit else None, "payload": body,
+        "digest": digest.lower() if kind == "sha256" and re.fullmatch(r"[0-9a-fA-F]{64}", digest) else None if revisit else hashlib.sha256(body).hexdigest(),
+        "payload_bytes": int(said) if revisit and (said or "").isdigit() else len(body),
+    }
+
+
+def _archive(file, rows, date: str, wide: bool = False) -> int:
+    """Writes records into archive/data.warc.gz, their index and the package's description; the count of records."""
     body, index = io.BytesIO(), []
+    stamp = re.sub("[^0-9]", "", date)[:14]
     for page_id, url, payload, digest, refers_to in rows:
-        data = record(page_id, url, payload, digest, refers_to)
-        index.append(json.dumps([page_id, body.tell(), len(data)]))
+        data = record(page_id, url, payload, digest, refers_to, date)
+        said = {"url": url or "", "mime": "text/html" if refers_to is None else "warc/revisit", "status": "200", "digest": f"sha256:{digest}", "length": str(len(data)), "offset": str(body.tell()), "filename": "data.warc.gz"}
+        index.append(f"{surt(url)} {stamp} {json.dumps(said)}\n")
         body.write(data)
-    out = ZipWriter(file, wide)
-    out.add("archive/data.warc.gz", body.getvalue())
-    out.add("indexes/index.cdxj", "\n".join(index).encode())
-    out.add("datapackage.json", json.dumps({"profile": "data-package", "resources": ["archive/data.warc.gz", "indexes/index.cdxj"]}).encode())
+    out, listed = ZipWriter(file, wide), []
+    for name, data in (("archive/data.warc.gz", body.getvalue()), ("indexes/index.cdxj", "".join(sorted(index)).encode())):
+        out.add(name, data)
+        listed.append({"name": name.rpartition("/")[2], "path": name, "hash": f"sha256:{hashlib.sha256(data).hexdigest()}", "bytes": len(data)})
+    out.add("datapackage.json", json.dumps({"profile": "data-package", "wacz_version": "1.1.1", "created": date, "resources": listed}).encode())
     out.close()
     return len(index)
 
 
-def _writer(folder: str):
+def indexed(members: ZipMembers):
+    """(member, offset, length) of every record that the archive's indexes list."""
+    for name in members.members:
+        if name.startswith("indexes/") and name.removesuffix(".gz").endswith((".cdxj", ".cdx")):
+            data = members.read(*members.span(name))
+            for line in (gzip.decompress(data) if data[:2] == b"\x1f\x8b" else data).decode().splitlines():
+                at = line.find("{")
+                if at > 0:
+                    said = json.loads(line[at:])
+                    yield f"archive/{said['filename'].removeprefix('archive/')}", int(said["offset"]), int(said["length"])
+
+
+def _writer(folder: str, date: str):
     def write(batches):
         import pyarrow as pa
 
@@ -208,7 +255,7 @@ def _writer(folder: str):
                 store, at = opened(f"{folder}/{uuid.uuid4().hex}.wacz")
                 store.create_dir(at.rpartition("/")[0], recursive=True)
                 with store.open_output_stream(at) as f:
-                    n = _archive(f, rows)
+                    n = _archive(f, rows, date)
                 yield pa.RecordBatch.from_arrays([pa.array([f"{folder}/{at.rpartition('/')[2]}"]), pa.array([n], pa.int64())], names=["path", "records"])
 
     return write
@@ -225,11 +272,12 @@ def _reader(keep_payload: bool):
                 store, at = opened(path)
                 with store.open_input_file(at) as f:
                     members = ZipMembers(f, f.size())
-                    start, _ = members.span("archive/data.warc.gz")
-                    index = [x for name in members.members if name.startswith("indexes/") for x in members.read(*members.span(name)).decode().splitlines()]
+                    starts: dict[str, int] = {}
                     out = []
-                    for _, offset, length in map(json.loads, index):
-                        r = parsed(members.read(start + offset, length))
+                    for member, offset, length in indexed(members):
+                        if member not in starts:
+                            starts[member] = members.span(member)[0]
+                        r = parsed(members.read(starts[member] + offset, length))
                         if r["type"] == "response" and hashlib.sha256(r["payload"]).hexdigest() != r["digest"]:
                             raise ValueError(f"payload of page {r['page_id']} does not match its digest")
                         out.append((r["page_id"], r["url"], r["type"], r["digest"], r["payload_bytes"], r["refers_to"], r["payload"] if keep_payload and r["type"] == "response" else None))
@@ -242,8 +290,9 @@ def _reader(keep_payload: bool):
     return read
 
 
-def write_archives(pages: DataFrame, folder: str, least: int = LEAST) -> DataFrame:
-    """Writes all pages; the list of archives (path, records)."""
+def write_archives(pages: DataFrame, folder: str, least: int = LEAST, date: str | None = None) -> DataFrame:
+    """Writes all pages, dated now if no date is given (as 2020-01-31T00:00:00Z); the list of archives (path, records)."""
+    date = date or datetime.datetime.now(datetime.UTC).strftime("%Y-%m-%dT%H:%M:%SZ")
     text = F.coalesce(F.col("html"), F.lit(""))
     rows = pages.select(F.col("page_id").cast("long").alias("page_id"), F.col("url").cast("string").alias("url"), text.alias("html"))
     rows = rows.withColumn("digest", F.sha2(F.col("html").cast("binary"), 256))
@@ -252,7 +301,7 @@ def write_archives(pages: DataFrame, folder: str, least: int = LEAST) -> DataFra
     rows = rows.join(first, F.col("digest") == F.col("d"), "left")
     refers = F.when(F.col("first").isNotNull() & ~F.col("first").eqNullSafe(F.col("page_id")), F.col("first"))
     rows = rows.select("page_id", "url", "html", "digest", refers.alias("refers_to"))
-    return staged(rows.mapInArrow(_writer(folder), "path string, records long"), "archives")
+    return staged(rows.mapInArrow(_writer(folder, date), "path string, records long"), "archives")
 
 
 def read_archives(archives: DataFrame, payload: bool = True) -> DataFrame:

@@ -260,15 +260,38 @@ def test_apportionment_by_highest_quotients(spark):
     assert got == {k: sum(1 for _, x in quotients if x == k) for _, k, _, _ in votes}
 
 
-def test_top_k(spark):
+def brute_top(rows, width, k):
+    vectors = {i: np.pad(np.floor(64 * np.array(e, np.float32).astype(float)), (0, width - len(e))) for i, e in rows if e and None not in e and np.isfinite(e).all()}
+    return {(q, r + 1): x for q in vectors if q % 20 == 0 for r, x in enumerate(sorted(((-int(vectors[q] @ c), i) for i, c in vectors.items() if i != q))[:k])}
+
+
+@pytest.mark.parametrize("scale", [1.0, 5000.0])
+def test_top_k(spark, scale):
     rng = np.random.default_rng(1)
-    rows = [(i, [float(x) for x in rng.normal(size=8).round(1)]) for i in range(150)] + [(200, None), (220, [1.0, None]), (240, [float("nan")] * 8), (260, [1.0, 2.0])]
-    df = spark.createDataFrame(rows, "vec_id long, embedding array<float>")
+    rows = [(i, [float(x) for x in (rng.normal(size=8) * scale).round(1)]) for i in range(150)] + [(200, None), (220, [1.0, None]), (240, [float("nan")] * 8), (260, [1.0, 2.0]), (280, [float("inf")] * 8)]
+    rows += [(300 + i, rows[7][1]) for i in range(9)]  # ties
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<float>").withColumn("v", F.lit(1)).withColumn("id", F.lit(2))
     v = maxscore.integer_vectors(df, "vec_id", "embedding")
-    got = maxscore.top_k(v.where("id % 20 = 0"), v, k=5, query_rows=3, shard_rows=40).collect()
-    vectors = {i: np.pad(np.floor(64 * np.array(e, np.float32).astype(float)), (0, 8 - len(e))) for i, e in rows if e and None not in e and not np.isnan(e).any()}
-    want = {(q, r + 1): x for q in vectors if q % 20 == 0 for r, x in enumerate(sorted(((-int(vectors[q] @ c), i) for i, c in vectors.items() if i != q))[:5])}
-    assert {(r.query_id, r.rank): (-r.score, r.vec_id) for r in got} == want
+    got = maxscore.top_k(v.where("id % 20 = 0"), v, k=5, query_rows=3, shard_rows=40, unit_shards=2, unit_blocks=2).collect()
+    assert {(r.query_id, r.rank): (-r.score, r.vec_id) for r in got} == brute_top(rows, 8, 5)
+
+
+def test_thresholds_skip_postings():
+    rng = np.random.default_rng(2)
+    vectors = np.floor(64 * rng.normal(size=(6000, 64)) / 8)
+    ids = np.arange(6000)
+    shards = [maxscore.Shard(ids[a : a + 1500], vectors[a : a + 1500]) for a in range(0, 6000, 1500)]
+    own, q = ids[:20], vectors[:20]
+    found = {}
+    for name, floor in (("none", np.full(20, -np.inf)), ("seeded", maxscore.floors(own, q, ids[:1500], vectors[:1500], 10))):
+        found[name] = maxscore.unit_top([(own, q, floor)], shards, 10)
+    for (query, hit, score), _ in found.values():
+        for i in own:
+            s = vectors @ vectors[i]
+            s[i] = -np.inf
+            order = np.lexsort((ids, -s))[:10]
+            assert hit[query == i].tolist() == order.tolist() and score[query == i].tolist() == s[order].tolist()
+    assert found["seeded"][1] < found["none"][1] < 1 and found["seeded"][1] < 0.8
 
 
 def test_license_labels(spark):
@@ -283,6 +306,143 @@ def test_license_labels(spark):
     assert [got[4 + i].n_words for i in range(4)] == [0, 0, 0, 1]
 
 
+def brute_licenses(text, share=0.75, stretch=1.5, drift=4):
+    w, found, base = words(text), {}, []
+    for p, label in licenses.PHRASES.items():
+        p = p.split()
+        base += [(i, label) for i in range(len(w) - len(p) + 1) if w[i : i + len(p)] == p]
+    for name, t in licenses.TEMPLATES.items():
+        t = words(t)
+        votes = {}
+        for i in range(len(w) - 2):
+            for j in range(len(t) - 2):
+                if w[i : i + 3] == t[j : j + 3]:
+                    votes.setdefault(i - j, []).append(i)
+        runs = []
+        for d in sorted(votes):
+            if runs and d - runs[-1][-1] <= drift:
+                runs[-1].append(d)
+            else:
+                runs.append([d])
+        for run in runs:
+            a, b = min(min(votes[d]) for d in run), max(max(votes[d]) for d in run) + 2
+            right = sum(any(a <= i + d < len(w) and w[i + d] == x for d in run) for i, x in enumerate(t)) / len(t)
+            if right >= share and b - a + 1 <= len(t) * stretch:
+                found[name] = max(right, found.get(name, 0))
+    at = [i for i, _ in base]
+    labels = {x for _, x in base}
+    return (len(w), len(base), min(at, default=None), max(at, default=None), ",".join(sorted(labels)), ",".join(sorted(labels | set(found))), 1.0 if base else max(found.values(), default=0.0))
+
+
+def test_licenses_against_brute_force(spark):
+    random.seed(11)
+    texts = list(ODD)
+    for name, t in licenses.TEMPLATES.items():
+        for _ in range(6):
+            w = t.split()
+            for _ in range(random.randrange(0, len(w) // 2 + 2)):
+                at = random.randrange(len(w))
+                w[at : at + 1] = random.choice([[], ["other"], [w[at], "more"], ["a", "b", "c", "d", "e"]])
+            texts.append(" ".join(random.choices("the of license software and apache cc by".split(), k=random.randrange(30)) + w + random.choices(w or ["x"], k=random.randrange(20))))
+    texts += [t + " " + t for t in licenses.TEMPLATES.values()] + [" ".join(licenses.TEMPLATES.values()) * 300]
+    for r in licenses.scan(documents(spark, texts)).collect():
+        if r.doc_id < len(texts) - 1:
+            want = brute_licenses(texts[r.doc_id])
+            assert tuple(r)[1:-1] == want[:-1] and r.score == pytest.approx(want[-1]), texts[r.doc_id]
+        else:
+            assert r.n_words > 60_000 and set(licenses.TEMPLATES) <= set(r.labels.split(",")) and r.score == 1
+
+
+def test_an_archive_of_another_writer(spark, tmp_path):
+    import gzip
+    import json
+    import zipfile
+
+    def record(kind, name, block, more="", content="application/http; msgtype=response"):
+        head = f"WARC/1.0\r\nWARC-Type: {kind}\r\nWARC-Record-ID: <{name}>\r\nWARC-Date: 2020-01-02T03:04:05Z\r\nWARC-Target-URI: http://a.example/{name}\r\nContent-Type: {content}\r\n{more}Content-Length: {len(block)}\r\n\r\n"
+        return head.encode() + block + b"\r\n\r\n"
+
+    rows = [record("response", "urn:uuid:1", b"HTTP/1.1 200 OK\r\nX: y\r\n\r\n<p>one", "WARC-Payload-Digest: sha1:ABC\r\n"), record("metadata", "urn:uuid:2", b"k: v", content="text/plain"), record("response", "urn:page:7", b"HTTP/1.1 200 OK\r\n\r\n<p>two\r\n\r\nmore")]
+    packed, plain = [gzip.compress(rows[0]), gzip.compress(rows[1])], rows[2:]
+    line = lambda at, data, name: f"example,a)/ 20200102030405 " + json.dumps({"url": "http://a.example/", "offset": at, "length": len(data), "filename": name})
+    first = [line(0, packed[0], "x.warc.gz"), line(len(packed[0]), packed[1], "x.warc.gz")]
+    path = tmp_path / "other.wacz"
+    with zipfile.ZipFile(path, "w", zipfile.ZIP_STORED) as z:
+        z.writestr("pages/pages.jsonl", "{}")
+        z.writestr("archive/x.warc.gz", b"".join(packed))
+        z.writestr("archive/y.warc", b"".join(plain))
+        z.writestr("indexes/index.cdx.gz", gzip.compress("\n".join(["!meta 0 {}".replace("{}", "-"), *first]).encode()))
+        z.writestr("indexes/more.cdxj", line(0, plain[0], "y.warc") + "\n")
+    got = sorted(warc.read_archives(spark.createDataFrame([(str(path), 3)], "path string, records long")).collect(), key=lambda r: r.url)
+    assert [(r.page_id, r.record_type, r.payload_bytes) for r in got] == [(7, "response", 14), (None, "response", 6), (None, "metadata", 4)]
+    assert [None if r.payload is None else bytes(r.payload) for r in got] == [b"<p>two\r\n\r\nmore", b"<p>one", None]
+    assert got[1].payload_digest == hashlib.sha256(b"<p>one").hexdigest()
+
+
+def test_written_archives_hold_standard_parts(spark, tmp_path):
+    import gzip
+    import json
+    import zipfile
+
+    pages = spark.createDataFrame([(1, "https://www.b.example:8080/x y?q#f", "<p>" * 60), (2, None, "<p>" * 60), (3, "http://a.example", None)], "page_id long, url string, html string")
+    for a in warc.write_archives(pages.coalesce(1), f"file://{tmp_path}/w", date="2020-01-31T00:00:00Z").collect():
+        with zipfile.ZipFile(a.path.removeprefix("file://")) as z:
+            data, lines = z.read("archive/data.warc.gz"), z.read("indexes/index.cdxj").decode().splitlines()
+            said = {x["path"]: x for x in json.loads(z.read("datapackage.json"))["resources"]}
+            assert said["archive/data.warc.gz"]["hash"] == "sha256:" + hashlib.sha256(data).hexdigest() and said["archive/data.warc.gz"]["bytes"] == len(data)
+            assert lines == sorted(lines) and [x.split(" ")[0] for x in lines] == ["-", "example,a)/", "example,b:8080)/x%20y?q"]
+            for x in lines:
+                key, stamp, told = x.split(" ", 2)
+                told = json.loads(told)
+                plain = gzip.decompress(data[int(told["offset"]) :][: int(told["length"])])
+                assert stamp == "20200131000000" and b"\r\nWARC-Date: 2020-01-31T00:00:00Z\r\n" in plain
+
+
+CLASHES = ["score", "taken", "size", "target", "source_size", "n_removed", "n_lines", "removed_lines", "gone_id", "tag", "doc", "key", "first", "h", "spans", "items", "c0", "k0", "copy", "removed", "id", "rank"]
+
+
+def test_pipeline_with_clashing_columns(spark):
+    import corpus_pipeline
+    from depviews.llm.common import table
+
+    plain = table(spark, SF, "documents")
+    docs = plain.select(*[F.lit(f"own {c}").alias(c) for c in CLASHES], "*")
+    for _, stage in corpus_pipeline.STAGES:
+        docs, plain = stage(spark, docs, SF).cache(), stage(spark, plain, SF).cache()
+        assert {r.doc_id: r.text for r in docs.collect()} == {r.doc_id: r.text for r in plain.collect()}
+    last = {"size", "source_size", "target", "taken"}
+    row = docs.first()
+    assert all(row[c] == f"own {c}" for c in CLASHES if c not in last) and {r.doc_id: r.taken for r in docs.collect()} == {r.doc_id: r.taken for r in plain.collect()}
+
+
+def test_repeated_rows(spark):
+    long, two = " ".join(f"w{i}" for i in range(60)), "some line of words\nand another"
+    rows = [(5, long), (5, long), (5, two), (5, two), (3, two), (None, long), (None, long), (9, None), (9, None), (8, "one line"), (8, "one line")]
+    docs = spark.createDataFrame([(i, t, "en", "s", len(t or "")) for i, t in rows], DOCS)
+    got = sorted((str(r.doc_id), r.text or "") for r in linechunks.deduplicated(docs).collect() if (r.text or "").strip())
+    assert [x for x in got if x[1] != long] == [("3", two), ("8", "one line"), ("8", "one line")] and sum(t == long for _, t in got) == 1
+    kept = sorted((str(r.doc_id), r.text or "") for r in jaccard.one_of_each(docs).collect())
+    assert kept == sorted([("3", two), ("5", long), ("8", "one line"), ("9", ""), ("9", "")])
+
+
+def test_very_long_texts_in_every_operator(spark):
+    random.seed(12)
+    one = " ".join(f"w{random.randrange(5000)}" for _ in range(150_000))
+    lines = "\n".join(" ".join(f"v{random.randrange(900)}" for _ in range(random.randrange(1, 12))) for _ in range(12_000))
+    texts = [one, one + " x", lines, lines, "b" * 1_000_000, "\n" * 20_000, *ODD]
+    docs = documents(spark, texts)
+    assert {r.doc_id: r.component_id for r in jaccard.linked_components(docs).collect()} == {i: {1: 0, 3: 2}.get(i, {i: c for i, (_, c) in brute_components(texts[6:]).items()}.get(i - 6, -6) + 6 if i >= 6 else i) for i in range(len(texts))}
+    assert {r.doc_id: r.n_words for r in licenses.scan(docs).collect()} == {i: len(words(t)) for i, t in enumerate(texts)}
+    left = {r.doc_id: r.text for r in linechunks.deduplicated(docs).collect()}
+    assert left[3].strip() == "" and left[0] == one and left[5] == texts[5]
+    bench = spark.createDataFrame([(1, " ".join(one.split()[70_000:70_040]))], "item_id long, text string")
+    assert {r.doc_id: len(r.spans) // 2 for r in decontaminate.benchmark_hits(docs, bench, ["doc_id"]).collect() if r.spans} == {0: 31, 1: 31}
+    model = crf.train(docs, spark.createDataFrame([(0, 1), (4, 0), (2, 1), (5, 0)], "doc_id long, quality int"))
+    assert crf.scored(docs, model).count() == len(texts)
+    taken = {r.doc_id: (r.size, r.taken) for r in mixing.mix(docs, ["doc_id"]).collect()}
+    assert all(taken[i][0] == len((t or "").split()) and taken[i][1] <= 3 * taken[i][0] for i, t in enumerate(texts))
+
+
 PAGE = """<!DOCTYPE html><html><head><title>T</title><style>p{}</style><script>var t="</p>";</script></head><body><nav><ul><li><a href="/x">Menu</a></li></ul></nav>
 <div class="ad">Buy</div><article><h1>Head &amp; <i>line</i></h1><p><b>First
  par<br>agraph.<p>Second &eacute; <a href="#">link</a>.</p><div class="comments"><p>Reader</p></div><aside>Side</aside></article><footer>&copy; f</footer>"""
