@@ -43,11 +43,17 @@ class Candidate:
         return tuple(sorted(self.path))
 
 
+#: Searches that were not closed yet.
+OPEN: list = []
+
+
 class Search:
     """A binned table with the strengths and the graph computed so far."""
 
-    def __init__(self, p: Problem, binned: DataFrame | None = None, chunk: int = 400):
+    def __init__(self, p: Problem, binned: DataFrame | None = None, chunk: int = 4000):
+        p = p.held()
         self.problem, self.chunk = p, chunk
+        OPEN.append(self)
         self.bins = fit_bins(p)
         self.dims = [r.name for r in p.dims]
         self.cards = {c: self.bins[c].card for c in self.dims}
@@ -79,19 +85,23 @@ class Search:
         return self.graph
 
     def close(self) -> None:
+        """Gives back what is kept in memory."""
         self.bt.unpersist()
+        self.problem.df.unpersist()
+        if self in OPEN:
+            OPEN.remove(self)
 
 
 def _best(candidates: dict[View, Candidate], n: int) -> list[Candidate]:
     return sorted(candidates.values(), key=lambda c: (-round(c.score, 9), c.key))[:n]
 
 
-def search_views(s: Search, K: int, D: int, B: int | None = None, scoring: str = "hybrid", rule: str = "min", pool: str = "last", merge: str = "max", level2: str = "beam", rerank: str = "beam", dedup_level: float | None = None, min_gain: float = 0.0) -> list[tuple[Candidate, dict]]:
+def search_views(s: Search, K: int, D: int, B: int | None = None, scoring: str = "hybrid", rule: str = "min", pool: str = "last", merge: str = "max", level2: str = "beam", rerank: str = "beam", dedup_level: float | None = None, dedup_most: int | None = None, min_gain: float = 0.0) -> list[tuple[Candidate, dict]]:
     """The K strongest views found, with their exact figures (approximate ones for scoring='approx').
 
     scoring: 'exact' scores every level from counts, 'hybrid' levels 1 and 2 and the final ranking,
     'approx' levels 1 and 2. dedup_level: percent of the way from B to N * B candidates
-    that are clustered to B views at each level; None leaves deduplication out.
+    that are clustered to B views at each level; None leaves deduplication out. dedup_most: see dedup.diverse.
     """
     B = B or 2 * K
     if B <= K:
@@ -128,7 +138,7 @@ def search_views(s: Search, K: int, D: int, B: int | None = None, scoring: str =
         if level > 1 and best and beam and best[0].score <= beam[0].score + min_gain - 1e-12:
             break
         if dedup_level is not None and len(best) > B:
-            chosen = {v for v in dedup.diverse([c.key for c in best], B)}
+            chosen = {v for v in dedup.diverse([c.key for c in best], B, dedup_most)}
             best = [c for c in best if c.key in chosen]
         if not best:
             break

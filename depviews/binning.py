@@ -4,12 +4,16 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from depviews.schema import ColumnRole, Problem
 
 
+#: Levels that are compared as literals; more of them are joined.
+LITERALS = 64
+
+
 @dataclass(frozen=True)
 class Bins:
     """Codes of one column. edges: (lo, hi) for equal width, inner cut points for equal depth; levels for nominal."""
@@ -25,6 +29,11 @@ class Bins:
             return len(self.levels) + 2
         return (self.role.bins if self.role.method == "width" else len(self.edges) + 1) + 1
 
+    @property
+    def joined(self) -> bool:
+        """Whether the codes come from a join with the table of levels: attach() it first."""
+        return len(self.levels) > LITERALS
+
     def code(self, depth: int = 1) -> Column:
         """The code as an expression; depth > 1 gives the grid of bins**depth equal-width cells."""
         x = F.col(self.role.name)
@@ -32,9 +41,7 @@ class Bins:
             x, n = x.cast("string"), len(self.levels)
             if not n:
                 return F.lit(1)
-            found = F.array_position(F.array(*[F.lit(v) for v in self.levels]), x) if n <= 64 else None
-            if found is None:  # a literal map is hashed once per task by the engine's lookup in a broadcast set
-                found = F.coalesce(F.try_element_at(F.create_map(*[y for i, v in enumerate(self.levels) for y in (F.lit(v), F.lit(i + 1))]), x), F.lit(0)).cast("long")
+            found = F.coalesce(F.col(f"_at_{self.role.name}"), F.lit(0)) if self.joined else F.array_position(F.array(*[F.lit(v) for v in self.levels]), x)
             return F.when(x.isNull(), n + 1).when(found > 0, found - 1).otherwise(n).cast("int")
         missing = x.isNull() | F.isnan(x.cast("double"))
         x = x.cast("double")
@@ -47,42 +54,51 @@ class Bins:
         return F.when(missing, len(self.edges) + 1).otherwise(sum(((x >= F.lit(e)).cast("int") for e in self.edges), F.lit(0))).cast("int")
 
 
+def attach(df: DataFrame, bins: list[Bins]) -> DataFrame:
+    """df with the places of the levels of columns that have many of them, by a join that the engine broadcasts only if small."""
+    for b in bins:
+        if b.joined:
+            name = b.role.name
+            levels = df.sparkSession.createDataFrame([(v, i + 1) for i, v in enumerate(b.levels)], f"`_level_{name}` string, `_at_{name}` long")
+            df = df.join(levels, F.col(name).cast("string") == F.col(f"_level_{name}"), "left").drop(f"_level_{name}")
+    return df
+
+
 def fit_bins(p: Problem, accuracy: int = 10000) -> dict[str, Bins]:
-    """Edges of all numeric columns in one aggregate; levels of all nominal ones in another.
+    """Edges of all numeric columns and levels of all nominal ones: one pass for equal width, one more for equal depth.
 
-    Nominal columns keep their max_levels most frequent levels; the rest share one code.
+    Nominal columns have a code for each level; with max_levels the most frequent ones, and the rest share one code.
     """
     roles = [*p.dims, p.target]
-    numeric = [r for r in roles if r.kind == "n"]
+    deep = [r for r in roles if r.kind == "n" and r.method != "width"]
     out: dict[str, Bins] = {}
-    if numeric:
+
+    def finite(r):
+        x = F.col(r.name).cast("double")
+        return F.when(~F.isnan(x) & (F.abs(x) < float("inf")), x)
+
+    if deep:
         aggs = []
-        for r in numeric:
-            x = F.col(r.name).cast("double")
-            x = F.when(~F.isnan(x) & (F.abs(x) < float("inf")), x)
-            shares = [i / r.bins for i in range(1, r.bins)]
-            if r.method == "width":
-                aggs.append(F.array(F.min(x), F.max(x)).alias(r.name))
-            elif r.method == "depth":
-                aggs.append(F.percentile(x, F.array(*[F.lit(s) for s in shares])).alias(r.name))
-            else:
-                aggs.append(F.percentile_approx(x, F.array(*[F.lit(s) for s in shares]), accuracy).alias(r.name))
+        for r in deep:
+            shares = F.array(*[F.lit(i / r.bins) for i in range(1, r.bins)])
+            aggs.append((F.percentile(finite(r), shares) if r.method == "depth" else F.percentile_approx(finite(r), shares, accuracy)).alias(r.name))
         row = p.df.agg(*aggs).first()
-        for r in numeric:
-            e = [v for v in (row[r.name] or []) if v is not None]
-            out[r.name] = Bins(r, (e[0], e[1]) if r.method == "width" and e else (0.0, 0.0) if r.method == "width" else tuple(sorted(set(e))))
-    nominal = [r for r in roles if r.kind == "c"]
-    if nominal:
-        cells = F.array(*[F.struct(F.lit(r.name).alias("c"), F.col(r.name).cast("string").alias("v")) for r in nominal])
-        counts = p.df.select(F.explode(cells).alias("x")).groupBy("x.c", "x.v").agg(F.count(F.lit(1)).alias("n")).where("v is not null")
-        from pyspark.sql import Window
-
-        top = counts.withColumn("r", F.row_number().over(Window.partitionBy("c").orderBy(F.desc("n"), "v"))).where(F.col("r") <= p.max_levels)
-        got: dict[str, list[str]] = {}
-        for x in top.collect():  # at most max_levels a column
-            got.setdefault(x.c, []).append(x.v)
-        for r in nominal:
-            out[r.name] = Bins(r, levels=tuple(sorted(got.get(r.name, []), key=lambda v: v.encode())))
+        out |= {r.name: Bins(r, tuple(sorted({v for v in row[r.name] or [] if v is not None}))) for r in deep}
+    flat = [r for r in roles if r.name not in out]
+    if flat:
+        cells = F.array(*[F.struct(F.lit(i).alias("c"), (F.col(r.name).cast("string") if r.kind == "c" else F.lit(None).cast("string")).alias("v"), (finite(r) if r.kind == "n" else F.lit(None).cast("double")).alias("x")) for i, r in enumerate(flat)])
+        counts = p.df.select(F.explode(cells).alias("x")).groupBy("x.c", "x.v").agg(F.count(F.lit(1)).alias("n"), F.min("x.x").alias("lo"), F.max("x.x").alias("hi"))
+        if p.max_levels:
+            counts = counts.withColumn("r", F.row_number().over(Window.partitionBy("c", F.col("v").isNull()).orderBy(F.desc("n"), "v"))).where(F.col("r") <= p.max_levels)
+        got: dict[int, list] = {}
+        for x in counts.select("c", "v", "lo", "hi").collect():  # a row a level and a row a numeric column
+            got.setdefault(x.c, []).append(x)
+        for i, r in enumerate(flat):
+            if r.kind == "c":
+                out[r.name] = Bins(r, levels=tuple(sorted((x.v for x in got.get(i, []) if x.v is not None), key=lambda v: v.encode())))
+            else:
+                lo, hi = next(((x.lo, x.hi) for x in got.get(i, [])), (None, None))
+                out[r.name] = Bins(r, (0.0, 0.0) if lo is None else (lo, hi))
     return out
 
 
@@ -91,7 +107,8 @@ def apply_bins(p: Problem, bins: dict[str, Bins], keep: tuple[str, ...] = (), de
     df = p.df.where(F.col(p.target.name).isNotNull())
     df = df.select(*keep, *[F.col(r.name).cast("string" if r.kind == "c" else "double").alias(r.name) for r in p.dims], F.col(p.target.name).cast("string" if p.target.kind == "c" else "double").alias("_t"))
     t = bins[p.target.name]
-    code = Bins(ColumnRole("_t", t.role.kind, t.role.bins, t.role.method), t.edges, t.levels).code()
+    target = Bins(ColumnRole("_t", t.role.kind, t.role.bins, t.role.method), t.edges, t.levels)
+    code, df = target.code(), attach(df, [*(bins[r.name] for r in p.dims), target])
     return df.select(*keep, *[bins[r.name].code(depth if r.kind == "n" else 1).alias(r.name) for r in p.dims], code.alias("t"))
 
 

@@ -37,6 +37,8 @@ def count_cells_by_sets(bt: DataFrame, views: list[View]) -> DataFrame:
 
 #: Cells of a view that a task counts in an array; views with more are counted in a map.
 DENSE = 1 << 16
+#: Cells that a task holds in a map before it hands them on.
+FLUSH = 1 << 18
 
 
 def count_cells_arrow(bt: DataFrame, views: list[View], cards: dict[str, int], classes: int = 1024) -> DataFrame:
@@ -51,6 +53,10 @@ def count_cells_arrow(bt: DataFrame, views: list[View], cards: dict[str, int], c
         import numpy as np
         import pyarrow as pa
 
+        def batch(out):
+            view, key, n = (np.array(x, np.int64) for x in zip(*out))
+            return pa.RecordBatch.from_arrays([pa.array(view.astype(np.int32)), pa.array(key // classes), pa.array((key % classes).astype(np.int32)), pa.array(n)], names=["view", "cell", "t", "n"])
+
         sizes = [reduce(lambda x, c: x * cards[c], v, 1) for v in views]
         dense: list = [None] * len(views)
         sparse: dict[tuple[int, int], int] = {}
@@ -68,14 +74,16 @@ def count_cells_arrow(bt: DataFrame, views: list[View], cards: dict[str, int], c
                 else:
                     for k, m in zip(*(x.tolist() for x in np.unique(key, return_counts=True))):
                         sparse[i, k] = sparse.get((i, k), 0) + m
+                    if len(sparse) >= FLUSH:
+                        yield batch([(i, k, n) for (i, k), n in sparse.items()])
+                        sparse.clear()
         out = [(i, k, n) for (i, k), n in sparse.items()]
         for i, n in enumerate(dense):
             if n is not None:
                 at = np.flatnonzero(n)
                 out += zip([i] * len(at), at.tolist(), n[at].tolist())
         if out:
-            view, key, n = (np.array(x, np.int64) for x in zip(*out))
-            yield pa.RecordBatch.from_arrays([pa.array(view.astype(np.int32)), pa.array(key // classes), pa.array((key % classes).astype(np.int32)), pa.array(n)], names=["view", "cell", "t", "n"])
+            yield batch(out)
 
     part = bt.select(*names, "t").mapInArrow(count, "view int, cell long, t int, n long")
     return part.groupBy("view", "cell", "t").agg(F.sum("n").alias("n"))

@@ -61,10 +61,34 @@ def pam(dist: np.ndarray, k: int, sweeps: int = 50) -> list[int]:
     return sorted(medoids)
 
 
-def diverse(views: list, keep: int, most: int = 3000) -> list:
-    """`keep` views: the medoids of the views' distances. Over `most` views, medoids of the best ones (an extension)."""
-    pool = views[:most]
-    return [pool[i] for i in pam(distances(pool), keep)]
+def diverse(views: list, keep: int, most: int | None = None) -> list:
+    """`keep` views: the medoids of the distances of all views.
+
+    With `most` (an extension for very many candidates) medoids are sought among the best `most` views;
+    every view then goes to its nearest one, and the best medoid of each such group takes its place.
+    """
+    if most is None or len(views) <= most:
+        return [views[i] for i in pam(distances(views), keep)]
+    first = [views[i] for i in pam(distances(views[:most]), keep)]
+    near = np.array([row.argmin() for row in cross_distances(views, first)])
+    out = []
+    for m in range(len(first)):
+        group = [views[i] for i in np.flatnonzero(near == m)]
+        cost = [sum(row) for row in cross_distances(group, group)]
+        out.append(group[int(np.argmin(cost))])
+    return [v for v in views if v in set(out)]
+
+
+def cross_distances(rows, columns):
+    """The distances of each of the rows to all columns, a row at a time."""
+    names = {c: i for i, c in enumerate(sorted({c for v in (*rows, *columns) for c in v}))}
+    m = np.zeros((len(columns), len(names)), np.float32)
+    for i, v in enumerate(columns):
+        m[i, [names[c] for c in v]] = 1
+    size = m.sum(axis=1)
+    for v in rows:
+        both = m[:, [names[c] for c in v]].sum(axis=1)
+        yield 1 - both / np.maximum(1, size + len(v) - both)
 
 
 def b_prime(level: float, n_dims: int, beam: int) -> int:

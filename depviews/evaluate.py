@@ -3,7 +3,9 @@
 from __future__ import annotations
 
 import math
+import threading
 import time
+import uuid
 
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
@@ -11,7 +13,7 @@ from pyspark.sql import functions as F
 from depviews import dedup
 from depviews.baselines import random_views
 from depviews.beam import Search, search_views
-from depviews.binning import apply_bins
+from depviews.binning import apply_bins, attach
 from depviews.poi import Regions
 from depviews.predictors import fold, knn_cv, naive_bayes_counts, scores
 
@@ -66,8 +68,9 @@ def raw_with_folds(s: Search, sample_rows: int | None = None) -> DataFrame:
     """The same with raw columns."""
     key = s.problem.extra[0]
     df = s.problem.df.select(key, *s.dims, s.problem.target.name).where(F.col(s.problem.target.name).isNotNull())
-    t = s.bins[s.problem.target.name].code()
-    return _some(df.withColumn("t", t).withColumn("fold", fold(F.col(key))), key, s.dims, sample_rows).drop(key)
+    t = s.bins[s.problem.target.name]
+    df = attach(df, [t])
+    return _some(df.withColumn("t", t.code()).select(key, *s.dims, "t").withColumn("fold", fold(F.col(key))), key, s.dims, sample_rows).drop(key)
 
 
 def strength_vs_accuracy(s: Search, count: int = 500, most: int = 3, rows: int | None = None, classifier: str = "nb", seed: int = 1) -> dict:
@@ -102,12 +105,35 @@ def spread(df: DataFrame, by: list[str], value: str) -> DataFrame:
     return df.groupBy(*by).agg(F.percentile(value, F.lit(0.5)).alias("median"), F.min(value).alias("least"), F.max(value).alias("greatest"))
 
 
-def timed(run, budget: float | None = None) -> tuple[object, float, bool]:
-    """Result, seconds, and whether the budget was kept. Spark jobs are not cut short: a run over budget is marked."""
+def timed(run, budget: float | None = None, spark=None) -> tuple[object, float, bool]:
+    """Result, seconds, and whether the budget was kept. With a session, a run over budget is cut: its jobs are cancelled and the result is None."""
     t = time.perf_counter()
-    out = run()
+    if budget is None or spark is None:
+        out = run()
+        took = time.perf_counter() - t
+        return out, took, budget is None or took <= budget
+    over, context, tag = threading.Event(), spark.sparkContext, f"timed-{uuid.uuid4().hex}"
+
+    def stop() -> None:
+        while not over.wait(1):
+            if time.perf_counter() - t > budget:
+                context.cancelJobsWithTag(tag)  # again and again: the run may go on with another job
+
+    watch = threading.Thread(target=stop, daemon=True)
+    context.addJobTag(tag)
+    watch.start()
+    try:
+        out = run()
+    except Exception:
+        if time.perf_counter() - t <= budget:
+            raise
+        out = None
+    finally:
+        over.set()
+        watch.join()
+        context.removeJobTag(tag)
     took = time.perf_counter() - t
-    return out, took, budget is None or took <= budget
+    return (out, took, True) if took <= budget else (None, took, False)
 
 
 def beam_sweep(p, K: int, D: int, widths: list[int]) -> list[dict]:

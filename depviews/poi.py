@@ -1,8 +1,10 @@
 """Points of interest: regions of a view where the target's distribution departs from its overall one.
 
 A numeric dimension has a grid that is refined level by level (each edge into
-b parts); at level l its cell is the prefix of a fine code. A nominal dimension keeps
-its levels. All views are counted together: one scan a level, in which rows
+b parts); at level l its cell is the prefix of a fine code. A nominal dimension is
+selected by a level or by all but a level (`!code` in a cell's text); counts of the latter
+are the cell without that dimension less the level's, so they cost no scan. All views
+are counted together: one scan a level, in which rows
 meet the surviving prefixes through a broadcast of at most K * beam rows.
 """
 
@@ -14,7 +16,7 @@ from functools import reduce
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from depviews.binning import Bins, fit_bins
+from depviews.binning import Bins, attach, fit_bins
 from depviews.contingency import View, target_distribution
 from depviews.schema import ColumnRole, Problem
 from depviews.sqlgen import region_sql
@@ -36,6 +38,7 @@ class Regions:
     """A table with fine codes, raw values for the bounds, and the target's code."""
 
     def __init__(self, p: Problem, views: list[View], b: int = 4, max_depth: int = 3):
+        p = p.held()
         self.p, self.views, self.b, self.max_depth = p, views, b, max_depth
         roles = tuple(ColumnRole(r.name, r.kind, b, "width") for r in p.dims)
         self.fit = Problem(p.df, roles, p.target, p.name, p.max_levels)
@@ -46,16 +49,17 @@ class Regions:
         target = Bins(ColumnRole("_t", t.role.kind, t.role.bins, t.role.method), t.edges, t.levels)
         df = p.df.where(F.col(p.target.name).isNotNull())
         df = df.select(*[F.col(c).cast("double" if self.kind[c] == "n" else "string").alias(c) for c in used], F.col(p.target.name).cast("string" if p.target.kind == "c" else "double").alias("_t"))
+        df = attach(df, [*(self.bins[c] for c in used), target])
         codes = {f"code_{c}": self.bins[c].code(max_depth if self.kind[c] == "n" else 1) for c in used}
         self.rows = df.select(*used, *[v.alias(k) for k, v in codes.items()], target.code().alias("t")).persist()
         self.total = self.rows.count()
         self.q = target_distribution(self.rows).select("t", F.col("p").alias("q"))
         self.scans = 0
 
-    def cell(self, view: View, level: int):
-        """Text of the prefix of a row's cell at a level; nominal codes never split."""
+    def cell(self, view: View, level: int, kinds: str = "nc"):
+        """Text of the prefix of a row's cell at a level, of dimensions of these kinds; nominal codes never split."""
         last, parts = self.b**self.max_depth, []
-        for c in view:
+        for c in (c for c in view if self.kind[c] in kinds):
             code = F.col(f"code_{c}")
             if self.kind[c] == "n":
                 width = self.b ** (self.max_depth - level)
@@ -63,14 +67,45 @@ class Regions:
             parts.append(code.cast("int").cast("string"))
         return F.concat_ws(",", *parts)
 
-    def scored(self, level: int, among: DataFrame | None = None, min_count: int = 1) -> DataFrame:
-        """view, cell, n, divergence, weighted of the cells at a level; among: their parents (view, parent)."""
+    def stem(self, view: int, cell: str) -> str:
+        """The numeric dimensions' part of a cell's text."""
+        return ",".join(x for c, x in zip(self.views[view], cell.split(",")) if self.kind[c] == "n")
+
+    def with_complements(self, counts: DataFrame, drilled: bool) -> DataFrame:
+        """counts (view, cell, parent, t, n) and those of `all but a level` for every nominal dimension and level that occur in a cell.
+
+        drilled: also for levels that occur in other cells of the view, as a parent's complement goes on in cells without its level.
+        """
+        keys = ["view", "cell", "parent"]
+        for j in range(max(map(len, self.views))):
+            own = [i for i, v in enumerate(self.views) if j < len(v) and self.kind[v[j]] == "c"]
+            if not own:
+                continue
+            put = lambda text, x, j=j: F.array_join(F.transform(F.split(text, ","), lambda y, i: F.when(i == j, x).otherwise(y)), ",")
+            part = counts.where(F.col("view").isin(own)).withColumn("code", F.get(F.split("cell", ","), F.lit(j)))
+            part = part.withColumns({"cell": put("cell", F.lit("*")), "parent": put("parent", F.lit("*"))})
+            whole = part.groupBy(*keys, "t").agg(F.sum("n").alias("all"))
+            codes = part.select("view", "code").distinct()
+            grid = whole.join(codes, "view") if drilled else part.select(*keys, "code").distinct().join(whole, keys)
+            rest = grid.join(part, [*keys, "code", "t"], "left").withColumn("n", F.col("all") - F.coalesce("n", F.lit(0))).where("n > 0")
+            but = F.concat(F.lit("!"), "code")
+            rest = rest.select("view", put("cell", but).alias("cell"), F.when(F.col("parent") == "", "").otherwise(put("parent", but)).alias("parent"), "t", "n")
+            counts = counts.select("view", "cell", "parent", "t", "n").unionByName(rest)
+        return counts
+
+    def scored(self, level: int, among: DataFrame | None = None, min_count: int = 1, selectors: bool = False) -> DataFrame:
+        """view, cell, n, divergence, weighted of the cells at a level; among: their parents (view, parent, stem). selectors: complements of levels as well."""
         self.scans += 1
-        cells = F.array(*[F.struct(F.lit(i).alias("view"), self.cell(v, level).alias("cell"), (self.cell(v, level - 1) if level > 1 else F.lit("")).alias("parent")) for i, v in enumerate(self.views)])
+        empty = F.lit("")
+        cells = F.array(*[F.struct(F.lit(i).alias("view"), self.cell(v, level).alias("cell"), (self.cell(v, level - 1) if level > 1 else empty).alias("parent"), (self.cell(v, level - 1, "n") if level > 1 else empty).alias("stem")) for i, v in enumerate(self.views)])
         e = self.rows.select(F.explode(cells).alias("x"), "t").select("x.*", "t")
         if among is not None:
-            e = e.join(F.broadcast(among), ["view", "parent"], "left_semi")
-        counts = e.groupBy("view", "cell", "t").agg(F.count(F.lit(1)).alias("n"))
+            e = e.join(F.broadcast(among.select("view", "stem" if selectors else "parent").distinct()), ["view", "stem" if selectors else "parent"], "left_semi")
+        counts = e.groupBy("view", "cell", "parent", "t").agg(F.count(F.lit(1)).alias("n"))
+        if selectors:
+            counts = self.with_complements(counts, among is not None)
+            if among is not None:
+                counts = counts.join(F.broadcast(among.select("view", "parent")), ["view", "parent"], "left_semi")
         sums = counts.groupBy("view", "cell").agg(F.sum("n").alias("m"), F.collect_list(F.struct("t", "n")).alias("ts"))
         flat = sums.where(F.col("m") >= min_count).select("view", "cell", "m", F.explode("ts").alias("x")).select("view", "cell", "m", "x.t", "x.n")
         share = F.col("n") / F.col("m")
@@ -85,13 +120,13 @@ class Regions:
     def search(self, P: int, beam: int, score: str = "divergence", min_count: int = 1) -> list[Found]:
         """Refines the best cells until no child enters a beam, or the finest grid is reached."""
         key = lambda f: (f.view, -round(getattr(f, score), 9), f.level, f.cell)
-        keep = sorted(self.best(self.scored(1, None, min_count), beam, score, 1), key=key)
+        keep = sorted(self.best(self.scored(1, None, min_count, True), beam, score, 1), key=key)
         for level in range(2, self.max_depth + 1):
-            parents = [(f.view, f.cell) for f in keep if f.level == level - 1 and any(self.kind[c] == "n" for c in self.views[f.view])]
+            parents = [(f.view, f.cell, self.stem(f.view, f.cell)) for f in keep if f.level == level - 1 and any(self.kind[c] == "n" for c in self.views[f.view])]
             if not parents:
                 break
             spark = self.rows.sparkSession
-            children = self.best(self.scored(level, spark.createDataFrame(parents, "view int, parent string"), min_count), beam, score, level)
+            children = self.best(self.scored(level, spark.createDataFrame(parents, "view int, parent string, stem string"), min_count, True), beam, score, level)
             merged = sorted([*keep, *children], key=key)
             seen: dict[int, int] = {}
             keep = [f for f in merged if (seen.__setitem__(f.view, seen.get(f.view, 0) + 1) or seen[f.view] <= beam)]
@@ -103,10 +138,13 @@ class Regions:
         spark, out = self.rows.sparkSession, {}
         if not found:
             return out
-        wanted = spark.createDataFrame([(f.view, f.cell, f.level) for f in found], "view int, cell string, level int")
+        nominal = lambda f: [x for c, x in zip(self.views[f.view], f.cell.split(",")) if self.kind[c] == "c"]
+        wanted = spark.createDataFrame([(f.view, f.cell, f.level, self.stem(f.view, f.cell), nominal(f)) for f in found], "view int, cell string, level int, stem string, chosen array<string>")
         used = sorted({c for v in self.views for c in v if self.kind[c] == "n"})
-        cells = F.array(*[F.struct(F.lit(i).alias("view"), self.cell(v, level).alias("cell"), F.lit(level).alias("level")) for i, v in enumerate(self.views) for level in sorted({f.level for f in found if f.view == i})])
-        e = self.rows.select(F.explode(cells).alias("x"), *used).select("x.*", *used).join(F.broadcast(wanted), ["view", "cell", "level"])
+        levels = lambda v: F.array(*[F.col(f"code_{c}").cast("string") for c in v if self.kind[c] == "c"]).cast("array<string>")
+        cells = F.array(*[F.struct(F.lit(i).alias("view"), self.cell(v, level, "n").alias("stem"), levels(v).alias("levels"), F.lit(level).alias("level")) for i, v in enumerate(self.views) for level in sorted({f.level for f in found if f.view == i})])
+        e = self.rows.select(F.explode(cells).alias("x"), *used).select("x.*", *used).join(F.broadcast(wanted), ["view", "stem", "level"])
+        e = e.where(F.forall(F.arrays_zip("chosen", "levels"), lambda z: F.when(z["chosen"].startswith("!"), z["chosen"] != F.concat(F.lit("!"), z["levels"])).otherwise(z["chosen"] == z["levels"])))
         self.scans += 1
         clean = lambda c: F.when(~F.isnan(c), F.col(c))
         for r in e.groupBy("view", "cell", "level").agg(F.count(F.lit(1)).alias("n"), *[F.min(clean(c)).alias(f"lo_{c}") for c in used], *[F.max(clean(c)).alias(f"hi_{c}") for c in used]).collect():
@@ -116,22 +154,31 @@ class Regions:
                     lo, hi = r[f"lo_{c}"], r[f"hi_{c}"]
                     region.append({"dim": c, "op": "missing" if lo is None else "between", "lo": lo, "hi": hi, "level": None})
                 else:
-                    levels = self.bins[c].levels
-                    fine = int(code) < len(levels)
-                    region.append({"dim": c, "op": "=" if fine else "missing", "lo": None, "hi": None, "level": levels[int(code)] if fine else None})
+                    levels, at = self.bins[c].levels, int(code.lstrip("!"))
+                    op = ("<>" if at < len(levels) else "present") if code[0] == "!" else "=" if at < len(levels) else "missing"
+                    region.append({"dim": c, "op": op, "lo": None, "hi": None, "level": levels[at] if at < len(levels) else None})
             out[r.view, r.cell, r.level] = region
         return out
 
     def close(self) -> None:
         self.rows.unpersist()
+        self.p.df.unpersist()
 
 
 def top_regions(p: Problem, views: list[View], P: int, b: int = 4, beam: int | None = None, score: str = "divergence", min_count: int = 1, max_depth: int = 3, disjoint: bool = False) -> DataFrame:
     """The P most divergent regions of each view, as rows with their SQL."""
     r = Regions(p, views, b, max_depth)
-    found = r.search(P if not disjoint else 10 * P, beam or 2 * max(P, len(views)), score, min_count)
-    if disjoint:  # an option: leave out a region that lies within a better one
-        found = _disjoint(r, found, P)
+    beam = beam or 2 * max(P, len(views))
+    found = r.search(P if not disjoint else beam, beam, score, min_count)
+    while disjoint:  # an option: no two regions of a view share a row; the beam grows until there are P, or no more cells
+        chosen = _disjoint(r, found, P)
+        short = {i for i in range(len(views)) if sum(f.view == i for f in chosen) < P}
+        beam *= 4
+        wider = r.search(beam, beam, score, min_count) if short else found
+        if len(wider) == len(found):
+            found = chosen
+            break
+        found = wider
     regions = r.bounded(found)
     rows, rank = [], {}
     for f in found:
@@ -145,17 +192,18 @@ def top_regions(p: Problem, views: list[View], P: int, b: int = 4, beam: int | N
 def _disjoint(r: Regions, found: list[Found], P: int) -> list[Found]:
     out: list[Found] = []
     for f in found:
-        def inside(g: Found) -> bool:
+        def meets(g: Found) -> bool:
             for c, x, y in zip(r.views[f.view], f.cell.split(","), g.cell.split(",")):
                 if r.kind[c] == "n":
                     small, large = (int(x), int(y)) if f.level >= g.level else (int(y), int(x))
-                    if small // r.b ** abs(f.level - g.level) != large:
+                    last = r.b ** max(f.level, g.level)
+                    if (small // r.b ** abs(f.level - g.level) if small < last else r.b ** min(f.level, g.level)) != large:
                         return False
-                elif x != y:
+                elif x != y and (x[0] != "!" and y[0] != "!" or x == f"!{y}" or y == f"!{x}"):
                     return False
             return True
 
-        if sum(g.view == f.view for g in out) < P and not any(g.view == f.view and inside(g) for g in out):
+        if sum(g.view == f.view for g in out) < P and not any(g.view == f.view and meets(g) for g in out):
             out.append(f)
     return out
 
@@ -240,6 +288,18 @@ def explore(p: Problem, K: int, D: int, P: int, B: int | None = None, b: int = 4
 
     s = search or Search(p)
     views = [c.key for c, _ in search_views(s, K, D, B)]
+    out = top_regions(s.problem, views, P, b, 2 * K, score, min_count, max_depth)
     if search is None:
         s.close()
-    return top_regions(p, views, P, b, 2 * K, score, min_count, max_depth)
+    return out
+
+
+def heatmap(p: Problem, x: str, y: str, mark: int = 3, b: int = 4) -> DataFrame:
+    """Codes of two columns, rows and the mean of a numeric target in each cell, and whether the cell is one of the `mark` most divergent."""
+    r = Regions(Problem(p.df, tuple(c for c in p.dims if c.name in (x, y)), p.target, p.name), [(x, y)], b, 1)
+    best = r.best(r.scored(1), mark, "divergence", 1)
+    means = p.df.where(F.col(p.target.name).isNotNull())
+    means = attach(means, [r.bins[x], r.bins[y]]).select(r.bins[x].code().alias(x), r.bins[y].code().alias(y), F.col(p.target.name).cast("double").alias("v"))
+    out = means.groupBy(x, y).agg(F.count(F.lit(1)).alias("n"), F.avg("v").alias("mean"))
+    r.close()
+    return out.withColumn("poi", F.concat_ws(",", x, y).isin([f.cell for f in best]))

@@ -33,9 +33,24 @@ Q: dict = {}
 SQL: dict[str, str] = {}
 
 
+def closing(f):
+    """f, with the searches that it left open closed where its result no longer reads from them."""
+
+    def run(s, d):
+        before = len(beam.OPEN)
+        out = f(s, d)
+        if "LogicalRDD" in (plan := out._jdf.queryExecution().logical().toString()) or "LocalRelation" in plan:
+            if not any(x in plan for x in ("Relation parquet", "UnresolvedRelation")):
+                for search in beam.OPEN[before:]:
+                    search.close()
+        return out
+
+    return run
+
+
 def query(name: str, sql: str | None = None):
     def add(f):
-        Q[name] = f
+        Q[name] = closing(f)
         if sql:
             SQL[name] = sql
         return f
@@ -352,7 +367,7 @@ def _(s, d):
     return view_rows(s, beam.search_views(beam.Search(turns(s, d)), 3, 3, 100))
 
 
-@query("beam_hybrid_docs")
+@query("beam_hybrid_docs", _top_sql(SQL_DOCS, list(combinations(sorted(DOCS), 4)), 10))
 def _(s, d):
     return view_rows(s, beam.search_views(beam.Search(docs(s, d)), 10, 4, 20))
 
@@ -518,6 +533,16 @@ def _(s, d):
     return poi.nominal_selectors(apply_bins(p, bins), ["lang"]).select(F.get(levels, F.col("code")).alias("lang"), "op", "n", F.round("divergence", 6).alias("divergence"))
 
 
+def _selected_sql():
+    """Second level of the grid under three parents: a level, and all but a level, of lang."""
+    fine = coded("docs", ["symbol_share"], ["lang"], "quality", 4, depth=2)
+    code = "(select count(distinct b.lang) from bt b where b.lang < bt.lang)"
+    chosen = "(values ('0', 0, true), ('!0', 0, false), ('!1', 1, false)) w(name, code, same)"
+    return f"""with {fine}, q as (select t, count(*)::double / (select count(*) from bt) as q from bt group by t), k as (select symbol_share, t, {code} as lc from bt where symbol_share // 4 = 0),
+c as (select symbol_share, name as lang, t, count(*)::double as n from k join {chosen} on (lc = code) = same group by all), m as (select symbol_share, lang, sum(n) as m from c group by all)
+select symbol_share::int as symbol_share, lang, max(m)::bigint as n, round(greatest(0.0, sum(n / m * log2(n / m / q))), 6) as divergence from c join m using (symbol_share, lang) join q using (t) group by symbol_share, lang"""
+
+
 def _poi_rows(df):
     return df.select("view_rank", "poi_rank", "n", F.round("divergence", 6).alias("divergence"), F.round("weighted_divergence", 6).alias("weighted_divergence"), "depth", "sql")
 
@@ -537,6 +562,12 @@ def _(s, d):
     return _poi_rows(poi.top_regions(docs(s, d), [("symbol_share", "uppers")], 5, min_count=5, disjoint=True))
 
 
+@query("region_sql_roundtrip_same", "select 10 as regions, 10 as same")
+def _(s, d):
+    back = Q["region_sql_roundtrip"](s, d)
+    return back.agg(F.count(F.lit(1)).cast("int").alias("regions"), F.sum((F.col("n") == F.col("again")).cast("int")).cast("int").alias("same"))
+
+
 @query("region_sql_roundtrip")
 def _(s, d):
     p = docs(s, d)
@@ -553,12 +584,20 @@ def _(s, d):
     return s.createDataFrame([(str(f["region"]), f["n"], r(f["divergence"]), r(f["weighted"])) for f in got], "region string, n long, divergence double, weighted double")
 
 
-@query("heatmap", f"with {coded('docs', ['symbol_share', 'uppers'], [], 'quality', 4)} select symbol_share, uppers, count(*) as n, round(avg(t::double), 6) as mean from bt group by all")
+_HEAT = _cells_sql(SQL_DOCS, ["symbol_share", "uppers"])
+
+
+@query("heatmap", f"with g as ({_HEAT}), k as (select *, row_number() over (order by round(divergence, 9) desc, cast(symbol_share as varchar) || ',' || cast(uppers as varchar)) <= 3 as poi from g), m as (with {SQL_DOCS} select symbol_share, uppers, round(avg(t::double), 6) as mean from bt group by all) select symbol_share, uppers, n::bigint as n, mean, poi from k join m using (symbol_share, uppers)")
 def _(s, d):
-    p = docs(s, d, dims=("symbol_share", "uppers"))
-    bins = fit_bins(p)
-    bt = p.df.select(*[bins[c].code().alias(c) for c in ("symbol_share", "uppers")], "quality")
-    return bt.groupBy("symbol_share", "uppers").agg(F.count(F.lit(1)).alias("n"), F.round(F.avg(F.col("quality").cast("double")), 6).alias("mean"))
+    return poi.heatmap(docs(s, d, dims=("symbol_share", "uppers")), "symbol_share", "uppers").withColumn("mean", F.round("mean", 6))
+
+
+@query("regions_selected", _selected_sql())
+def _(s, d):
+    reg = poi.Regions(docs(s, d), [("symbol_share", "lang")], 4, 2)
+    parents = s.createDataFrame([(0, f"0,{x}", "0") for x in ("0", "!0", "!1")], "view int, parent string, stem string")
+    cells = F.split("cell", ",")
+    return reg.scored(2, parents, selectors=True).select(F.get(cells, F.lit(0)).cast("int").alias("symbol_share"), F.get(cells, F.lit(1)).alias("lang"), "n", F.round("divergence", 6).alias("divergence"))
 
 
 # Baselines and evaluation --------------------------------------------------------------------

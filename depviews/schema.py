@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from dataclasses import dataclass, field
+from dataclasses import dataclass, field, replace
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -27,10 +27,16 @@ class Problem:
     dims: tuple[ColumnRole, ...]
     target: ColumnRole
     name: str = "flat"
-    max_levels: int = 1000
+    max_levels: int | None = None
     extra: tuple[str, ...] = field(default=())
 
 
+    def held(self) -> Problem:
+        """The same problem on its own columns alone, kept in memory: made once, however many passes read it. Release it with df.unpersist()."""
+        names = list(dict.fromkeys([*self.extra, *(r.name for r in self.dims), self.target.name]))
+        return replace(self, df=self.df.select(*names).persist())
+
+
 def infer_roles(df: DataFrame, skip: tuple[str, ...] = (), bins: int = 8, few: int = 20) -> tuple[ColumnRole, ...]:
     """Numeric columns with more than `few` distinct values are binned, all others are nominal."""
     numeric = [f.name for f in df.schema if isinstance(f.dataType, T.NumericType) and f.name not in skip]

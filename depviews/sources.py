@@ -39,4 +39,7 @@ def shared_folder(spark: SparkSession) -> str:
     import tempfile
 
     named = spark.conf.get("spark.checkpoint.dir", None)
+    master = spark.sparkContext.master
+    if not named and (not master.startswith("local") or master.startswith("local-cluster")):
+        raise RuntimeError("name a folder that driver and executors share in spark.checkpoint.dir")
     return named.rstrip("/") if named else "file://" + tempfile.mkdtemp(prefix="depviews-")

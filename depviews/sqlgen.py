@@ -24,6 +24,10 @@ def region_sql(view, region: list[dict], target: str, table: str, ticks: bool =
             where.append(f"{q(c['dim'])} between {literal(c['lo'])} and {literal(c['hi'])}")
         elif c["op"] == "missing":
             where.append(f"{q(c['dim'])} is null")
+        elif c["op"] == "present":
+            where.append(f"{q(c['dim'])} is not null")
+        elif c["op"] == "<>":  # rows without a value are among the others
+            where.append(f"{q(c['dim'])} is distinct from {literal(c['level'])}")
         else:
             where.append(f"{q(c['dim'])} {c['op']} {literal(c['level'])}")
     return f"select {', '.join(q(c) for c in [*view, target])} from {q(table)}" + (f" where {' and '.join(where)}" if where else "")

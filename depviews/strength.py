@@ -8,7 +8,7 @@ from itertools import permutations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from depviews.contingency import View, count_cells, count_cells_arrow, target_distribution
+from depviews.contingency import DENSE, View, count_cells, count_cells_arrow, target_distribution
 from depviews.info import entropy_of, plogp
 
 
@@ -22,15 +22,23 @@ def strengths_of(counts: DataFrame) -> DataFrame:
     return out.withColumn("strength", F.greatest(F.lit(0.0), F.col("h_view") + F.col("h_target") - F.col("h_joint")))
 
 
-def batch_strength(bt: DataFrame, views: list[View], cards: dict[str, int], chunk: int = 400, classes: int | None = None, generated: int = 48) -> dict[View, dict]:
-    """Exact strengths of many views; one scan for every `chunk` of them. Driver gets one row a view.
+def batch_strength(bt: DataFrame, views: list[View], cards: dict[str, int], chunk: int = 4000, classes: int | None = None, generated: int = 48) -> dict[View, dict]:
+    """Exact strengths of many views; one scan for every `chunk` of them, or fewer where their arrays of counts would fill 128 MB. Driver gets one row a view.
 
     Up to `generated` views are counted in generated code, more of them by the Arrow kernel, if the
     number of target classes is known and every cell fits a long.
     """
     out: dict[View, dict] = {}
-    for a in range(0, len(views), chunk):
-        part = views[a : a + chunk]
+    size = lambda v: min(DENSE, reduce(lambda x, c: x * cards[c], v, classes or 1))
+    parts: list[list[View]] = []
+    room = 0
+    for v in views:
+        if not parts or len(parts[-1]) >= chunk or room < size(v):
+            parts.append([])
+            room = 1 << 24
+        parts[-1].append(v)
+        room -= size(v)
+    for part in parts:
         fits = classes and all(reduce(lambda x, c: x * cards[c], v, classes) < 1 << 62 for v in part)
         counts = count_cells_arrow(bt, part, cards, classes) if fits and len(part) > generated else count_cells(bt, part, cards)
         for r in strengths_of(counts).collect():
