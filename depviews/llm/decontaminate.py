@@ -5,9 +5,9 @@ one pattern). Patterns of one length form a matcher: a table of shifts keyed by
 two-word blocks skips positions where no pattern can end, a bucket keyed by the
 last block selects the patterns that can, and comparing the words confirms.
 
-Null or empty documents have no words and are clean; null items, items without
-words and items without an id give no pattern; repeated rows are judged one by
-one. The patterns travel with the tasks in slices of at most `slice_bytes`
+Null or empty documents have no words and are clean; null items and items without
+words give no pattern; windows of items without an id are hits that name no item; repeated
+rows are judged one by one. The patterns travel with the tasks in slices of at most `slice_bytes`
 benchmark text; a larger benchmark is searched slice after slice within the
 same scan, so what is shipped at once is bounded.
 """
@@ -55,7 +55,7 @@ class Matcher:
             at += 1
 
 
-def matchers(items: list[tuple[str, str]], window: int) -> list[Matcher]:
+def matchers(items: list[tuple[str | None, str]], window: int) -> list[Matcher]:
     by_length: dict[int, dict[tuple, set[str]]] = {}
     for item, text in items:
         words = alnum_words(text.encode())
@@ -73,7 +73,7 @@ def covered(spans: list[tuple[int, int]]) -> int:
     return total
 
 
-def _searcher(parts: list[tuple[str, str]], window: int, fixed: list[str]):
+def _searcher(parts: list[tuple[str | None, str]], window: int, fixed: list[str]):
     def search(batches):
         import pyarrow as pa
 
@@ -88,7 +88,7 @@ def _searcher(parts: list[tuple[str, str]], window: int, fixed: list[str]):
                         t.find(words, spans, items)
                     n_words.append(len(words))
                     spans_out.append([x for s in spans for x in s])
-                    items_out.append(sorted(items))
+                    items_out.append(sorted(items - {None}))
                 yield pa.RecordBatch.from_arrays(
                     [*(piece.column(c) for c in fixed), pa.array(n_words, pa.int64()), pa.array(spans_out, pa.list_(pa.int32())), pa.array(items_out, pa.list_(pa.string()))],
                     names=[*fixed, "n_words", "spans", "items"],
@@ -97,9 +97,9 @@ def _searcher(parts: list[tuple[str, str]], window: int, fixed: list[str]):
     return search
 
 
-def benchmark_hits(docs: DataFrame, benchmark: DataFrame, keep: list[str], window: int = WINDOW, slice_bytes: int = 32 << 20) -> DataFrame:
+def benchmark_hits(docs: DataFrame, benchmark: DataFrame, keep: list[str], window: int = WINDOW, slice_bytes: int = 4 << 20) -> DataFrame:
     """The kept columns of every document with n_words, spans (flat start, end pairs of words) and items."""
-    bench = benchmark.select(F.col("item_id").cast("string").alias("item_id"), F.col("text").cast("string").alias("text")).dropna()
+    bench = benchmark.select(F.col("item_id").cast("string").alias("item_id"), F.col("text").cast("string").alias("text")).dropna(subset="text")
     total = bench.agg(F.sum(F.octet_length("text") + 64)).first()[0] or 0
     n = int(total // slice_bytes) + 1
     fixed = list(dict.fromkeys([*keep, "text"]))

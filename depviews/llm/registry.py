@@ -64,7 +64,7 @@ with d as (
   select doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\\x00-\\x2F\\x3A-\\x60\\x7B-\\x7F]+') as w from documents),
 b as (
   select cast(item_id as varchar) as item, regexp_extract_all(translate(text, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\\x00-\\x2F\\x3A-\\x60\\x7B-\\x7F]+') as w
-  from benchmark where text is not null and item_id is not null),
+  from benchmark where text is not null),
 bn as (select item, w, least(10, len(w)) as n from b where len(w) > 0),
 bp as (select distinct item, n, array_to_string(w[i : i + n - 1], ' ') as pat from (select item, w, n, unnest(range(1, len(w) - n + 2)) as i from bn)),
 ns as (select distinct n from bp),

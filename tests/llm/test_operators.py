@@ -29,7 +29,7 @@ def words(text):
 def test_decontamination_against_brute_force(spark):
     random.seed(1)
     vocabulary = "a b c d é".split()
-    items = [(i, " ".join(random.choices(vocabulary, k=random.choice([0, 1, 3, 9, 10, 14])))) for i in range(12)] + [(98, None), (99, "..")]
+    items = [(i, " ".join(random.choices(vocabulary, k=random.choice([0, 1, 3, 9, 10, 14])))) for i in range(12)] + [(98, None), (99, ".."), (None, "a b c d a b c d a b"), (None, "d d d")]
     texts = [" ".join(random.choices(vocabulary, k=60)) for _ in range(30)] + [items[k][1].upper() + " z" for k in range(12)] + ODD
     docs, bench = documents(spark, texts), spark.createDataFrame(items, "item_id long, text string")
     for size in (32 << 20, 200):  # one slice and many
@@ -43,7 +43,7 @@ def test_decontamination_against_brute_force(spark):
                 for j in range(len(w) - n + 1 if n else 0):
                     if tuple(w[j : j + n]) in pats:
                         hit |= set(range(j, j + n))
-                        found.add(str(item))
+                        found |= {str(item)} - {"None"}
             assert got[i] == (len(w), len(hit), found)
 
 
@@ -252,6 +252,12 @@ def test_mixing(spark):
         assert target[s] == pytest.approx(want[s]) and abs(taken[s] - want[s]) <= 4
 
 
+def test_quotient_ties_go_to_the_smaller_key(spark):
+    votes = [("g", k, 3.0, 4) for k in (7, 3, 5)] + [("h", k, 0.0, 4) for k in (1, 2)] + [(None, 1, 2.0, 1), (None, 2, 2.0, 1)]
+    got = {(r.g, r.k): r.won for r in mixing.apportion(spark.createDataFrame(votes, "g string, k int, v double, s long"), ["g"], "k", "v", "s").collect()}
+    assert got == {("g", 3): 2, ("g", 5): 1, ("g", 7): 1, ("h", 1): 0, ("h", 2): 0, (None, 1): 1, (None, 2): 0}
+
+
 def test_apportionment_by_highest_quotients(spark):
     random.seed(5)
     votes = [("g", i, random.choice([0, 1, 5, 40, 1000]) * random.random(), 57) for i in range(30)]
