@@ -17,14 +17,12 @@ def _less(text: str, pattern: str) -> str:
 
 
 def flat_docs(spark: SparkSession, d: str) -> DataFrame:
-    """Labelled documents; the benchmark's passages (a bounded table) travel as one row."""
+    """Labelled documents with the shape of their texts."""
     docs = table(spark, d, "documents").join(table(spark, d, "labels"), "doc_id")
-    passages = table(spark, d, "benchmark").agg(F.collect_list("text").alias("passages"))
-    docs = docs.join(F.broadcast(passages))
     return docs.selectExpr(
         "doc_id", "lang", "source", "cast(n_chars as double) n_chars", f"{_less('text', ' ')} blanks", f"{_less('text', '[\\n]')} newlines",
         f"{_less('text', '[0-9]')} digits", f"{_less('text', '[A-Z]')} uppers", f"{_less('text', '[#$%&*|]')} / greatest(1, length(text)) symbol_share",
-        f"{_less('text', '[.,;:!?]')} / greatest(1, length(text)) punct_share", "cast(exists(passages, p -> contains(text, p)) as string) has_benchmark", "quality", "toxic",
+        f"{_less('text', '[.,;:!?]')} / greatest(1, length(text)) punct_share", "quality", "toxic",
     )
 
 

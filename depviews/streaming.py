@@ -16,11 +16,23 @@ def events(spark: SparkSession, d: str) -> DataFrame:
 
 
 def drained(df: DataFrame, mode: str) -> DataFrame:
-    """Runs a stream over all that is there now; the final rows as a table."""
-    spark, name = df.sparkSession, f"s_{uuid.uuid4().hex}"
-    q = df.writeStream.outputMode(mode).format("memory").queryName(name).option("checkpointLocation", f"{shared_folder(spark)}/{name}").trigger(availableNow=True).start()
+    """Runs a stream over all that is there now; its rows as a table in the shared folder.
+
+    Every micro-batch writes a part of its own, and a replayed one overwrites it. Of a stream in complete mode the last
+    part is the result; in update mode all parts are, so a key has a row for each batch that changed it.
+    """
+    spark = df.sparkSession
+    path, last = f"{shared_folder(spark)}/s_{uuid.uuid4().hex}", []
+
+    def put(batch: DataFrame, epoch: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{path}/part={epoch}")
+        last[:] = [epoch]
+
+    q = df.writeStream.outputMode(mode).foreachBatch(put).option("checkpointLocation", f"{path}_log").trigger(availableNow=True).start()
     q.awaitTermination()
-    return spark.table(name)
+    if not last:
+        return spark.createDataFrame([], df.schema)
+    return spark.read.schema(df.schema).parquet(f"{path}/part={last[0]}" if mode == "complete" else f"{path}/part=*")
 
 
 def tumbling(df: DataFrame, size: str = "1 day", late: str = "2 days") -> DataFrame:
@@ -28,8 +40,8 @@ def tumbling(df: DataFrame, size: str = "1 day", late: str = "2 days") -> DataFr
     return w.select(F.col("w.start").alias("start"), "event_type", "n", "total")
 
 
-def sliding(df: DataFrame, size: str = "1 day", step: str = "6 hours") -> DataFrame:
-    return df.groupBy(F.window("ts", size, step).alias("w")).agg(F.count(F.lit(1)).alias("n")).select(F.col("w.start").alias("start"), "n")
+def sliding(df: DataFrame, size: str = "1 day", step: str = "6 hours", late: str = "2 days") -> DataFrame:
+    return df.withWatermark("ts", late).groupBy(F.window("ts", size, step).alias("w")).agg(F.count(F.lit(1)).alias("n")).select(F.col("w.start").alias("start"), "n")
 
 
 def sessions(df: DataFrame, gap: str = "6 hours", late: str = "2 days") -> DataFrame:
@@ -38,7 +50,7 @@ def sessions(df: DataFrame, gap: str = "6 hours", late: str = "2 days") -> DataF
 
 
 def contingency(df: DataFrame) -> DataFrame:
-    """Additive counts of (hour, event type), from which strengths can be had at any time."""
+    """Additive counts of (hour, event type), from which strengths can be had at any time. State: 24 rows an event type, for good."""
     return df.groupBy(F.hour("ts").alias("cell"), F.col("event_type").alias("t")).agg(F.count(F.lit(1)).alias("n"))
 
 
@@ -73,7 +85,10 @@ def followed(left: DataFrame, right: DataFrame, on: str, within: str = "1 hour",
 
 
 def drift(df: DataFrame, baseline: dict[str, float]) -> DataFrame:
-    """Per user, the divergence of their event types from a baseline, kept as arbitrary state over micro-batches."""
+    """Per user, the divergence of their event types from a baseline, kept as arbitrary state over micro-batches.
+
+    Types that the baseline lacks have no share to compare with and are not counted.
+    """
     import math
 
     import pandas as pd
@@ -84,10 +99,11 @@ def drift(df: DataFrame, baseline: dict[str, float]) -> DataFrame:
         counts = dict(zip(names, state.get)) if state.exists else dict.fromkeys(names, 0)
         for f in frames:
             for k, n in f["event_type"].value_counts().items():
-                counts[k] = counts.get(k, 0) + int(n)
+                if k in counts:
+                    counts[k] += int(n)
         state.update(tuple(counts[k] for k in names))
         total = sum(counts.values())
-        d = sum(counts[k] / total * math.log2(counts[k] / total / baseline[k]) for k in names if counts[k])
+        d = 0.0 if not total else sum(counts[k] / total * math.log2(counts[k] / total / baseline[k]) for k in names if counts[k])
         yield pd.DataFrame({"user_id": [key[0]], "n": [total], "divergence": [round(max(0.0, d), 6)]})
 
     state = ", ".join(f"c{i} long" for i in range(len(names)))
@@ -97,4 +113,10 @@ def drift(df: DataFrame, baseline: dict[str, float]) -> DataFrame:
 def drift_of_users(spark: SparkSession, d: str) -> DataFrame:
     t = table(spark, d, "events").groupBy("event_type").count().collect()
     total = sum(r["count"] for r in t)
-    return drained(drift(events(spark, d), {r.event_type: r["count"] / total for r in t}), "update")
+    rows = drained(drift(events(spark, d), {r.event_type: r["count"] / total for r in t if r.event_type is not None}), "update")
+    return rows.groupBy("user_id").agg(F.max("n").alias("n"), F.max_by("divergence", "n").alias("divergence"))  # a user's last row has the largest n
+
+
+def paced(spark: SparkSession, rows_per_second: int = 100) -> DataFrame:
+    """A stream without a source of its own: event_id, ts, event_type, by the engine's rate generator."""
+    return spark.readStream.format("rate").option("rowsPerSecond", rows_per_second).load().select(F.col("value").alias("event_id"), F.col("timestamp").alias("ts"), F.concat(F.lit("type "), F.col("value") % 5).alias("event_type"))

@@ -408,5 +408,62 @@ def test_registry_runs_without_the_training_operators():
     import subprocess
     import sys
 
-    code = "import sys; sys.modules['depviews.llm'] = None; sys.modules['corpus_pipeline'] = None; import __spark_entry__ as e; assert e.queries() and not any(k.startswith('op1_') for k in e.queries())"
+    code = "import sys; sys.modules['depviews.llm'] = None; sys.modules['corpus_pipeline'] = None; import __spark_entry__ as e; assert e.queries() and not any(k.startswith('op1_') for k in e.queries()); from pyspark.sql import SparkSession; s = SparkSession.builder.master('local[2]').config('spark.ui.enabled', 'false').getOrCreate(); assert e.entry(s).count() and e.queries()['op_topk'](s, '/root/testdata/sf0.001').count()"
     subprocess.run([sys.executable, "-c", code], check=True, cwd=str(__import__("pathlib").Path(__file__).resolve().parents[1]))
+
+
+def test_many_levels_are_joined_and_none_is_lost(spark):
+    from depviews.binning import apply_bins, fit_bins
+    from depviews.schema import ColumnRole, Problem
+
+    df = spark.createDataFrame([(f"l{i % 1500}", i % 1500 % 2, float(i)) for i in range(4500)] + [(None, 1, None)], "c string, t int, x double")
+    p = Problem(df, (ColumnRole("c", "c"), ColumnRole("x")), ColumnRole("t", "c"))
+    bins = fit_bins(p)
+    assert bins["c"].joined and len(bins["c"].levels) == 1500
+    rows = apply_bins(p, bins).groupBy("c").count().collect()
+    assert len(rows) == 1501 and sorted(r["count"] for r in rows) == [1] + [3] * 1500
+    few = fit_bins(Problem(df, p.dims, p.target, max_levels=10))
+    assert len(few["c"].levels) == 10
+    s = beam.Search(p)
+    assert s.exact([("c",)])[("c",)]["strength"] == pytest.approx(1.0, abs=1e-3)
+    s.close()
+    assert s not in beam.OPEN
+
+
+def test_every_candidate_counts_in_deduplication():
+    from itertools import combinations
+
+    from depviews import dedup
+
+    views = [tuple(v) for v in combinations("abcdefgh", 3)]
+    assert len(dedup.diverse(views, 5)) == 5
+    some = dedup.diverse(views, 5, most=20)
+    assert len(some) == 5 and any(v not in views[:20] for v in some)
+
+
+def test_regions_of_all_but_a_level(spark):
+    rows = [("a", 1), ("a", 1), ("b", 0), ("b", 0), ("c", 0), ("c", 0), (None, 0), ("a", 1)] * 5
+    from depviews.schema import ColumnRole, Problem
+
+    p = Problem(spark.createDataFrame(rows, "c string, t int"), (ColumnRole("c", "c"),), ColumnRole("t", "c"))
+    got = poi.top_regions(p, [("c",)], 8, min_count=1, max_depth=1).collect()
+    ops = {(r.region[0].op, r.region[0].level): r.n for r in got}
+    assert ops[("<>", "a")] == 25 and ops[("=", "a")] == 15 and ops[("present", None)] == 35
+    p.df.createOrReplaceTempView("flat")
+    for r in got:
+        assert spark.sql(r.sql.replace('"', "`")).count() == r.n
+    apart = poi.top_regions(p, [("c",)], 4, min_count=1, max_depth=1, disjoint=True).collect()
+    assert sum(r.n for r in apart) <= len(rows) and len(apart) >= 2
+
+
+def test_a_run_over_its_limit_is_cut(spark):
+    import time
+
+    start = time.perf_counter()
+    out, took, kept = evaluate.timed(lambda: spark.range(0, 10**13, 1, 4).selectExpr("sum(xxhash64(id) % 7)").collect(), 3, spark)
+    assert out is None and not kept and time.perf_counter() - start < 60
+    assert evaluate.timed(lambda: spark.range(5).count(), 60, spark)[0] == 5
+
+
+def test_paced_stream(spark):
+    assert streaming.paced(spark).isStreaming and streaming.paced(spark).columns == ["event_id", "ts", "event_type"]
