@@ -246,7 +246,8 @@ def thresholds(score, y, kind, precision: float) -> list[float]:
 
 def sampled(docs: DataFrame, sample_docs: int) -> DataFrame:
     """The ids of the documents to learn from: for each kind those of least hash that may hold it, and as many of any."""
-    kinds = F.array_compact(F.array(F.lit("any"), *[F.when(F.col("text").cast("string").rlike(p), F.lit(k)) for k, p in LIKELY.items()]))
+    text = F.col("text").cast("string")
+    kinds = F.array_compact(F.array(F.lit("any"), *[F.when(text.rlike(HINT[k]) & text.rlike(p), F.lit(k)) for k, p in LIKELY.items()]))
     rows = docs.where("doc_id is not null").select("doc_id", F.explode(kinds).alias("holds"))
     place = F.row_number().over(Window.partitionBy("holds").orderBy(F.xxhash64("doc_id", F.lit(11)), "doc_id"))
     return rows.withColumn("place", place).where(F.col("place") <= sample_docs).select("doc_id").distinct()
