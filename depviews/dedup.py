@@ -47,17 +47,15 @@ def pam(dist: np.ndarray, k: int, sweeps: int = 50) -> list[int]:
         d = dist[medoids]
         order = np.sort(d, axis=0)
         first, second, owner = order[0], order[1] if k > 1 else np.full(n, np.inf), d.argmin(axis=0)
-        best = (-1e-12, None)
-        for m in range(k):
-            without = np.where(owner == m, second, first)
-            change = np.minimum(without[None, :], dist).sum(axis=1) - first.sum()
-            change[medoids] = np.inf
-            at = int(change.argmin())
-            if change[at] < best[0]:
-                best = (change[at], (m, at))
-        if best[1] is None:
+        # A swap of medoid m for x changes the cost by what x gains over all medoids, and by what m's views lose to their second.
+        kept = np.minimum(first[None, :], dist)
+        lost = np.minimum(second[None, :], dist) - kept
+        change = ((kept.sum(axis=1) - first.sum())[:, None] + lost @ np.eye(k)[owner]).T.round(12)
+        change[:, medoids] = np.inf
+        m, at = np.unravel_index(change.argmin(), change.shape)
+        if change[m, at] >= -1e-12:
             break
-        medoids[best[1][0]] = best[1][1]
+        medoids[m] = int(at)
     return sorted(medoids)
 
 
