@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import uuid
 from itertools import combinations, permutations
 
 from pyspark.sql import functions as F
@@ -10,7 +11,7 @@ from depviews import baselines, beam, dedup, evaluate, flatten, info, ops, poi,
 from depviews.binning import apply_bins, catalog, fit_bins
 from depviews.contingency import count_cells, count_cells_arrow, merge_counts, target_distribution
 from depviews.duck import FLAT, coded, h, mi, pairs, r6, strengths
-from depviews.sources import table
+from depviews.sources import shared_folder, table, write, write_bucketed
 from depviews.sqlgen import region_sql
 
 DOCS_N, DOCS_C = ["n_chars", "blanks", "newlines", "digits", "uppers", "symbol_share", "punct_share"], ["lang", "source"]
@@ -728,6 +729,30 @@ def _(s, d):
     return s.sql("select * from top_views(3, 3, 10)")
 
 
+@query("udx_regions", f"with x as ({_cells_sql(SQL_DOCS, ['symbol_share', 'uppers'])}) select cast(symbol_share as varchar) || ',' || cast(uppers as varchar) as cell, n, divergence from x order by divergence desc, cell limit 3")
+def _(s, d):
+    reg = poi.Regions(docs(s, d), [("symbol_share", "uppers")], 4, 1)
+    udx.register_regions(s, reg.search(5, 5))
+    reg.close()
+    return s.sql("select cell, n, round(divergence, 6) as divergence from regions(1, 3)")
+
+
+@query("op_partitioned_write", "select o_orderstatus as status, count(*) as n, round(sum(o_totalprice), 2) as total from orders where o_orderstatus <> 'F' group by 1")
+def _(s, d):
+    path = f"{shared_folder(s)}/orders_{uuid.uuid4().hex}"
+    write(table(s, d, "orders").withColumn("status", F.col("o_orderstatus")), path, by=("status",))
+    return s.read.parquet(path).where("status <> 'F'").groupBy("status").agg(F.count(F.lit(1)).alias("n"), F.round(F.sum("o_totalprice"), 2).alias("total"))
+
+
+@query("op_bucketed_join", "select c_mktsegment as segment, count(*) as n from orders join customer on o_custkey = c_custkey group by 1")
+def _(s, d):
+    names = [f"depviews_{x}_{uuid.uuid4().hex}" for x in ("orders", "customer")]
+    write_bucketed(table(s, d, "orders").select("o_orderkey", "o_custkey"), names[0], 8, "o_custkey", path=f"{shared_folder(s)}/{names[0]}")
+    write_bucketed(table(s, d, "customer").select("c_custkey", "c_mktsegment"), names[1], 8, "c_custkey", path=f"{shared_folder(s)}/{names[1]}")
+    both = s.table(names[0]).join(s.table(names[1]), F.expr("o_custkey = c_custkey"))
+    return both.groupBy(F.col("c_mktsegment").alias("segment")).agg(F.count(F.lit(1)).alias("n"))
+
+
 @query("udx_entropy_term", "with c as (select o_orderstatus as k, count(*)::double as n from orders group by 1) select round(sum(-(n / m) * log2(n / m)), 6) as h from c, (select sum(n) as m from c)")
 def _(s, d):
     c = table(s, d, "orders").groupBy("o_orderstatus").agg(F.count(F.lit(1)).alias("n"))

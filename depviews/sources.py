@@ -20,9 +20,10 @@ def write(df: DataFrame, path: str, form: str = "parquet", mode: str = "overwrit
     (writer.partitionBy(*by) if by else writer).save(path)
 
 
-def write_bucketed(df: DataFrame, name: str, buckets: int, *columns: str) -> None:
-    """A table whose later joins on the columns need no shuffle."""
-    df.write.mode("overwrite").bucketBy(buckets, *columns).sortBy(*columns).saveAsTable(name)
+def write_bucketed(df: DataFrame, name: str, buckets: int, *columns: str, path: str | None = None) -> None:
+    """A table whose later joins on the columns need no shuffle; with a path its files stand there."""
+    writer = df.write.mode("overwrite").bucketBy(buckets, *columns).sortBy(*columns)
+    (writer.option("path", path) if path else writer).saveAsTable(name)
 
 
 def stream(spark: SparkSession, sf_dir: str, name: str, files_per_trigger: int | None = None) -> DataFrame:

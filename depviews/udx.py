@@ -68,3 +68,18 @@ def register(spark, search=None) -> None:
                 yield ",".join(sorted(path)), float(score)
 
     spark.udtf.register("top_views", TopViews)
+
+
+def register_regions(spark, found: list) -> None:
+    """The table function regions(view, p): the p best of the regions that a search found for a view, counted from 1."""
+    rows = [(f.view, f.cell, f.level, f.n, f.divergence) for f in found]
+
+    @F.udtf(returnType="cell: string, depth: int, n: bigint, divergence: double")
+    class Found:
+        """The regions of a finished search: at most its beam a view."""
+
+        def eval(self, view: int, p: int):
+            for row in [r for r in rows if r[0] == view - 1][:p]:
+                yield row[1:]
+
+    spark.udtf.register("regions", Found)
