@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 
 from depviews.beam import Search, search_views
 from depviews.contingency import View
-from depviews.predictors import knn_cv, scores
+from depviews.predictors import knn_counts, scores
 from depviews.strength import batch_strength
 
 
@@ -42,13 +42,13 @@ def clique_views(pairs: DataFrame, B: int, D: int, K: int) -> DataFrame:
 def wrapper_views(df: DataFrame, kinds: dict[str, str], q: int, n: int, k: int = 5) -> list[tuple[View, float]]:
     """Forward selection by a k-NN classifier that keeps q sets of columns; stops at n columns or without gain.
 
-    df: id, fold, raw columns, t. Each level compares all pairs of rows.
+    df: id, fold, raw columns, t. Each level finds the neighbours of all rows.
     """
     beam: list[tuple[View, float]] = [((), 0.0)]
     done: list[tuple[View, float]] = []
     for _ in range(n):
         views = sorted({tuple(sorted({*v, c})) for v, _ in beam for c in kinds if c not in v})
-        got = {views[r.view]: r.accuracy for r in scores(knn_cv(df, views, kinds, k)).collect()}
+        got = {views[r.view]: r.accuracy for r in scores(knn_counts(df, views, kinds, k)).collect()}
         order = sorted(got.items(), key=lambda x: (-round(x[1], 9), x[0]))[:q]
         if done and order[0][1] <= done[0][1]:
             break

@@ -15,7 +15,7 @@ from depviews.baselines import random_views
 from depviews.beam import Search, search_views
 from depviews.binning import apply_bins, attach
 from depviews.poi import Regions
-from depviews.predictors import fold, knn_cv, naive_bayes_counts, scores
+from depviews.predictors import fold, knn_counts, naive_bayes_counts, scores
 
 
 def _beta_fraction(a: float, b: float, x: float) -> float:
@@ -80,7 +80,7 @@ def strength_vs_accuracy(s: Search, count: int = 500, most: int = 3, rows: int |
     if classifier == "nb":
         got = scores(naive_bayes_counts(with_folds(s, rows).persist(), views, s.cards)).collect()
     else:
-        got = scores(knn_cv(raw_with_folds(s, rows).persist(), views, {r.name: r.kind for r in s.problem.dims})).collect()
+        got = scores(knn_counts(raw_with_folds(s, rows).persist(), views, {r.name: r.kind for r in s.problem.dims})).collect()
     spark = s.problem.df.sparkSession
     points = spark.createDataFrame([(",".join(views[r.view]), strength[views[r.view]]["strength"], r.accuracy) for r in got], "view string, strength double, accuracy double")
     f = regression(points, "accuracy", "strength").first()
@@ -94,7 +94,7 @@ def selection_quality(s: Search, methods: dict[str, list], rows: int | None = No
     spark = s.problem.df.sparkSession
     views = sorted({v for vs in methods.values() for v in vs})
     nb = scores(naive_bayes_counts(with_folds(s, rows).persist(), views, s.cards))
-    nn = scores(knn_cv(raw_with_folds(s, rows).persist(), views, {r.name: r.kind for r in s.problem.dims}))
+    nn = scores(knn_counts(raw_with_folds(s, rows).persist(), views, {r.name: r.kind for r in s.problem.dims}))
     best = nb.union(nn).groupBy("view").agg(F.max("accuracy").alias("accuracy"), F.max("f1").alias("f1"))
     named = spark.createDataFrame([(m, i + 1, views.index(v), ",".join(v)) for m, vs in methods.items() for i, v in enumerate(vs)], "method string, view_rank int, view int, dims string")
     return named.join(best, "view").select("method", "view_rank", "dims", "accuracy", "f1")

@@ -467,3 +467,43 @@ def test_a_run_over_its_limit_is_cut(spark):
 
 def test_paced_stream(spark):
     assert streaming.paced(spark).isStreaming and streaming.paced(spark).columns == ["event_id", "ts", "event_type"]
+
+
+def test_neighbours_of_near_blocks(spark):
+    rng = random.Random(7)
+    rows = [(i * 37 % 1009, rng.randrange(5), rng.choice([None, float("nan"), *map(float, range(40))]), rng.gauss(0, 1) if i % 3 else 0.5, rng.choice([None, "", "u", "v"]), rng.randrange(3)) for i in range(400)]
+    df, kinds = spark.createDataFrame(rows, "id long, fold int, a double, b double, c string, t int"), {"a": "n", "b": "n", "c": "c"}
+    views = [("a",), ("c",), ("a", "b"), ("b", "c"), ("a", "b", "c")]
+    a = [r[2] for r in rows if r[2] is not None and r[2] == r[2]]
+    rows = [(*r[:2], r[2] if r[2] is None or r[2] == r[2] else None, *r[3:]) for r in rows]
+    df = df.withColumn("a", F.nanvl("a", F.lit(None)))
+    lo, hi = {"a": min(a), "b": min(r[3] for r in rows)}, {"a": max(a), "b": max(r[3] for r in rows)}
+
+    def gap(x, y, c):
+        if c == "c":
+            return float(x[4] != y[4])
+        p, q = x["ab".index(c) + 2], y["ab".index(c) + 2]
+        return 1.0 if p is None or q is None else ((p - lo[c]) / (hi[c] - lo[c]) - (q - lo[c]) / (hi[c] - lo[c])) ** 2
+
+    expected = {}
+    for j, v in enumerate(views):
+        for x in rows:
+            near = sorted((round(sum(gap(x, y, c) for c in v) * 1e9), y[0], y[5]) for y in rows if y[1] != x[1])[:5]
+            votes = [t for _, _, t in near]
+            expected[j, x[0]] = max(set(votes), key=lambda t: (votes.count(t), -t))
+    for block in (7, 1024):
+        assert {(r.view, r.id): r.predicted for r in predictors.knn_cv(df, views, kinds, block=block).collect()} == expected
+    by_class = df.select("id", F.col("t").alias("real")).join(predictors.knn_cv(df, views, kinds), "id").groupBy("view", "t", "predicted").count()
+    assert sorted(map(tuple, by_class.collect())) == sorted(map(tuple, predictors.knn_counts(df, views, kinds, block=16).collect()))
+    assert predictors.knn_counts(df.where("fold = 1"), views, kinds).count() == 0
+
+
+def test_far_blocks_do_not_meet():
+    import pyarrow as pa
+
+    n = 4000
+    rows = {"view": np.zeros(n, np.int32), "fold": np.arange(n, dtype=np.int32) % 5, "c0": np.arange(n) / (n - 1), "id": np.arange(n), "t": np.zeros(n, np.int32), "asks": np.ones(n, bool), "z": np.zeros(n, np.int64)}
+    blocks = list(predictors._blocks([[0]], [True], 50)([pa.RecordBatch.from_pydict(rows)]))
+    boxes = {0: list(zip(blocks[0]["block"].to_pylist(), blocks[0]["box"].to_pylist()))}
+    asked = sum(b.num_rows for b in predictors._questions([[0]], [True], 5, boxes)(blocks))
+    assert len(boxes[0]) == 80 <= asked <= 3 * 80
