@@ -507,3 +507,21 @@ def test_far_blocks_do_not_meet():
     boxes = {0: list(zip(blocks[0]["block"].to_pylist(), blocks[0]["box"].to_pylist()))}
     asked = sum(b.num_rows for b in predictors._questions([[0]], [True], 5, boxes)(blocks))
     assert len(boxes[0]) == 80 <= asked <= 3 * 80
+
+
+def filled(spark, d):
+    """The distinct sets of numeric columns over zero, taken row by row on the driver."""
+    rows = flatten.flat_docs(spark, d).select(*registry.DOCS_N).collect()
+    return sorted({tuple(c for c in registry.DOCS_N if r[c] is not None and r[c] > 0) for r in rows})
+
+
+def plan_reads(df, name):
+    return f"/{name}.parquet" in df._jdf.queryExecution().executedPlan().toString()
+
+
+def test_diversity_mean_of_the_table(spark):
+    views = filled(spark, SMALL)
+    far = [1 - dedup.jaccard_similarity(a, b) for a, b in combinations(views, 2)]
+    assert len(views) > 3 and plan_reads(registry.filled_views(spark, SMALL), "documents")
+    assert sorted(tuple(r.dims) for r in registry.filled_views(spark, SMALL).collect()) == views
+    assert registry.queries()["diversity_mean"](spark, SMALL).first().mean_distance == pytest.approx(sum(far) / len(far), abs=1e-6)
