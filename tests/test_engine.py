@@ -525,3 +525,14 @@ def test_diversity_mean_of_the_table(spark):
     assert len(views) > 3 and plan_reads(registry.filled_views(spark, SMALL), "documents")
     assert sorted(tuple(r.dims) for r in registry.filled_views(spark, SMALL).collect()) == views
     assert registry.queries()["diversity_mean"](spark, SMALL).first().mean_distance == pytest.approx(sum(far) / len(far), abs=1e-6)
+
+
+def test_graph_of_five_columns_of_the_table(spark):
+    s = beam.Search(flatten.problem(spark, SMALL, "docs", "quality", 4, tuple(registry.FIVE)))
+    last = registry.FIVE[-1]
+    got = s.exact([(c,) for c in registry.FIVE] + [tuple(sorted((c, last))) for c in registry.FIVE[:-1]])
+    edge = {c: max(0.0, got[tuple(sorted((c, last)))]["strength"] - got[c,]["strength"]) for c in registry.FIVE[:-1]}
+    rows = {r.path: (r.last_added, r.pessimistic) for r in registry.queries()["graph_five_nodes"](spark, SMALL).collect()}
+    assert set(rows) == {",".join(p) for p in registry.FIVE_PATHS}
+    for p in registry.FIVE_PATHS:
+        assert rows[",".join(p)] == pytest.approx((edge[p[-1]], min(edge[c] for c in p)), abs=1e-6)
