@@ -536,3 +536,12 @@ def test_graph_of_five_columns_of_the_table(spark):
     assert set(rows) == {",".join(p) for p in registry.FIVE_PATHS}
     for p in registry.FIVE_PATHS:
         assert rows[",".join(p)] == pytest.approx((edge[p[-1]], min(edge[c] for c in p)), abs=1e-6)
+
+
+def test_jaccard_views_of_the_table(spark):
+    bit = {c: 1 << i for i, c in enumerate(registry.DOCS_N)}
+    views = sorted((sum(bit[c] for c in v), v) for v in filled(spark, SMALL))
+    expected = {(i, j): round(dedup.jaccard_similarity(a, b), 6) for (i, a), (j, b) in combinations(views, 2) if set(a) & set(b)}
+    got = registry.queries()["jaccard_views"](spark, SMALL)
+    assert {(r.i, r.j): r.similarity for r in got.collect()} == pytest.approx(expected) and expected
+    assert plan_reads(got, "documents")
