@@ -545,3 +545,10 @@ def test_jaccard_views_of_the_table(spark):
     got = registry.queries()["jaccard_views"](spark, SMALL)
     assert {(r.i, r.j): r.similarity for r in got.collect()} == pytest.approx(expected) and expected
     assert plan_reads(got, "documents")
+
+
+def test_recursion_over_the_table(spark):
+    months = [r.m for r in spark.read.parquet(f"{SMALL}/orders.parquet").select(F.month("o_orderdate").alias("m")).collect()]
+    got = registry.queries()["op_recursive"](spark, SMALL)
+    assert sorted(map(tuple, got.collect())) == [(n, sum(m <= n for m in months)) for n in range(1, 13)]
+    assert got.columns == ["n", "f"]
