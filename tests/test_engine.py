@@ -552,3 +552,11 @@ def test_recursion_over_the_table(spark):
     got = registry.queries()["op_recursive"](spark, SMALL)
     assert sorted(map(tuple, got.collect())) == [(n, sum(m <= n for m in months)) for n in range(1, 13)]
     assert got.columns == ["n", "f"]
+
+
+def test_random_views_with_their_strengths(spark):
+    s = beam.Search(flatten.problem(spark, SMALL, "docs", "quality", 4, tuple(registry.DOCS)))
+    views = baselines.random_views(registry.DOCS, 50)
+    expected = {",".join(v): x["strength"] for v, x in s.exact(views).items()}
+    rows = registry.queries()["random_views"](spark, SMALL).collect()
+    assert len(rows) == 50 and {r.dims: r.strength for r in rows} == pytest.approx(expected, abs=1e-6)
