@@ -560,3 +560,11 @@ def test_random_views_with_their_strengths(spark):
     expected = {",".join(v): x["strength"] for v, x in s.exact(views).items()}
     rows = registry.queries()["random_views"](spark, SMALL).collect()
     assert len(rows) == 50 and {r.dims: r.strength for r in rows} == pytest.approx(expected, abs=1e-6)
+
+
+def test_udx_jaccard_of_the_table(spark):
+    bit = {c: 1 << i for i, c in enumerate(registry.DOCS_N)}
+    views = sorted((sum(bit[c] for c in v), v) for v in filled(spark, SMALL))
+    got = registry.queries()["udx_jaccard"](spark, SMALL)
+    assert {(r.i, r.j): r.similarity for r in got.collect()} == pytest.approx({(i, j): round(dedup.jaccard_similarity(a, b), 6) for (i, a), (j, b) in combinations(views, 2)})
+    assert plan_reads(got, "documents")
